@@ -6,10 +6,22 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from tandem.llm.audio import op9_audio
+from tandem.llm.language import op8_language
+from tandem.llm.mixing import OP2_SQL, op2_mixing
 from tandem.llm.near_dedup import op1_near_dedup
+from tandem.llm.packing import op10_packing
+from tandem.llm.secret_scan import op6_secret_scan
+from tandem.llm.sharding import op5_sharding
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_near_dedup": op1_near_dedup,
+    "op2_mixing": op2_mixing,
+    "op5_sharding": op5_sharding,
+    "op6_secret_scan": op6_secret_scan,
+    "op8_language": op8_language,
+    "op9_audio": op9_audio,
+    "op10_packing": op10_packing,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {"op2_mixing": OP2_SQL}
