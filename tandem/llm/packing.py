@@ -12,16 +12,19 @@ no shuffle, and a lost task gives the same windows when it runs again.
 from __future__ import annotations
 
 import heapq
+import re
 import zlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tandem.llm.common import table
+from tandem.llm.common import table, text_slices
 
 WINDOW = 2048
 #: Items differenced together. Bounds a task's memory and time.
@@ -30,8 +33,9 @@ GROUP = 1024
 #: enough items to balance.
 PART = 512
 END_ID = 1
-MEMO = 400_000
-CHUNK_CHARS = 1 << 20
+#: Words that a worker remembers, at most, but for those of one chunk of texts.
+MEMO = 1_000_000
+CHUNK_BYTES = 1 << 23
 
 
 def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
@@ -41,51 +45,77 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
 
 
 class WordMemo:
-    """Token ids of texts, as little-endian uint32 bytes. Under this vocabulary
-    no token crosses white space, so ids are kept by word, in two generations of
-    bounded size. Texts for which that might not hold are encoded whole."""
+    """Token ids of whole columns of texts. Under this vocabulary no token crosses
+    ASCII white space, so ids are kept by word: a column is split into words and
+    dictionary-encoded in Arrow, only words not met before are tokenized, and the
+    ids of all words are gathered at once. The memo starts anew when full."""
 
-    #: Python splits at these too, the tokenizer doesn't; special tokens may hold anything.
-    WHOLE = ("\x1c", "\x1d", "\x1e", "\x1f", "<|")
+    #: Words of these characters are split as the vocabulary's own pattern splits
+    #: them (runs of letters, single figures, runs of marks) and go straight to its
+    #: merges, which is several times as fast; all others take the whole way.
+    PLAIN = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff0-9!-&(-/:-@\\[-`{-~]+")
+    PIECES = re.compile("[a-z\u00df-\u00f6\u00f8-\u00ff]+|[0-9]|[^a-z\u00df-\u00f6\u00f8-\u00ff0-9]+")
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.new: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-
-    def _learn(self, words: set[str]) -> None:
-        if len(self.new) + len(words) > MEMO:
-            self.old, self.new = self.new, {}
-        old = self.old
-        missing = []
-        for w in words:
-            known = old.get(w)
-            if known is None:
-                missing.append(w)
-            else:
-                self.new[w] = known
-        if missing:
-            for w, e in zip(missing, self.tokenizer.encode_batch(missing, add_special_tokens=False), strict=True):
-                self.new[w] = np.array(e.ids, "<u4").tobytes()
-
-    def __call__(self, texts: list[str]) -> list[bytes]:
-        out: list[bytes | None] = [None] * len(texts)
-        plain: list[tuple[int, list[str]]] = []
-        for k, t in enumerate(texts):
-            if any(x in t for x in self.WHOLE):
-                out[k] = np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, "<u4").tobytes()
-            else:
-                plain.append((k, t.split()))
-        need = set().union(*(w for _, w in plain)) if plain else set()
-        local = need - self.new.keys()
-        if local:
-            self._learn(need if len(self.new) + len(local) > MEMO else local)
-        get = self.new.__getitem__
-        for k, words in plain:
-            out[k] = b"".join(map(get, words))
-        return out  # type: ignore[return-value]
+        # byte-level alphabet: printable bytes stand for themselves, the others follow from 256 on
+        shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
+        hidden = [b for b in range(256) if b not in shown]
+        self.letters = {b: 256 + k for k, b in enumerate(hidden)}
+        self._clear()
+
+    def _ids(self, word: str) -> list[int]:
+        if self.PLAIN.fullmatch(word) is None or "<|" in word:
+            return self.tokenizer.encode(word, add_special_tokens=False).ids
+        merge = self.merges.tokenize
+        low = word.lower()
+        if low.isascii():
+            if low.isalpha():
+                return [t.id for t in merge(low)]
+            return [t.id for p in self.PIECES.findall(low) for t in merge(p)]
+        return [t.id for p in self.PIECES.findall(low) for t in merge(p.encode().decode("latin-1").translate(self.letters))]
+
+    def _clear(self) -> None:
+        self.merges = self.tokenizer.model
+        self.place: dict[str, int] = {}
+        self.tokens = np.empty(0, "<u4")
+        self.starts = np.empty(0, np.int64)
+        self.lengths = np.empty(0, np.int64)
+        self.size = 0
+
+    def _learn(self, words: list[str]) -> None:
+        found = [self._ids(w) for w in words]
+        new = np.fromiter(map(len, found), np.int64, len(found))
+        first = len(self.lengths)
+        self.place.update(zip(words, range(first, first + len(new)), strict=True))
+        self.starts = np.concatenate([self.starts, self.size + np.cumsum(new) - new])
+        self.lengths = np.concatenate([self.lengths, new])
+        self.tokens = np.concatenate([self.tokens, np.fromiter(chain.from_iterable(found), "<u4", int(new.sum()))])
+        self.size = len(self.tokens)
+
+    def __call__(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of the texts (null: none), and where each text's begin, the end
+        of the last included."""
+        split = pc.ascii_split_whitespace(texts.fill_null(""))
+        coded = split.flatten().dictionary_encode()
+        words = coded.dictionary.to_numpy(zero_copy_only=False)
+        if len(self.place) + len(words) > MEMO:
+            self._clear()
+        known = self.place.get
+        place = np.fromiter([known(w, -1) for w in words], np.int64, len(words))
+        missing = np.flatnonzero(place < 0)
+        if len(missing):
+            place[missing] = len(self.lengths) + np.arange(len(missing))
+            self._learn(words[missing].tolist())
+        word = place[coded.indices.to_numpy()]
+        lengths = self.lengths[word]
+        ends = np.cumsum(lengths)
+        total = int(ends[-1]) if len(ends) else 0
+        ids = self.tokens[np.repeat(self.starts[word] - (ends - lengths), lengths) + np.arange(total)]
+        counts = split.value_lengths().to_numpy().astype(np.int64)
+        return ids, np.append(0, ends)[np.append(0, np.cumsum(counts))]
 
 
 def differencing(sizes: np.ndarray, windows: int) -> np.ndarray:
@@ -193,9 +223,9 @@ class _Packer:
         self.items: list[tuple] = []
         self.out: list[tuple] = []
 
-    def add(self, doc_id, blob: bytes) -> None:
-        tokens = len(blob) // 4
-        view = memoryview(blob)
+    def add(self, doc_id, ids: np.ndarray) -> None:
+        tokens = len(ids)
+        view = memoryview(ids).cast("B")
         for start, length in cut(tokens, self.window, self.part):
             piece = (doc_id, start, length, zlib.crc32(view[4 * start : 4 * (start + length)]), tokens)
             if length == self.window:
@@ -242,19 +272,14 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokeni
         memo = _memos.get(path)
         if memo is None:
             memo = _memos[path] = WordMemo(path)
-        end = np.array([end_id], "<u4").tobytes()
+        end = np.array([end_id], "<u4")
         packer = _Packer(TaskContext.get().partitionId(), window, group, part)
         for batch in batches:
-            at = 0
-            while at < batch.num_rows:
-                stop, chars, texts = at, 0, []
-                while stop < batch.num_rows and (stop == at or chars < CHUNK_CHARS):
-                    texts.append(batch.column(1)[stop].as_py() or "")
-                    chars += len(texts[-1])
-                    stop += 1
-                for doc_id, blob in zip(batch.column(0).slice(at, stop - at).to_pylist(), memo(texts), strict=True):
-                    packer.add(doc_id, blob + end)
-                at = stop
+            ids = batch.column(0).to_pylist()
+            for i, j, _, _ in text_slices(batch.column(1), CHUNK_BYTES):
+                tokens, starts = memo(batch.column(1).slice(i, j - i))
+                for k in range(j - i):
+                    packer.add(ids[i + k], np.concatenate([tokens[starts[k] : starts[k + 1]], end]))
             yield packer.take()
         while packer.items:
             packer.flush(group)
