@@ -19,6 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from tandem.llm.common import held_out, table, text_slices
 
@@ -157,24 +158,43 @@ def _letters(text: str | None) -> bool:
     return bool(text) and (any("a" <= c <= "z" or "A" <= c <= "Z" for c in text[:64]) or any(map(str.isalpha, text)))
 
 
-def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, held_out, lang_pred, score, margin, ambiguous of every row. `und`
-    with score 0 if the text is null or has no letter, or nothing was learned;
-    repeated rows stay; other columns are ignored."""
+_PREDICTED = "lang_pred string, score double, margin double, ambiguous boolean"
+
+
+def _predictor(model: Model, place: int):
+    """Adds the prediction columns behind those of each batch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part, x in _rows(batches, 2):
-            known = np.array([_letters(t.as_py()) for t in part.column(2)], bool) & bool(model.languages)
+        for part, x in _rows(batches, place):
+            known = np.array([_letters(t.as_py()) for t in part.column(place)], bool) & bool(model.languages)
             names, score, margin = np.full(len(x), "und", object), np.zeros(len(x)), np.zeros(len(x))
             if model.languages:
                 best, p, gap = model.decode(x)
                 names[known] = np.array(model.languages, object)[best[known]]
                 score[known], margin[known] = p[known], gap[known]
-            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(names, pa.string()), pa.array(score), pa.array(margin), pa.array((margin < AMBIGUOUS) & known)], names=["doc_id", "held_out", "lang_pred", "score", "margin", "ambiguous"])
+            found = [pa.array(names, pa.string()), pa.array(score), pa.array(margin), pa.array((margin < AMBIGUOUS) & known)]
+            yield pa.RecordBatch.from_arrays([*part.columns, *found], names=[*part.schema.names, "lang_pred", "score", "margin", "ambiguous"])
+
+    return run
 
+
+def predict_rows(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:
+    """Columns `keep` of docs, the text among them, with the prediction behind."""
+    clash = {"lang_pred", "score", "margin", "ambiguous"} & set(keep)
+    if clash:
+        raise ValueError(f"columns of the same name: {sorted(clash)}")
+    rows = docs.select(*keep)
+    schema = T.StructType([*rows.schema.fields, *T._parse_datatype_string(_PREDICTED).fields])
+    return rows.mapInArrow(_predictor(model, keep.index(text_col)), schema)
+
+
+def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, held_out, lang_pred, score, margin, ambiguous of every row. `und`
+    with score 0 if the text is null or has no letter, or nothing was learned;
+    repeated rows stay; other columns are ignored."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     rows = rows.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text")
-    return rows.mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double, margin double, ambiguous boolean")
+    return predict_rows(rows, model, ["doc_id", "held_out", "text"]).drop("text")
 
 
 def op8_language(spark: SparkSession, sf_dir: str) -> DataFrame:
