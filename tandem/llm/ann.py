@@ -31,7 +31,7 @@ ROUNDS = 8
 #: Inner products above this share of the norm are the ones that must be right.
 THRESHOLD = 0.2
 #: Candidates that a task reranks for each query.
-RERANK = 96
+RERANK = 256
 QUERY_BLOCK = 2048
 ROWS = 1024
 
@@ -146,48 +146,45 @@ def _unit(x: np.ndarray) -> np.ndarray:
     return x / np.sqrt((x**2).sum(1, keepdims=True))
 
 
+class _Nearest:
+    """The k best (score, id) of each query so far."""
+
+    def __init__(self, k: int):
+        self.k = k
+        self.query, self.row, self.score = np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0)
+
+    def add(self, query: np.ndarray, row: np.ndarray, score: np.ndarray) -> None:
+        query, row, score = np.append(self.query, query), np.append(self.row, row), np.append(self.score, score)
+        order = np.lexsort((row, -score, query))
+        query = query[order]
+        place = np.arange(len(query)) - np.searchsorted(query, query)
+        keep = order[place < self.k]
+        self.query, self.row, self.score = query[place < self.k], row[keep], score[keep]
+
+
 def _searcher(book: Codebook, ids: np.ndarray, queries: np.ndarray, k: int, rerank: int):
-    """Best k of a task's rows for every query. Rows come by vec_id, so of equal
-    sums the smaller id is kept."""
+    """Best k of a task's rows for every query. A row is reranked if its sum is
+    among the `rerank` best of the task's rows up to its block."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unit = _unit(queries)
         tables = book.tables(unit)
-        n = len(ids)
-        best = np.full((0, n), np.iinfo(np.int64).min)
-        held_id, held_v = np.empty(0, np.int64), np.empty((0, book.dims))
-        count = 0
+        nearest = _Nearest(k)
+        top = np.empty((0, len(ids)), np.float32)
         for batch in batches:
             for at in range(0, batch.num_rows, ROWS):
                 part = batch.slice(at, ROWS)
-                v = _matrix(part.column(1), book.dims)
+                v = _unit(_matrix(part.column(1), book.dims))
+                row = part.column(0).to_numpy()
                 sums = scan(np.frombuffer(b"".join(part.column(2).to_pylist()), np.uint8).reshape(len(v), -1), tables)
-                # one number orders by sum, then by place
-                bits = sums.view(np.int32).astype(np.int64)
-                key = (np.where(bits < 0, -(bits & 0x7FFFFFFF), bits) << 31) - (count + np.arange(len(v)))[:, None]
-                count += len(v)
-                new_id = part.column(0).to_numpy()
-                key[new_id[:, None] == ids[None, :]] = np.iinfo(np.int64).min
-                best = np.concatenate([best, key])
-                held_id, held_v = np.concatenate([held_id, new_id]), np.concatenate([held_v, v])
-                if len(best) > rerank:
-                    # a row stays while any query wants it
-                    line = np.partition(best, len(best) - rerank, axis=0)[len(best) - rerank]
-                    wanted = best >= line
-                    best = np.where(wanted, best, np.iinfo(np.int64).min)
-                    keep = wanted.any(1)
-                    best, held_id, held_v = best[keep], held_id[keep], held_v[keep]
-        out_q, out_v, out_s = [], [], []
-        units = _unit(held_v) if len(held_v) else held_v
-        for j in range(n):
-            rows = np.flatnonzero(best[:, j] > np.iinfo(np.int64).min)
-            if len(rows):
-                score = units[rows] @ unit[j]
-                order = np.lexsort((held_id[rows], -score))[:k]
-                out_q += [int(ids[j])] * len(order)
-                out_v += held_id[rows][order].tolist()
-                out_s += score[order].tolist()
-        yield pa.RecordBatch.from_arrays([pa.array(out_q, pa.int64()), pa.array(out_v, pa.int64()), pa.array(out_s, pa.float64())], names=["query_id", "vec_id", "score"])
+                sums[row[:, None] == ids[None, :]] = -np.inf
+                top = np.concatenate([top, sums])
+                if len(top) > rerank:
+                    top = np.partition(top, len(top) - rerank, axis=0)[len(top) - rerank :]
+                r, q = np.nonzero((sums >= top.min(0)) & (sums > -np.inf))
+                score = np.concatenate([np.empty(0), *((v[r[i : i + 65536]] * unit[q[i : i + 65536]]).sum(1) for i in range(0, len(r), 65536))])
+                nearest.add(q, row[r], score)
+        yield pa.RecordBatch.from_arrays([pa.array(ids[nearest.query], pa.int64()), pa.array(nearest.row, pa.int64()), pa.array(nearest.score, pa.float64())], names=["query_id", "vec_id", "score"])
 
     return run
 
@@ -224,7 +221,7 @@ def search(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec_i
     book = fit(_unit(_matrix(sample.column(0).combine_chunks(), dims)))
     equal = W.partitionBy("v").orderBy("vec_id")
     distinct = rows.withColumn("r", F.row_number().over(equal)).filter(F.col("r") <= k + 1).select("vec_id", "v")
-    index = scratch.keep(distinct.sortWithinPartitions("vec_id").mapInArrow(_encoder(book), "vec_id long, v array<double>, code binary"))
+    index = scratch.keep(distinct.mapInArrow(_encoder(book), "vec_id long, v array<double>, code binary"))
     asked = scratch.keep(rows.filter(F.col("vec_id") % every == 0))
     count = asked.count()
     blocks = max(1, -(-count // QUERY_BLOCK))
@@ -234,7 +231,7 @@ def search(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec_i
         if not some.num_rows:
             continue
         ids, q = some.column("vec_id").to_numpy(), _matrix(some.column("v").combine_chunks(), dims)
-        found = index.sortWithinPartitions("vec_id").mapInArrow(_searcher(book, ids, q, k, rerank), "query_id long, vec_id long, score double")
+        found = index.mapInArrow(_searcher(book, ids, q, k, rerank), "query_id long, vec_id long, score double")
         parts.append(scratch.keep(found) if blocks > 1 else found)
     if not parts:
         return spark.createDataFrame([], schema)
