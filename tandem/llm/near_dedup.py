@@ -7,16 +7,18 @@ tokens (its MinHash values) at the coordinates which that node selects, so two
 documents with Jaccard J share a branch with probability J. Nodes of one member
 die, small nodes are compared exhaustively, larger ones are branched again.
 
-Only groups are asked for, so no node ever emits all its pairs: a large node
-first links members to its leader and to their most similar partner, the links
-are confirmed on full sets, and a node whose members are already one component
-is finished. What is left between different components is then compared
-exhaustively in small nodes, and in blocks in nodes that stay large at the last
-level; so no candidate is capped.
+Only groups are asked for, so no node ever emits all its pairs: the members of
+a node are first compared with its leader, the links are confirmed on full sets,
+and a node whose members are one component by now is finished. What is left
+between different components is compared exhaustively in small nodes, and in
+blocks in nodes that stay crowded at the last level; so no candidate is capped.
+A comparison of a node yields a link only where it joins two components.
 
 Recall. With 8 trees of 2 root branches a pair at exactly 0.75 misses every
-root node with probability 0.25**16 (2e-10). A pair is skipped unconfirmed if
-its 128-value sketch estimates less than 0.58, 4.4 standard deviations below.
+root node with probability 0.25**16 (2e-10); of those it meets in, it survives a
+further branching, which only nodes of over 2048 undergo, with probability 0.81.
+A pair is skipped unconfirmed if its 128-value sketch estimates less than 0.58,
+4.4 standard deviations below.
 """
 
 from __future__ import annotations
@@ -36,10 +38,8 @@ from tandem.sources.scratch import Scratch
 COORDINATES = 128
 TREES = 8
 ROOT_BRANCHES = 2
-BRANCHES = 2
-LEVELS = 5
-TINY = 8
-SMALL = 128
+LEVELS = 6
+SMALL = 2048
 SKETCH_MIN = 0.58
 _U64 = np.uint64
 
@@ -111,14 +111,18 @@ def _root_nodes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _branch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Children of crowded nodes: each node selects one coordinate, every third
+    node two, so that a pair at the threshold has one common child on average."""
     for batch in batches:
         sig = _unpack(batch.column("sig"), np.uint32, COORDINATES)
         rep = batch.column("rep").to_numpy()
         node = batch.column("node").to_numpy().view(_U64)
         first = (mix64(node + _U64(11)) % _U64(COORDINATES)).astype(np.int64)
-        step = (mix64(node + _U64(13)) % _U64(COORDINATES // BRANCHES - 1)).astype(np.int64) + 1
-        out = _children(node, sig, [(first + k * step) % COORDINATES for k in range(BRANCHES)])
-        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out)), pa.array(np.tile(rep, len(out)))], names=["node", "rep"])
+        step = (mix64(node + _U64(13)) % _U64(COORDINATES - 1)).astype(np.int64) + 1
+        twice = mix64(node + _U64(17)) % _U64(3) == 0
+        one = _children(node, sig, [first])[0]
+        two = _children(node[twice], sig[twice], [((first + step) % COORDINATES)[twice]])[0]
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([one, two])), pa.array(np.concatenate([rep, rep[twice]]))], names=["node", "rep"])
 
 
 def _similar(sketch: np.ndarray, n: np.ndarray, i, j) -> np.ndarray:
@@ -127,56 +131,117 @@ def _similar(sketch: np.ndarray, n: np.ndarray, i, j) -> np.ndarray:
     return np.where(100 * np.minimum(n[i], n[j]) >= 75 * np.maximum(n[i], n[j]), estimate, -1.0)
 
 
-def _node_links(rep: np.ndarray, comp: np.ndarray, n: np.ndarray, sketch: np.ndarray, exhaustive: bool) -> tuple[np.ndarray, np.ndarray]:
-    """Links to confirm within one node: exhaustively between components, or to
-    the leader and to the closest partner only."""
+def _sketch_clusters(rep: np.ndarray, comp: np.ndarray, n: np.ndarray, sketch: np.ndarray) -> np.ndarray:
+    """Cluster of each member of a node, -1 if none: members tied by sketches that
+    look similar across components. Only they can add a link."""
     m = len(rep)
-    found: list[tuple[np.ndarray, np.ndarray]] = []
+    cluster = np.arange(m)
+    tied = np.zeros(m, bool)
     every = np.arange(m)
-    if exhaustive:
-        for i in range(m - 1):
-            j = every[i + 1 :]
-            j = j[comp[j] != comp[i]]
-            j = j[_similar(sketch, n, i, j) >= SKETCH_MIN] if len(j) else j
-            found.append((np.full(len(j), i), j))
-    else:
-        leader = int(np.argmin(rep))
-        near = every[(_similar(sketch, n, leader, every) >= SKETCH_MIN) & (every != leader)]
-        found.append((np.full(len(near), leader), near))
-        for i in range(m):
-            score = _similar(sketch, n, i, every)
-            score[i] = -1
-            score[comp == comp[i]] = -1
-            j = int(np.argmax(score))
-            if score[j] >= SKETCH_MIN:
-                found.append((np.array([i]), np.array([j])))
-    i = np.concatenate([x for x, _ in found]) if found else np.empty(0, int)
-    j = np.concatenate([x for _, x in found]) if found else np.empty(0, int)
-    return rep[i], rep[j]
-
-
-def _leaf_links(exhaustive: bool):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            lists = batch.column("members")
-            ends = np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64))
-            flat = lists.flatten()
-            rep, comp, n = (flat.field(k).to_numpy(zero_copy_only=False) for k in ("rep", "comp", "n"))
-            sketch = _unpack(flat.field("sketch"), np.uint8, COORDINATES)
-            starts = np.concatenate([[0], ends[:-1]]).astype(np.int64)
-            size = ends - starts
-            two = starts[size == 2]
-            two = two[comp[two] != comp[two + 1]]
-            two = two[_similar(sketch, n, two, two + 1) >= SKETCH_MIN] if len(two) else two
-            left, right = [rep[two]], [rep[two + 1]]
-            for s, e in zip(starts[size > 2], ends[size > 2], strict=True):
-                a, b = _node_links(rep[s:e], comp[s:e], n[s:e], sketch[s:e], exhaustive or e - s <= TINY)
-                left.append(a)
-                right.append(b)
-            a, b = np.concatenate(left), np.concatenate(right)
-            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
-
-    return run
+    for i in range(m - 1):
+        j = every[i + 1 :]
+        j = j[comp[j] != comp[i]]
+        if len(j):
+            j = j[_similar(sketch, n, i, j) >= SKETCH_MIN]
+            if len(j):
+                tied[i] = tied[j] = True
+                old = np.unique(np.append(cluster[j], cluster[i]))
+                if len(old) > 1:
+                    cluster[np.isin(cluster, old)] = old[0]
+    return np.where(tied, cluster, -1)
+
+
+def _clusters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (cluster, rep, comp). A cluster is named by its members, so one that
+    several nodes hold is compared once."""
+    for batch in batches:
+        lists = batch.column("members")
+        ends = np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64))
+        flat = lists.flatten()
+        rep, comp, n = (flat.field(k).to_numpy(zero_copy_only=False) for k in ("rep", "comp", "n"))
+        sketch = _unpack(flat.field("sketch"), np.uint8, COORDINATES)
+        names, reps, comps = [], [], []
+        for s, e in zip(np.append(0, ends[:-1]), ends, strict=True):
+            found = _sketch_clusters(rep[s:e], comp[s:e], n[s:e], sketch[s:e])
+            for c in np.unique(found[found >= 0]):
+                own = np.flatnonzero(found == c) + s
+                own = own[np.argsort(rep[own])]
+                name = int.from_bytes(hashlib.blake2b(rep[own].tobytes(), digest_size=8).digest(), "little", signed=True)
+                names.append(np.full(len(own), name))
+                reps.append(rep[own])
+                comps.append(comp[own])
+        none = np.empty(0, np.int64)
+        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([none, *x])) for x in (names, reps, comps)], names=["cluster", "rep", "comp"])
+
+
+_COLUMNS = 4096
+
+
+def exact_links(rep: list[int], comp: list[int], sets: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Links between components of a cluster, on full sets; each joins two parts
+    that were apart. Shared elements are counted by products of 0/1 matrices, of
+    the members outside the largest component with all."""
+    size = np.array([len(s) for s in sets])
+    comp_of = np.array(comp)
+    names, counts = np.unique(comp_of, return_counts=True)
+    rows = np.flatnonzero(comp_of != names[counts.argmax()])
+    flat = np.concatenate(sets)
+    _, code, often = np.unique(flat, return_inverse=True, return_counts=True)
+    owner = np.repeat(np.arange(len(sets)), size)
+    shared = often > 1
+    dense = np.cumsum(shared) - 1
+    keep = shared[code]
+    code, owner = dense[code[keep]], owner[keep]
+    both = np.zeros((len(rows), len(sets)), np.float32)
+    order = np.argsort(code, kind="stable")
+    code, owner = code[order], owner[order]
+    for first in range(0, int(shared.sum()), _COLUMNS):
+        a, b = np.searchsorted(code, [first, first + _COLUMNS])
+        x = np.zeros((len(sets), _COLUMNS), np.float32)
+        x[owner[a:b], code[a:b] - first] = 1
+        both += x[rows] @ x.T
+    union = size[rows][:, None] + size[None, :] - both
+    linked = (100 * both >= 75 * union) & (comp_of[rows][:, None] != comp_of[None, :])
+    up = {c: c for c in names.tolist()}
+
+    def find(c):
+        while up[c] != c:
+            up[c] = up[up[c]]
+            c = up[c]
+        return c
+
+    out = []
+    for i, j in np.argwhere(linked):
+        x, y = find(comp[rows[i]]), find(comp[j])
+        if x != y:
+            up[max(x, y)] = min(x, y)
+            out.append((min(rep[rows[i]], rep[j]), max(rep[rows[i]], rep[j])))
+    return out
+
+
+def _compare_clusters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows come sorted by cluster; only the sets of one cluster are held."""
+    hasher = WordHasher()
+    now, rep, comp, sets = None, [], [], []
+    found: list[tuple[int, int]] = []
+
+    def close() -> None:
+        if len(set(comp)) > 1:
+            found.extend(exact_links(rep, comp, sets))
+
+    for batch in batches:
+        names, reps, comps = (batch.column(k).to_pylist() for k in ("cluster", "rep", "comp"))
+        for i, _, buf, offsets in text_slices(batch.column("text")):
+            for k, s in enumerate(shingle_sets(hasher, buf, offsets)):
+                if names[i + k] != now:
+                    close()
+                    now, rep, comp, sets = names[i + k], [], [], []
+                if len(s):
+                    rep.append(reps[i + k])
+                    comp.append(comps[i + k])
+                    sets.append(s)
+    close()
+    yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in found], pa.int64()), pa.array([y for _, y in found], pa.int64())], names=["a", "b"])
 
 
 def _confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -223,36 +288,40 @@ def only_ids(docs: DataFrame, ids: DataFrame) -> DataFrame:
 class _Groups:
     """Confirmed links so far and the components that they make."""
 
-    def __init__(self, docs: DataFrame, scratch: Scratch):
-        self.docs, self.scratch = docs, scratch
-        self.tested: DataFrame | None = None
+    def __init__(self, docs: DataFrame, facts: DataFrame, scratch: Scratch):
+        self.docs, self.facts, self.scratch = docs, facts, scratch
+        self.links: DataFrame | None = None
         self.labels: DataFrame | None = None
 
-    def confirm(self, links: DataFrame) -> int:
-        """Compares the full sets of links not yet tested; the number of new ones."""
-        links = links.distinct()
-        if self.tested is not None:
-            links = links.join(self.tested.select("a", "b"), ["a", "b"], "left_anti")
+    def _add(self, links: DataFrame) -> None:
         links = self.scratch.keep(links)
         if links.isEmpty():
-            self.scratch.drop(links)
-            return 0
-        ends = links.select(F.explode(F.array("a", "b")).alias("doc_id"))
-        texts = only_ids(self.docs, ends).dropDuplicates()
-        pairs = links.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
-        done = pairs.mapInArrow(_confirm, "a long, b long, ok boolean").groupBy("a", "b").agg(F.max("ok").alias("ok"))
-        done = self.scratch.keep(done)
-        self.scratch.drop(links)
-        old = self.tested
-        self.tested = done if old is None else self.scratch.keep(old.unionByName(done))
-        if old is not None:
-            self.scratch.drop(old)
-            self.scratch.drop(done)
+            return
+        self.links = links if self.links is None else self.scratch.keep(self.links.unionByName(links))
         old = self.labels
-        self.labels = self.scratch.keep(connected_components(self.tested.filter("ok"), scratch=self.scratch))
+        self.labels = self.scratch.keep(connected_components(self.links, scratch=self.scratch))
         if old is not None:
             self.scratch.drop(old)
-        return 1
+
+    def follow_leaders(self, members: DataFrame) -> None:
+        """Links members with their node's leader, where sketches, then full sets agree."""
+        links = members.filter("rep <> leader").select(F.col("leader").alias("a"), F.col("rep").alias("b")).distinct()
+        left, right = (self.facts.select(F.col("rep").alias(x), F.col("n").alias(f"n_{x}"), F.col("sketch").alias(f"s_{x}")) for x in "ab")
+        links = self.scratch.keep(links.join(left, "a").join(right, "b").mapInArrow(_near_enough, "a long, b long"))
+        ends = links.select(F.col("a").alias("doc_id")).unionByName(links.select(F.col("b").alias("doc_id")))
+        texts = only_ids(self.docs, ends)
+        pairs = links.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
+        self._add(pairs.mapInArrow(_confirm, "a long, b long, ok boolean").filter("ok").select("a", "b"))
+        self.scratch.drop(links)
+
+    def compare(self, nodes: DataFrame) -> None:
+        """Compares the members of nodes of bounded size exhaustively."""
+        lists = nodes.join(self.facts, "rep").groupBy("node").agg(F.collect_list(F.struct("rep", "comp", "n", "sketch")).alias("members"))
+        clusters = self.scratch.keep(lists.mapInArrow(_clusters, "cluster long, rep long, comp long").distinct())
+        texts = only_ids(self.docs, clusters.select(F.col("rep").alias("doc_id"))).select(F.col("doc_id").alias("rep"), "text")
+        rows = clusters.join(texts, "rep").repartition(F.col("cluster")).sortWithinPartitions("cluster")
+        self._add(rows.select("cluster", "rep", "comp", "text").mapInArrow(_compare_clusters, "a long, b long"))
+        self.scratch.drop(clusters)
 
     def of(self, rows: DataFrame) -> DataFrame:
         if self.labels is None:
@@ -260,10 +329,24 @@ class _Groups:
         return rows.join(self.labels.select(F.col("id").alias("rep"), "component"), "rep", "left").withColumn("comp", F.coalesce("component", "rep")).drop("component")
 
 
-def _open_nodes(members: DataFrame) -> DataFrame:
-    """Nodes of two or more components, once for each set of members."""
-    nodes = members.groupBy("node").agg(F.count(F.lit(1)).alias("size"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("who"), F.min("rep").alias("leader"), F.min("comp").alias("low"), F.max("comp").alias("high"))
-    return nodes.filter("size > 1 and low < high").groupBy("size", "who").agg(F.min("node").alias("node"), F.min("leader").alias("leader")).drop("who")
+def _near_enough(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        n = np.concatenate([batch.column("n_a").to_numpy(), batch.column("n_b").to_numpy()])
+        sketch = np.concatenate([_unpack(batch.column("s_a"), np.uint8, COORDINATES), _unpack(batch.column("s_b"), np.uint8, COORDINATES)])
+        rows = np.arange(batch.num_rows)
+        keep = pa.array(_similar(sketch, n, rows, rows + batch.num_rows) >= SKETCH_MIN)
+        yield batch.select(["a", "b"]).filter(keep)
+
+
+def _shared_nodes(nodes: DataFrame) -> DataFrame:
+    """(node, size, leader) of nodes of two or more, once for each set of members."""
+    sizes = nodes.groupBy("node").agg(F.count(F.lit(1)).alias("size"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("who"), F.min("rep").alias("leader")).filter("size > 1")
+    return sizes.groupBy("size", "who").agg(F.min("node").alias("node"), F.min("leader").alias("leader")).drop("who")
+
+
+def _undecided(members: DataFrame) -> DataFrame:
+    """Nodes that hold two or more components."""
+    return members.groupBy("node").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low < high").select("node")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -280,35 +363,25 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     scratch = Scratch(spark, "near-dedup")
     own = scratch.keep(signatures(docs))
     reps = scratch.keep(own.filter("set_key is not null and doc_id is not null").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("sig").alias("sig"), F.first("sketch").alias("sketch")))
-    groups = _Groups(docs.filter("doc_id is not null"), scratch)
     facts = reps.groupBy("rep").agg(F.max("n").alias("n"), F.max("sketch").alias("sketch"))
+    groups = _Groups(docs.filter("doc_id is not null"), facts, scratch)
 
-    nodes = scratch.keep(reps.select("rep", "sig").mapInArrow(_root_nodes, "node long, rep long"))
+    nodes = reps.select("rep", "sig").mapInArrow(_root_nodes, "node long, rep long")
     for level in range(LEVELS):
-        last = level == LEVELS - 1
-        for exhaustive in (False, True):
-            open_nodes = scratch.keep(_open_nodes(groups.of(nodes)))
-            live = groups.of(nodes.join(open_nodes, "node"))
-            small = live.filter(F.col("size") <= SMALL)
-            if exhaustive and last:
-                small = small.unionByName(_blocks(live.filter(F.col("size") > SMALL)))
-            members = small.join(facts, "rep").groupBy("node").agg(F.collect_list(F.struct("rep", "comp", "n", "sketch")).alias("members"))
-            links = members.mapInArrow(_leaf_links(exhaustive), "a long, b long")
-            if not exhaustive:
-                # several leaders at each level would only repeat what branching finds
-                big = live.filter(F.col("size") > SMALL).filter("rep <> leader and comp <> leader")
-                links = links.unionByName(big.select(F.least("rep", "leader").alias("a"), F.greatest("rep", "leader").alias("b")))
-            groups.confirm(links)
-            scratch.drop(open_nodes)
-        open_nodes = scratch.keep(_open_nodes(groups.of(nodes)).filter(F.col("size") > SMALL))
-        if last or open_nodes.isEmpty():
-            break
-        crowded = nodes.join(open_nodes.select("node"), "node").join(reps.select("rep", "sig"), "rep")
-        following = scratch.keep(crowded.mapInArrow(_branch, "node long, rep long").distinct())
+        nodes = scratch.keep(nodes)
+        members = scratch.keep(nodes.join(_shared_nodes(nodes), "node"))
         scratch.drop(nodes)
-        scratch.drop(open_nodes)
-        nodes = following
-    scratch.drop(nodes)
+        groups.follow_leaders(members)
+        labelled = groups.of(members)
+        live = scratch.keep(labelled.join(_undecided(labelled), "node"))
+        scratch.drop(members)
+        small, crowded = live.filter(F.col("size") <= SMALL), live.filter(F.col("size") > SMALL)
+        if level == LEVELS - 1:
+            small = small.unionByName(_blocks(crowded))
+        groups.compare(small)
+        if level == LEVELS - 1 or crowded.isEmpty():
+            break
+        nodes = crowded.select("node", "rep").join(reps.select("rep", "sig"), "rep").mapInArrow(_branch, "node long, rep long")
     out = own.select("doc_id", "n_shingles", "set_key").join(groups.of(reps.select("set_key", "rep")).select("set_key", "comp"), "set_key", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("comp", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
