@@ -10,14 +10,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-_ITEM = W.partitionBy("item_id").orderBy("frame_no")
+
+def _by_frame():
+    return W.partitionBy("item_id").orderBy("frame_no")
 
 
 def frame_changes(frames: DataFrame) -> DataFrame:
     """Mean absolute change of the blocks from the frame before; a frame with a
     null intensity takes no part."""
     good = frames.filter(F.col("intensity").isNotNull() & F.forall("intensity", lambda x: x.isNotNull()))
-    rows = good.withColumn("before", F.lag("intensity").over(_ITEM))
+    rows = good.withColumn("before", F.lag("intensity").over(_by_frame()))
     gap = F.aggregate(F.zip_with("intensity", "before", lambda a, b: F.abs(a - b)), F.lit(0.0), lambda s, x: s + x) / F.size("intensity")
     return rows.select("item_id", "frame_no", F.when(F.col("before").isNotNull(), gap).alias("change"))
 
@@ -29,10 +31,10 @@ def detect_cuts(frames: DataFrame, method: str = "adaptive", alpha: float = 3.0,
     if method == "fixed":
         cut = F.col("change") > F.lit(threshold)
     else:
-        around = _ITEM.rowsBetween(-half_window, half_window)
+        around = _by_frame().rowsBetween(-half_window, half_window)
         rows = rows.withColumns({"m": F.avg("change").over(around), "s": F.stddev_pop("change").over(around)})
         cut = F.col("change") > F.col("m") + alpha * F.col("s")
-    numbered = rows.withColumn("seg_no", F.sum(F.coalesce(cut.cast("int"), F.lit(0))).over(_ITEM).cast("int"))
+    numbered = rows.withColumn("seg_no", F.sum(F.coalesce(cut.cast("int"), F.lit(0))).over(_by_frame()).cast("int"))
     return numbered.groupBy("item_id", "seg_no").agg(F.min("frame_no").alias("first_frame"), F.max("frame_no").alias("last_frame"))
 
 
@@ -161,7 +163,7 @@ def describe(frames: DataFrame, kind: str, low: float = -1.0, high: float = 1.0)
     if kind == "shift":
         bright, dark = F.array_position(x, F.array_max(x)), F.array_position(x, F.array_min(x))
         rows = frames.select("item_id", "frame_no", "cols", bright.alias("b"), dark.alias("d"))
-        moved = lambda c: [(F.floor((F.col(c) - 1) / F.col("cols")) - F.floor((F.lag(c).over(_ITEM) - 1) / F.col("cols"))).cast("double"), ((F.col(c) - 1) % F.col("cols") - (F.lag(c).over(_ITEM) - 1) % F.col("cols")).cast("double")]
+        moved = lambda c: [(F.floor((F.col(c) - 1) / F.col("cols")) - F.floor((F.lag(c).over(_by_frame()) - 1) / F.col("cols"))).cast("double"), ((F.col(c) - 1) % F.col("cols") - (F.lag(c).over(_by_frame()) - 1) % F.col("cols")).cast("double")]
         return rows.select("item_id", F.col("frame_no").alias("seg_no"), F.transform(F.array(*moved("b"), *moved("d")), lambda v: F.coalesce(v, F.lit(0.0))).alias("descriptor"))
     width = (high - low) / BINS
     place = lambda a: F.least(F.greatest(F.floor((a - low) / width), F.lit(0)), F.lit(BINS - 1))
@@ -170,7 +172,7 @@ def describe(frames: DataFrame, kind: str, low: float = -1.0, high: float = 1.0)
     if kind == "histogram":
         return rows.select("item_id", F.col("frame_no").alias("seg_no"), F.col("h").alias("descriptor"))
     if kind == "colour":
-        before = F.lag("h").over(_ITEM)
+        before = F.lag("h").over(_by_frame())
         return rows.select("item_id", F.col("frame_no").alias("seg_no"), F.when(before.isNull(), F.transform("h", lambda _: F.lit(0.0))).otherwise(F.zip_with("h", before, lambda a, b: a - b)).alias("descriptor"))
     raise ValueError(kind)
 

@@ -7,6 +7,8 @@ values that is a sum over a fixed grid, exact in integers."""
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -155,8 +157,6 @@ def greedy_or_optimal(simc: np.ndarray, mode: str) -> list[tuple[int, int]]:
 def _assigned(pairs: DataFrame, mode: str) -> DataFrame:
     """One row per query and item with its pairs (a signature a year on each side,
     so lists are short), matched in Arrow batches."""
-    import pandas as pd
-
     listed = pairs.groupBy("query_id", "asked", "item_id").agg(F.collect_list(F.struct("left_sig", "right_sig", "simc")).alias("p"))
 
     @F.pandas_udf("array<double>")
@@ -268,8 +268,6 @@ def as_series(cuboids: DataFrame) -> DataFrame:
 def aligned(queries: DataFrame, listed: DataFrame, measure: str) -> DataFrame:
     """(query_id, item_id, content), 1 / (1 + distance / longer length),
     in Arrow batches. listed: (item_id, series)."""
-    import pandas as pd
-
     asked = queries.join(listed, "item_id").select("query_id", F.col("item_id").alias("asked"), F.col("series").alias("q"))
     pairs = listed.join(F.broadcast(asked), F.col("item_id") != F.col("asked"))
 
@@ -293,3 +291,48 @@ def aligned(queries: DataFrame, listed: DataFrame, measure: str) -> DataFrame:
         return pd.Series(out)
 
     return pairs.select("query_id", "item_id", score("q", "series").alias("content"))
+
+
+# Long series: quantile vectors ---------------------------------------------------
+
+QUANTILES = 16
+QUERY_LINES = 20_000
+
+
+def quantiles(cuboids: DataFrame) -> DataFrame:
+    """(item_id, sig_no, q): 16 quantiles of a signature. The mean difference of two
+    such vectors approaches the distance of the signatures."""
+    at = ", ".join(f"{(i + 0.5) / QUANTILES}D" for i in range(QUANTILES))
+    return cuboids.groupBy("item_id", "sig_no").agg(F.expr(f"percentile(v, array({at}), mu_num)").alias("q"))
+
+
+def near_lines(queries: DataFrame, lines: DataFrame, theta: float) -> DataFrame:
+    """Pairs of a query's and an item's signatures of at least theta: (query_id,
+    asked, item_id, left_sig, right_sig, simc). The queries' signatures come to the
+    driver, if they are as few as they should be, and go to every task."""
+    asked = queries.join(lines, "item_id").limit(QUERY_LINES + 1).collect()
+    if len(asked) > QUERY_LINES:
+        raise ValueError(f"over {QUERY_LINES} query signatures; ask in blocks")
+    q = np.array([r["q"] for r in asked], float).reshape(len(asked), QUANTILES)
+    ids = [np.array([r[c] for r in asked], np.int64) for c in ("query_id", "item_id", "sig_no")]
+    schema = "query_id int, asked long, item_id long, left_sig int, right_sig int, simc double"
+
+    def run(batches):
+        for batch in batches:
+            v = batch.column(2).flatten().to_numpy(zero_copy_only=False).reshape(-1, QUANTILES)
+            item, sig = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            rows, columns, scores = [], [], []
+            for at in range(0, len(v) if len(q) else 0, 512):
+                d = np.zeros((len(v[at : at + 512]), len(q)))
+                for k in range(QUANTILES):
+                    d += np.abs(v[at : at + 512, k, None] - q[None, :, k])
+                s = 1 / (1 + d / QUANTILES)
+                r, c = np.nonzero((s >= theta) & (item[at : at + 512, None] != ids[1][None, :]))
+                rows.append(r + at)
+                columns.append(c)
+                scores.append(s[r, c])
+            r, c = (np.concatenate([np.empty(0, int), *x]) for x in (rows, columns))
+            s = np.concatenate([np.empty(0), *scores])
+            yield pa.RecordBatch.from_arrays([pa.array(ids[0][c], pa.int32()), pa.array(ids[1][c]), pa.array(item[r]), pa.array(ids[2][c], pa.int32()), pa.array(sig[r], pa.int32()), pa.array(s)], names=["query_id", "asked", "item_id", "left_sig", "right_sig", "simc"])
+
+    return lines.select("item_id", F.col("sig_no").cast("int").alias("sig_no"), "q").mapInArrow(run, schema)

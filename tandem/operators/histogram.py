@@ -49,8 +49,8 @@ def similarity_array(queries: DataFrame, arrays: DataFrame) -> DataFrame:
     asked = queries.join(arrays, "item_id").select("query_id", F.col("item_id").alias("asked"), F.col("hist").alias("q"))
     total = lambda f: F.aggregate(F.zip_with("hist", "q", f), F.lit(0).cast("long"), lambda s, x: s + x)
     pairs = arrays.crossJoin(F.broadcast(asked)).filter("item_id <> asked")
-    low = total(F.least)
-    return pairs.select("query_id", "item_id", (low / total(F.greatest)).alias("approx"), low.alias("low")).filter("low > 0").drop("low")
+    low = total(lambda a, b: F.least(a, b))
+    return pairs.select("query_id", "item_id", (low / total(lambda a, b: F.greatest(a, b))).alias("approx"), low.alias("low")).filter("low > 0").drop("low")
 
 
 def postings(sparse: DataFrame) -> DataFrame:

@@ -57,8 +57,10 @@ def build(embedded: DataFrame, width: float, trees: int = TREES, hashes: int = H
     """(tree, z, item_id, sig_no), range-partitioned and sorted by tree and
     key, so that the files' least and greatest keys stand for a tree's inner nodes."""
     a, b = coefficients(trees, hashes, dims, width, seed)
-    keys = F.array(*[F.struct(F.lit(t).alias("tree"), z_order(l1_hash(F.col("vec"), a[t], b[t], width), bits).alias("z")) for t in range(trees)])
-    rows = embedded.select("item_id", "sig_no", F.explode(keys).alias("k")).select("k.tree", "k.z", "item_id", "sig_no")
+    # hashes first, keys behind the explode: each hash is then computed once, not once a bit
+    hashed = F.array(*[F.struct(F.lit(t).alias("tree"), *[h.alias(f"h{i}") for i, h in enumerate(l1_hash(F.col("vec"), a[t], b[t], width))]) for t in range(trees)])
+    rows = embedded.select("item_id", "sig_no", F.explode(hashed).alias("k")).select("item_id", "sig_no", "k.*")
+    rows = rows.select("tree", z_order([F.col(f"h{i}") for i in range(hashes)], bits).alias("z"), "item_id", "sig_no")
     return rows.repartitionByRange("tree", "z").sortWithinPartitions("tree", "z", "item_id", "sig_no")
 
 

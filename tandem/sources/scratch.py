@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
 
@@ -20,6 +21,23 @@ def shared_dir(spark: SparkSession) -> str:
     return context._jsc.sc().getCheckpointDir().get()
 
 
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+#: Rows of an Arrow batch while a table is written: rows with whole texts are large.
+BATCH_ROWS = 2000
+
+
+@contextlib.contextmanager
+def small_batches(spark: SparkSession):
+    """Lowers the session's rows per Arrow batch for the jobs run inside."""
+    before = spark.conf.get(_BATCH)
+    if int(before) <= 0 or int(before) > BATCH_ROWS:
+        spark.conf.set(_BATCH, str(BATCH_ROWS))
+    try:
+        yield
+    finally:
+        spark.conf.set(_BATCH, before)
+
+
 class Scratch:
     """Writes intermediate tables under one fresh subfolder of the shared
     folder. `drop` removes a table that nothing reads any more."""
@@ -33,7 +51,8 @@ class Scratch:
     def keep(self, df: DataFrame) -> DataFrame:
         self.count += 1
         path = f"{self.root}/{self.count}"
-        df.write.parquet(path)
+        with small_batches(self.spark):
+            df.write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         self.paths[id(out)] = path
         return out
