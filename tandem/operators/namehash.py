@@ -37,7 +37,7 @@ def lookup(users: DataFrame, buckets: DataFrame, size: int, **options) -> DataFr
     """(user, community, compared): to the bucket, then along its chain."""
     hashed = users.withColumn("bucket", name_hash(F.col("user"), size, **options)).join(buckets, "bucket")
     hit = F.filter("chain", lambda e: e["key"] == F.col("user"))
-    return hashed.select(*users.columns, hit[0]["community"].alias("community"), F.coalesce(hit[0]["pos"], F.size("chain")).alias("compared")).filter("community is not null")
+    return hashed.select(*users.columns, F.get(hit, F.lit(0))["community"].alias("community"), F.coalesce(F.get(hit, F.lit(0))["pos"], F.size("chain")).alias("compared")).filter("community is not null")
 
 
 def lookup_scan(users: DataFrame, membership: DataFrame) -> DataFrame:
