@@ -66,13 +66,16 @@ def mean_average_precision(run: DataFrame, ratings: DataFrame, n: int, queries:
 
 
 def report(run: DataFrame, ratings: DataFrame, queries: DataFrame, cutoffs=(5, 10, 20), digits: int = 6) -> DataFrame:
-    """(scheme, n, measure, value) of all three measures at every cut-off."""
-    parts = None
-    for n in cutoffs:
-        for name, rows in (("ar", average_rating(run, ratings, n)), ("ac", accuracy(run, ratings, n)), ("map", mean_average_precision(run, ratings, n, queries))):
-            part = rows.select("scheme", F.lit(n).alias("n"), F.lit(name).alias("measure"), F.round("value", digits).alias("value"))
-            parts = part if parts is None else parts.unionByName(part)
-    return parts
+    """(scheme, n, measure, value) of all three measures at every cut-off, in one
+    pass: AR and AC over the queries answered, MAP over all queries."""
+    rated = _rated(run, ratings, max(cutoffs)).withColumn("rel", _relevant(CUTOFF, True).cast("int"))
+    seen = F.sum("rel").over(W.partitionBy("scheme", "query_id").orderBy("rank").rowsBetween(W.unboundedPreceding, 0))
+    rows = rated.withColumn("p", F.col("rel") * seen / F.col("rank")).withColumn("n", F.explode(F.array(*[F.lit(c) for c in cutoffs]))).filter("rank <= n")
+    each = rows.groupBy("scheme", "n", "query_id").agg(F.avg("r").alias("ar"), F.avg("rel").alias("ac"), F.sum("p").alias("ap"))
+    total = queries.select("query_id").distinct().agg(F.count(F.lit(1)).alias("queries"))
+    sums = each.groupBy("scheme", "n").agg(F.avg("ar").alias("ar"), F.avg("ac").alias("ac"), F.sum("ap").alias("ap")).crossJoin(F.broadcast(total))  # one row
+    wide = sums.select("scheme", "n", "ar", "ac", (F.col("ap") / F.col("queries")).alias("map"))
+    return wide.unpivot(["scheme", "n"], ["ar", "ac", "map"], "measure", "value").withColumn("value", F.round("value", digits))
 
 
 def rating_spread(ratings: DataFrame) -> DataFrame:
