@@ -123,8 +123,8 @@ def fit(x: np.ndarray, y: np.ndarray, languages: list[str]) -> Model:
 def _rows(batches: Iterator[pa.RecordBatch], place: int) -> Iterator[tuple[pa.RecordBatch, np.ndarray]]:
     for batch in batches:
         for i, j, buf, offsets in text_slices(batch.column(place), 1 << 19):
-            for a in range(i, j, 1024):  # short texts: bounds the feature matrix
-                z = min(j, a + 1024)
+            for a in range(i, j, 256):  # short texts: bounds the feature matrix
+                z = min(j, a + 256)
                 o = offsets[a - i : z - i + 1]
                 yield batch.slice(a, z - a), features(buf[o[0] : o[-1]], o - o[0])
 

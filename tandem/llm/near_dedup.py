@@ -174,7 +174,8 @@ def _clusters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([none, *x])) for x in (names, reps, comps)], names=["cluster", "rep", "comp"])
 
 
-_COLUMNS = 4096
+_COLUMNS = 1024
+_ROWS = 256
 
 
 def exact_links(rep: list[int], comp: list[int], sets: list[np.ndarray]) -> list[tuple[int, int]]:
@@ -200,8 +201,6 @@ def exact_links(rep: list[int], comp: list[int], sets: list[np.ndarray]) -> list
         x = np.zeros((len(sets), _COLUMNS), np.float32)
         x[owner[a:b], code[a:b] - first] = 1
         both += x[rows] @ x.T
-    union = size[rows][:, None] + size[None, :] - both
-    linked = (100 * both >= 75 * union) & (comp_of[rows][:, None] != comp_of[None, :])
     up = {c: c for c in names.tolist()}
 
     def find(c):
@@ -211,11 +210,16 @@ def exact_links(rep: list[int], comp: list[int], sets: list[np.ndarray]) -> list
         return c
 
     out = []
-    for i, j in np.argwhere(linked):
-        x, y = find(comp[rows[i]]), find(comp[j])
-        if x != y:
-            up[max(x, y)] = min(x, y)
-            out.append((min(rep[rows[i]], rep[j]), max(rep[rows[i]], rep[j])))
+    for at in range(0, len(rows), _ROWS):  # in blocks: the masks stay small
+        some, shared_with = rows[at : at + _ROWS], both[at : at + _ROWS]
+        union = (size[some][:, None] + size[None, :]).astype(np.float32) - shared_with
+        linked = (100 * shared_with >= 75 * union) & (comp_of[some][:, None] != comp_of[None, :])
+        for i in range(len(some)):
+            for j in np.flatnonzero(linked[i]).tolist():
+                x, y = find(comp[some[i]]), find(comp[j])
+                if x != y:
+                    up[max(x, y)] = min(x, y)
+                    out.append((min(rep[some[i]], rep[j]), max(rep[some[i]], rep[j])))
     return out
 
 

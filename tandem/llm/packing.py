@@ -34,8 +34,8 @@ GROUP = 1024
 PART = 512
 END_ID = 1
 #: Words that a worker remembers, at most, but for those of one chunk of texts.
-MEMO = 1_000_000
-CHUNK_BYTES = 1 << 23
+MEMO = 700_000
+CHUNK_BYTES = 1 << 22
 
 
 def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
