@@ -22,38 +22,40 @@ def simulate_ratings(truth: DataFrame, evaluators: int = EVALUATORS) -> DataFram
     return rows.select("query_id", "item_id", "evaluator", rating.cast("int").alias("rating"))
 
 
-def _rated(run: DataFrame, ratings: DataFrame, n: int) -> DataFrame:
+def rated(run: DataFrame, ratings: DataFrame, n: int) -> DataFrame:
+    """The top n of a run with r, the mean rating (1 where nobody rated)."""
     mean = ratings.groupBy("query_id", "item_id").agg(F.avg("rating").alias("r"))
     return run.filter(F.col("rank") <= n).join(mean, ["query_id", "item_id"], "left").withColumn("r", F.coalesce("r", F.lit(1.0)))
 
 
-def _relevant(cutoff: float, strict: bool) -> Column:
+def relevant(cutoff: float, strict: bool) -> Column:
+    """Whether r is above the cutoff, or not below it."""
     return F.col("r") > cutoff if strict else F.col("r") >= cutoff
 
 
 def average_rating(run: DataFrame, ratings: DataFrame, n: int) -> DataFrame:
     """Per scheme, the mean over queries of the mean rating of the top n."""
-    each = _rated(run, ratings, n).groupBy("scheme", "query_id").agg(F.avg("r").alias("x"))
+    each = rated(run, ratings, n).groupBy("scheme", "query_id").agg(F.avg("r").alias("x"))
     return each.groupBy("scheme").agg(F.avg("x").alias("value"))
 
 
 def accuracy(run: DataFrame, ratings: DataFrame, n: int, cutoff: float = CUTOFF, strict: bool = True) -> DataFrame:
     """The share of the top n that is rated above the cutoff."""
-    each = _rated(run, ratings, n).groupBy("scheme", "query_id").agg(F.avg(_relevant(cutoff, strict).cast("double")).alias("x"))
+    each = rated(run, ratings, n).groupBy("scheme", "query_id").agg(F.avg(relevant(cutoff, strict).cast("double")).alias("x"))
     return each.groupBy("scheme").agg(F.avg("x").alias("value"))
 
 
 def average_precision(run: DataFrame, ratings: DataFrame, n: int, cutoff: float = CUTOFF, strict: bool = True, normalize: str | None = None) -> DataFrame:
     """(scheme, query_id, ap). Precision at every relevant rank, added up; or
     divided by the relevant items retrieved, or by all there are."""
-    rows = _rated(run, ratings, n).withColumn("rel", _relevant(cutoff, strict).cast("int"))
+    rows = rated(run, ratings, n).withColumn("rel", relevant(cutoff, strict).cast("int"))
     seen = F.sum("rel").over(W.partitionBy("scheme", "query_id").orderBy("rank").rowsBetween(W.unboundedPreceding, 0))
     sums = rows.withColumn("p", F.col("rel") * seen / F.col("rank")).groupBy("scheme", "query_id").agg(F.sum("p").alias("s"), F.sum("rel").alias("hits"))
     if normalize is None:
         return sums.select("scheme", "query_id", F.col("s").alias("ap"))
     if normalize == "retrieved":
         return sums.select("scheme", "query_id", F.when(F.col("hits") > 0, F.col("s") / F.col("hits")).otherwise(0.0).alias("ap"))
-    mean = ratings.groupBy("query_id", "item_id").agg(F.avg("rating").alias("r")).filter(_relevant(cutoff, strict)).groupBy("query_id").agg(F.count(F.lit(1)).alias("all"))
+    mean = ratings.groupBy("query_id", "item_id").agg(F.avg("rating").alias("r")).filter(relevant(cutoff, strict)).groupBy("query_id").agg(F.count(F.lit(1)).alias("all"))
     joined = sums.join(mean, "query_id", "left")
     return joined.select("scheme", "query_id", F.when(F.col("all") > 0, F.col("s") / F.col("all")).otherwise(0.0).alias("ap"))
 
@@ -68,9 +70,9 @@ def mean_average_precision(run: DataFrame, ratings: DataFrame, n: int, queries:
 def report(run: DataFrame, ratings: DataFrame, queries: DataFrame, cutoffs=(5, 10, 20), digits: int = 6) -> DataFrame:
     """(scheme, n, measure, value) of all three measures at every cut-off, in one
     pass: AR and AC over the queries answered, MAP over all queries."""
-    rated = _rated(run, ratings, max(cutoffs)).withColumn("rel", _relevant(CUTOFF, True).cast("int"))
+    top = rated(run, ratings, max(cutoffs)).withColumn("rel", relevant(CUTOFF, True).cast("int"))
     seen = F.sum("rel").over(W.partitionBy("scheme", "query_id").orderBy("rank").rowsBetween(W.unboundedPreceding, 0))
-    rows = rated.withColumn("p", F.col("rel") * seen / F.col("rank")).withColumn("n", F.explode(F.array(*[F.lit(c) for c in cutoffs]))).filter("rank <= n")
+    rows = top.withColumn("p", F.col("rel") * seen / F.col("rank")).withColumn("n", F.explode(F.array(*[F.lit(c) for c in cutoffs]))).filter("rank <= n")
     each = rows.groupBy("scheme", "n", "query_id").agg(F.avg("r").alias("ar"), F.avg("rel").alias("ac"), F.sum("p").alias("ap"))
     total = queries.select("query_id").distinct().agg(F.count(F.lit(1)).alias("queries"))
     sums = each.groupBy("scheme", "n").agg(F.avg("ar").alias("ar"), F.avg("ac").alias("ac"), F.sum("ap").alias("ap")).crossJoin(F.broadcast(total))  # one row

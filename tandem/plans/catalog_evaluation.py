@@ -6,6 +6,7 @@ import time
 
 from pyspark.sql import functions as F
 
+from tandem.functions.python import average_precision_udaf
 from tandem.operators import audience as A
 from tandem.operators import communities as C
 from tandem.operators import emd as E
@@ -216,6 +217,13 @@ def e3(spark, d):
     return plain.join(share, ["scheme", "query_id"]).select("scheme", "query_id", F.round("ap", 6).alias("ap"), F.round("ap_retrieved", 6).alias("ap_retrieved"))
 
 
+@register("u5", f"{_RUN}, {_AP} SELECT query_id, round(ap, 6) AS ap FROM aps")
+def u5(spark, d):
+    """The literal precision of E3 as a grouped aggregate in Python."""
+    rows = V.rated(cohort_run(spark, d), group_ratings(spark, d), N).withColumn("rel", V.relevant(CUT, True).cast("int"))
+    return rows.groupBy("query_id").agg(F.round(average_precision_udaf()("rank", "rel"), 6).alias("ap"))
+
+
 @register("e4", f"{_RUN}, {_AP} SELECT 'audience_only' AS scheme, round(sum(ap) / 10, 6) AS value FROM aps")
 def e4(spark, d):
     return V.mean_average_precision(cohort_run(spark, d), group_ratings(spark, d), N, S.source_items(spark, d), cutoff=CUT).withColumn("value", F.round("value", 6))

@@ -6,8 +6,10 @@ from __future__ import annotations
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from tandem.functions.python import register_python
 from tandem.registry import register
 from tandem.sources import carriers as S
+from tandem.sources.generated import EDITS, generated_frames
 from tandem.sources.scratch import Scratch
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
@@ -178,3 +180,28 @@ def o59(spark, d):
     docs = S.table(spark, d, "documents").filter("text is not null").select("doc_id", "text")
     words = RegexTokenizer(inputCol="text", outputCol="words", pattern=r"\s+").transform(docs)
     return HashingTF(inputCol="words", outputCol="tf", numFeatures=1024).transform(words).select("doc_id", F.size("words").alias("words"))
+
+
+@register("o05")
+def o05(spark, d):
+    """Generated frames and their edited copies: frames and mean level of each item."""
+    parts = []
+    for edit in EDITS:
+        lines = generated_frames(spark, items=40, frames=17, edit=edit)
+        parts.append(lines.groupBy("item_id").agg(F.count(F.lit(1)).alias("frames"), F.round(F.avg(F.expr("aggregate(intensity, 0D, (a, x) -> a + x) / size(intensity)")), 6).alias("level")).withColumn("edit", F.lit(edit)))
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
+
+
+_GRAMS = """WITH lines AS (SELECT l_orderkey, CAST(row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber) AS INT) AS a, CAST(count(*) OVER (PARTITION BY l_orderkey) AS INT) AS n FROM lineitem)
+SELECT l_orderkey, a - 1 AS gram_no, a, least(a + 1, n) AS b FROM lines WHERE a < n OR n = 1"""
+
+
+@register("u6", _GRAMS)
+def u6(spark, d):
+    """Grams of two of every order's lines by the table function."""
+    register_python(spark)
+    S.table(spark, d, "lineitem").groupBy("l_orderkey").agg(F.count(F.lit(1)).cast("int").alias("n")).createOrReplaceTempView("order_lines")
+    return spark.sql("SELECT l_orderkey, gram_no, frames[0] AS a, frames[1] AS b FROM order_lines, LATERAL qgrams(sequence(1, n), 2)")
