@@ -14,7 +14,7 @@ from tandem.llm.mixing import OP2_SQL, op2_mixing
 from tandem.llm.near_dedup import op1_near_dedup
 from tandem.llm.packing import op10_packing
 from tandem.llm.secret_scan import op6_secret_scan
-from tandem.llm.sharding import op5_sharding
+from tandem.llm.sharding import OP5_SQL, op5_sharding
 from tandem.llm.toxicity import op3_toxicity
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
@@ -30,4 +30,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_packing": op10_packing,
 }
 
-ORACLE_SQL: dict[str, str] = {"op2_mixing": OP2_SQL}
+ORACLE_SQL: dict[str, str] = {"op2_mixing": OP2_SQL, "op5_sharding": OP5_SQL}

@@ -21,6 +21,7 @@ _MULTIPLIER = 48271
 #: Sub-blocks of each shard that number their rows apart, so that no task must
 #: sort a whole shard; their offsets come from a table of shards x blocks rows.
 BLOCKS = 64
+SHARDS = 40
 
 
 def _seed(key: Column) -> Column:
@@ -47,7 +48,13 @@ def jump_shard(key: Column, shards: int) -> Column:
     return F.aggregate(F.sequence(F.lit(1), F.lit(shards)), start, step, lambda s: s["b"].cast("int"))
 
 
-def shard_rows(docs: DataFrame, shards: int = 40, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def _block() -> Column:
+    """The sub-block of a row: its text's checksum spreads documents, its id the
+    copies of one text."""
+    return ((F.pmod(F.coalesce("doc_id", F.lit(0)), F.lit(BLOCKS)) + F.col("text_crc32")) % BLOCKS).cast("int")
+
+
+def shard_rows(docs: DataFrame, shards: int = SHARDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot, grown_shard of every row, under
     the law `key`: the id and the shard count alone decide. Slots count from 0
     without gaps in each shard. A null text has no bytes; a null id is a key of
@@ -59,7 +66,7 @@ def shard_rows(docs: DataFrame, shards: int = 40, id_col: str = "doc_id", text_c
         F.crc32(text.cast("binary")).alias("text_crc32"),
     )
     key = F.col("doc_id")
-    rows = rows.withColumns({"shard": jump_shard(key, shards), "grown_shard": jump_shard(key, shards + 1), "block": F.pmod(F.xxhash64("doc_id", "size", "text_crc32"), F.lit(BLOCKS)).cast("int")})
+    rows = rows.withColumns({"shard": jump_shard(key, shards), "grown_shard": jump_shard(key, shards + 1), "block": _block()})
     counts = rows.groupBy("shard", "block").agg(F.count(F.lit(1)).alias("n"))
     before = W.partitionBy("shard").orderBy("block").rowsBetween(W.unboundedPreceding, -1)
     # shards * BLOCKS rows at most, whatever the input
@@ -71,3 +78,33 @@ def shard_rows(docs: DataFrame, shards: int = 40, id_col: str = "doc_id", text_c
 
 def op5_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_rows(table(spark, sf_dir, "documents"))
+
+
+#: One walk of a key, up to the grown count, gives both shards: its last stops
+#: below either count. The checksum goes byte by byte through a table of 256.
+OP5_SQL = f"""
+WITH RECURSIVE bits AS (
+  SELECT i AS n, 0 AS s, i::BIGINT AS c FROM range(256) t(i)
+  UNION ALL
+  SELECT n, s + 1, CASE WHEN c % 2 = 1 THEN xor(c >> 1, 3988292384) ELSE c >> 1 END FROM bits WHERE s < 8),
+lut AS (SELECT list(c ORDER BY n) AS t FROM bits WHERE s = 8),
+bytes AS (
+  SELECT doc_id, strlen(coalesce(text, ''))::BIGINT + 16 AS size,
+         list_transform(regexp_extract_all(hex(encode(coalesce(text, ''))), '..'), lambda h: ('0x' || h)::BIGINT) AS b
+  FROM documents),
+docs AS (
+  SELECT doc_id, size, xor(CASE WHEN len(b) = 0 THEN 4294967295 ELSE list_reduce(b, lambda c, x: xor(c >> 8, t[(xor(c, x) & 255) + 1]), 4294967295::BIGINT) END, 4294967295)::BIGINT AS text_crc32
+  FROM bytes, lut),
+walk AS (
+  SELECT DISTINCT coalesce(doc_id::VARCHAR, 'null') AS key, 0::BIGINT AS stop,
+         ('0x' || substr(md5(coalesce(doc_id::VARCHAR, 'null')), 1, 12))::BIGINT % {_MODULUS - 1} + 1 AS x
+  FROM documents
+  UNION ALL
+  SELECT key, floor((stop + 1)::DOUBLE * {_MODULUS}::DOUBLE / (x * {_MULTIPLIER} % {_MODULUS})::DOUBLE)::BIGINT, x * {_MULTIPLIER} % {_MODULUS}
+  FROM walk WHERE stop < {SHARDS + 1}),
+placed AS (SELECT key, max(stop) FILTER (WHERE stop < {SHARDS}) AS shard, max(stop) FILTER (WHERE stop <= {SHARDS}) AS grown FROM walk GROUP BY key)
+SELECT doc_id, size, text_crc32, 'key' AS law, shard::INT AS shard,
+       row_number() OVER (PARTITION BY shard ORDER BY ((coalesce(doc_id, 0) % {BLOCKS} + {BLOCKS}) % {BLOCKS} + text_crc32) % {BLOCKS}, doc_id NULLS FIRST, size, text_crc32) - 1 AS slot,
+       grown::INT AS grown_shard
+FROM docs JOIN placed ON key = coalesce(doc_id::VARCHAR, 'null')
+"""
