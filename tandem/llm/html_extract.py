@@ -37,17 +37,22 @@ _NOISE = frozenset(
     "ad ads adv advert adverts advertisement advertising adsense adslot banner breadcrumb breadcrumbs byline-share comment comments commentlist disqus consent cookie cookies copyright footer footnav gdpr login masthead menu menubar modal nav navbar navigation newsletter notice notices alert pager pagination paywall popup promo promoted promotion recommended related respond sidebar signup share sharing skip social sponsor sponsored subscribe subscription tags taglist teaser toolbar topbar widget widgets replies reply discussion disclaimer outbrain taboola complementary contentinfo search".split()
 )
 _PAGE_NOISE = frozenset({"header", "site-header", "page-header"})
+#: Names of what readers wrote; it can outweigh a short article.
+_READERS = frozenset("comment comments commentlist disqus discussion replies reply respond".split())
+_HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 _LETTERS = re.compile(r"[a-z]+")
 
 
 class Node:
-    __slots__ = ("tag", "name", "parent", "parts", "noise", "inner", "links", "score", "bonus")
+    __slots__ = ("tag", "name", "parent", "parts", "noise", "inner", "links", "score", "bonus", "suspect", "pure")
 
     def __init__(self, tag: str, name: str, parent: "Node | None", noise: bool, bonus: float):
         self.tag, self.name, self.parent, self.noise, self.bonus = tag, name, parent, noise, bonus
         self.parts: list = []
         self.inner = self.links = 0
         self.score = 0.0
+        self.suspect: frozenset = frozenset()
+        self.pure = False
 
     def path(self) -> str:
         names, node = [], self
@@ -57,12 +62,12 @@ class Node:
         return "/".join(reversed(names))
 
 
-def _noise_words(words: set[str]) -> bool:
-    return not words.isdisjoint(_NOISE)
-
-
 def _node(tag: str, attributes: str, parent: Node | None) -> Node:
+    """Tags and hidden parts are noise at once; a noisy name is only a suspicion,
+    which `_settle` drops or confirms when the whole page is known."""
     name, noise, bonus = tag, tag in _DROP or (parent is not None and parent.noise), 1.0
+    suspect: set[str] = set()
+    pure = False
     if tag in ("article", "main"):
         bonus = 1.5
     if attributes and "=" in attributes or "hidden" in attributes:
@@ -73,23 +78,106 @@ def _node(tag: str, attributes: str, parent: Node | None) -> Node:
                 name = ".".join([tag, *kinds])
             if key in ("class", "id", "role"):
                 words = set(_LETTERS.findall(value)) | set(value.split())
-                if tag not in ("html", "body", "article", "main") and _noise_words(words):
-                    noise = True
-                if tag not in ("html", "body") and words & _PAGE_NOISE:
-                    noise = True
-                if tag == "article" and words & {"comment", "comments", "related", "teaser", "promo", "sponsored", "reply"}:
-                    noise = True
+                found: set[str] = set()
+                if tag not in ("html", "body", "article", "main"):
+                    found |= words & _NOISE
+                if tag not in ("html", "body"):
+                    found |= words & _PAGE_NOISE
+                if tag == "article":
+                    found |= words & {"comment", "comments", "related", "teaser", "promo", "sponsored", "reply"}
+                if found:
+                    suspect |= found
+                    pure = pure or any(k in found or set(_LETTERS.findall(k)) <= found for k in value.split() if _LETTERS.search(k))
             if (key == "hidden" and not m[2]) or (key == "aria-hidden" and value == "true"):
                 noise = True
             if (key == "itemprop" and value == "articlebody") or (key == "role" and value == "main"):
                 bonus = 1.5
-    return Node(tag, name, parent, noise, bonus)
+    node = Node(tag, name, parent, noise, bonus)
+    if suspect and not noise:
+        node.suspect, node.pure = frozenset(suspect), pure
+    return node
+
+
+def _settle(root: Node) -> None:
+    """Decides which suspects are noise, with all that is in them.
+
+    A layout wrapper is named after what stands in it or is absent from it, so a
+    suspect is cleared if it holds most of the page's running text and its h1, or
+    most of the text of articles, or, on a page without articles and if its name
+    says more than noise, most running text. Readers' parts need the h1, or that
+    hardly anything runs beside them. If hardly any text runs outside suspects,
+    those named like the largest are cleared together."""
+    order, stack = [], [root]
+    while stack:
+        node = stack.pop()
+        order.append(node)
+        stack += [c for c in node.parts if isinstance(c, Node) and not c.noise]
+    runs: dict[Node, int] = {}  # running text, suspects included
+    plain: dict[Node, int] = {}  # the same outside inner suspects and articles
+    h1: set[Node] = set()
+    for node in reversed(order):
+        run = free = 0
+        for c in node.parts:
+            if isinstance(c, str):
+                run += len(c.strip())
+                free += len(c.strip())
+            elif c is not None and not c.noise:
+                run += runs[c]
+                if not c.suspect and c.bonus == 1.0:
+                    free += plain[c]
+                if c in h1:
+                    h1.add(node)
+        if node.tag == "h1" and (run or node.parts):
+            h1.add(node)
+        if node.tag == "a" or node.tag in _HEADINGS:
+            run = free = 0
+        runs[node], plain[node] = run, free
+    suspects = [n for n in order if n.suspect]
+    articles = {n: plain[n] for n in order if n.bonus > 1.0 and not n.suspect and plain[n]}
+    held: dict[Node, int] = {}  # text of articles in a suspect
+    for node, amount in articles.items():
+        up = node.parent
+        while up is not None:
+            if up.suspect:
+                held[up] = held.get(up, 0) + amount
+            up = up.parent
+    page, all_articles = runs[root], sum(articles.values())
+
+    def cleared(node: Node) -> bool:
+        most, readers = 2 * runs[node] > page, not node.suspect.isdisjoint(_READERS)
+        alone = 10 * runs[node] >= 9 * page > 0
+        if most and node in h1:
+            return True
+        if all_articles:
+            return 2 * held.get(node, 0) > all_articles and (not readers or alone)
+        return most and not node.pure and (not readers or alone)
+
+    for node in suspects:
+        if cleared(node):
+            node.suspect = frozenset()
+    kept, stack, outer = 0, [root], []
+    while stack:
+        node = stack.pop()
+        if node.suspect:
+            outer.append(node)
+            continue
+        kept += sum(len(c.strip()) for c in node.parts if isinstance(c, str)) if node.tag != "a" and node.tag not in _HEADINGS else 0
+        stack += [c for c in node.parts if isinstance(c, Node) and not c.noise and node.tag != "a" and node.tag not in _HEADINGS]
+    mixed = [n for n in outer if not n.pure and n.suspect.isdisjoint(_READERS)]
+    if mixed and 10 * kept <= page:
+        words = max(mixed, key=lambda n: runs[n]).suspect
+        for node in suspects:
+            if node.suspect == words and not node.pure:
+                node.suspect = frozenset()
+    for node in order:  # parents come first
+        node.noise = node.noise or bool(node.suspect) or (node.parent is not None and node.parent.noise)
 
 
 def parse(page: str) -> tuple[Node, list[Node]]:
     """A forgiving tree of a page, and its containers in page order."""
     root = Node("#", "#", None, False, 1.0)
     stack, containers, at, n = [root], [], 0, len(page)
+    suspects = False
     while at < n:
         m = _TOKEN.search(page, at)
         if m is None:
@@ -134,10 +222,14 @@ def parse(page: str) -> tuple[Node, list[Node]]:
             continue
         node = _node(tag, m[3], stack[-1])
         stack[-1].parts.append(node)
+        suspects = suspects or bool(node.suspect)
         if not m[3].endswith("/") or tag in _BLOCK:
             stack.append(node)
         if tag in _CONTAINER and not node.noise:
             containers.append(node)
+    if suspects:
+        _settle(root)
+        containers = [c for c in containers if not c.noise]
     return root, containers
 
 

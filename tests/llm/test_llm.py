@@ -139,6 +139,29 @@ def test_html(spark):
     assert got[2].text == "" and got[3].n_chars == 0 and got[5].text == "open x" and got[4].text == "plain < text"
 
 
+@pytest.mark.parametrize("wrapper", ['class="content-sidebar-wrap"', 'class="has-sidebar"', 'class="no-ads"', 'id="search-results"', 'class="with-comments"', 'class="sidebar"'])
+@pytest.mark.parametrize("inner", ["article", "main", "div"])
+def test_html_wrappers_named_like_noise(wrapper, inner):
+    words = "Running text of the article, long enough to matter. "
+    page = f"<body><div {wrapper}><{inner}><h1>Title</h1><p>{words * 4}</p><p>{words}</p></{inner}><div class=sidebar><p>Aside</p></div><div class=ad>Buy</div></div><div class=comments><p>Nice</p></div></body>"
+    path, _ = html_extract.best_container(page)
+    assert html_extract.extract(page, path) == "\n".join(["Title", (words * 4).strip(), words.strip()])
+
+
+def test_html_noise_stays_noise():
+    short, long = "A short article. ", "What readers say at length about it all. " * 9
+    for page in (
+        f"<body><div class=content><h1>T</h1><p>{short}</p></div><div class=comments><p>{long}</p><p>{long}</p></div></body>",
+        f"<body><article><h1>T</h1><p>{short}</p><section class=comments><article><p>{long}</p></article></section></article><div class=ad>{long}</div></body>",
+        f"<body><article><h1>T</h1><p>{short}</p></article><div class='related-posts'><article><p>Card</p></article></div></body>",
+    ):
+        path, _ = html_extract.best_container(page)
+        assert html_extract.extract(page, path) == "T\nA short article."
+    widgets = "".join(f"<div class='x-widget w{i}'><p>Part {i} of the text of this page.</p></div>" for i in range(3))
+    page = f"<body><div class=page>{widgets}</div><div class=ad>Buy</div></body>"
+    assert html_extract.extract(page, "#/body/div.page") == "\n".join(f"Part {i} of the text of this page." for i in range(3))
+
+
 def test_sharding(spark, odd, empty):
     docs = spark.range(2000).selectExpr("id AS doc_id", "repeat('é', cast(id % 5 AS int)) AS text")
     rows = sharding.shard_rows(docs).collect()
