@@ -2,7 +2,7 @@
 
 Every page scores its containers (how much running text hangs on them, less what
 is links). The best container's path of generalised tag and class names is the
-page's vote; votes are summed per host and path in Spark, and every page is then
+page's vote, or, if several have that path, the path of what holds them all; votes are summed per host and path in Spark, and every page is then
 extracted by its host's winning path. A page without that path falls back on its
 own best container.
 """
@@ -265,13 +265,49 @@ def _measure(root: Node) -> None:
                 up = up.parent
 
 
+def _common(root: Node, nodes: list[Node]) -> Node:
+    """The lowest container (or the root) that holds all nodes; a single one is its own."""
+    if len(nodes) == 1:
+        return nodes[0]
+    shared: list[Node] | None = None
+    for node in nodes:
+        line = []
+        while node is not None:
+            line.append(node)
+            node = node.parent
+        line.reverse()
+        if shared is None:
+            shared = line
+            continue
+        n = 0
+        while n < min(len(shared), len(line)) and shared[n] is line[n]:
+            n += 1
+        shared = shared[:n]
+    return next((n for n in reversed(shared) if n.tag in _CONTAINER), root)
+
+
+def _whole(root: Node, containers: list[Node], path: str | None) -> Node | None:
+    """What holds every container of a path that has text besides links; None if
+    no container has the path. Needs `_measure`."""
+    if path == root.name:
+        return root
+    found = [c for c in containers if path is not None and c.path() == path]
+    if len(found) > 1:
+        found = [c for c in found if c.inner > c.links] or found
+    return _common(root, found) if found else None
+
+
+def _best(root: Node, containers: list[Node]) -> Node | None:
+    """The page's best container, or what holds all those of the same path."""
+    best = max(containers, key=lambda c: c.score * c.bonus, default=None)
+    return None if best is None or best.score <= 0 else _whole(root, containers, best.path())
+
+
 def best_container(page: str) -> tuple[str | None, float]:
     root, containers = parse(page)
     _measure(root)
-    best = max(containers, key=lambda c: c.score * c.bonus, default=None)
-    if best is None or best.score <= 0:
-        return None, 0.0
-    return best.path(), best.score
+    best = _best(root, containers)
+    return (None, 0.0) if best is None else (best.path(), best.score)
 
 
 def _blocks(node: Node) -> list[str]:
@@ -309,16 +345,9 @@ def _blocks(node: Node) -> list[str]:
 def extract(page: str, path: str | None) -> str:
     """Main text by a host's path, or by the page's own best container."""
     root, containers = parse(page)
-    chosen = [c for c in containers if path is not None and c.path() == path]
-    if not chosen or len(chosen) > 1:
-        _measure(root)
-    if len(chosen) > 1:
-        top = max(chosen, key=lambda c: c.score)
-        chosen = [c for c in chosen if c is top or (c.parent is top.parent and c.score >= 0.2 * top.score)]
-    if not chosen:
-        best = max(containers, key=lambda c: c.score * c.bonus, default=root)
-        chosen = [best if best.score > 0 else root]
-    return "\n".join(b for c in chosen for b in _blocks(c))
+    _measure(root)
+    chosen = _whole(root, containers, path) or _best(root, containers) or root
+    return "\n".join(_blocks(chosen))
 
 
 def _votes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

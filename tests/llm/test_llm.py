@@ -162,6 +162,22 @@ def test_html_noise_stays_noise():
     assert html_extract.extract(page, "#/body/div.page") == "\n".join(f"Part {i} of the text of this page." for i in range(3))
 
 
+def test_html_keeps_every_container_of_the_path(spark):
+    words = [f"Section {i} runs on for a while, as sections do." for i in range(3)]
+    sections = "<div class=content>" + "".join(f"<div class=section><div class=text><p>{w}</p></div></div>" for w in words) + "</div>"
+    dominant = "One paragraph that is far longer than all others. " * 20
+    divs = f"<div class=content><h1>Head</h1><div class=p>{dominant}</div><div class=p>Short.</div><div class=p>End.</div></div>"
+    single = f"<div class=content><h1>Other</h1><div class=p>{words[0]}</div></div>"
+    around = "<nav><a>Menu</a></nav>{}<footer>end</footer>"
+    rows = [(1, "http://a.b/1", around.format(sections))] + [(i, f"http://c.d/{i}", around.format(p)) for i, p in ((2, divs), (3, divs), (4, single))]
+    got = {r.page_id: r.text for r in html_extract.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got[1] == "\n".join(words)
+    assert got[2] == got[3] == "\n".join(["Head", dominant.strip(), "Short.", "End."])
+    assert got[4] == "Other\n" + words[0]
+    # a path that a page votes for with one container, elsewhere with several
+    assert html_extract.extract(divs, "#/div.content/div.p") == got[2]
+
+
 def test_sharding(spark, odd, empty):
     docs = spark.range(2000).selectExpr("id AS doc_id", "repeat('é', cast(id % 5 AS int)) AS text")
     rows = sharding.shard_rows(docs).collect()
