@@ -4,8 +4,9 @@ Three plain patterns (assignments, access keys, hexadecimal runs) give the base
 spans. The token-efficiency test adds spans of its own: a run of key characters
 that a byte-pair vocabulary needs many tokens for, few characters to a token, is
 random, since such a vocabulary has long tokens for anything people write.
-Digests of known lengths, identifiers, numbers, addresses and paths are left out
-before the test.
+Every run is tested, wherever it stands; of those that look random, only what is
+recognised as a digest of known length, a UUID, a number, an e-mail address or
+words and numbers joined by separators is left out.
 """
 
 from __future__ import annotations
@@ -34,7 +35,14 @@ RATIO = 2.2
 _DIGESTS = {32, 40, 48, 56, 64, 96, 128}
 _DIGEST = re.compile(r"[0-9a-f]+|[0-9A-F]+")
 _UUID = re.compile(r"[0-9A-Fa-f]{8}(-[0-9A-Fa-f]{4}){3}-[0-9A-Fa-f]{12}")
-_WORDS = re.compile(r"[A-Za-z]{3,}")
+_SEPARATORS = re.compile(r"[-_+/=]+")
+_NAMED = re.compile(r"([a-z]+|[A-Z][a-z]*|[A-Z]+)?[0-9]*")
+#: What stands left of a run in the same address or link, if anything does.
+_LEFT = re.compile(r"""[^\s"'<>()\[\]{},;|`]*\Z""")
+_LOCAL = re.compile(r"[A-Za-z0-9.%+_-]*\Z")
+_HOST_LEFT = re.compile(r"[A-Za-z0-9.%+_-]+@[A-Za-z0-9.-]*\Z")
+_HOST_RIGHT = re.compile(r"@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
+_LOOK = 256
 _memo: dict[str, float] = {}
 _encoders: dict[str, object] = {}
 _MEMO = 200_000
@@ -63,17 +71,46 @@ def characters_per_token(run: str, path: str) -> float:
     return known
 
 
-def excluded(run: str) -> bool:
-    """Known digests, identifiers, numbers and paths: not random, or not secret."""
+def excluded(run: str, path: str) -> bool:
+    """Known digests, UUIDs, numbers, and two or more parts of which each is a
+    number or a word that the vocabulary knows in few tokens."""
     bare = run.strip("=-_+/")
-    if len(bare) < 20 or _UUID.fullmatch(bare) or (len(bare) in _DIGESTS and _DIGEST.fullmatch(bare)):
+    if _UUID.fullmatch(bare) or (len(bare) in _DIGESTS and _DIGEST.fullmatch(bare)) or not any(c.isalpha() for c in bare):
         return True
-    digits = sum(c.isdigit() for c in bare)
-    letters = sum(c.isalpha() for c in bare)
-    if digits < 2 or letters < 6:  # words and numbers, however joined
-        return True
-    worded = sum(len(w) for w in _WORDS.findall(bare) if w.islower() or w.isupper() or w.istitle())
-    return worded >= 0.75 * len(bare)
+    parts = _SEPARATORS.split(bare)
+    if len(parts) < 2:
+        return False
+    for part in parts:
+        m = _NAMED.fullmatch(part)
+        if m is None or (m[1] and len(m[1]) > 2 and characters_per_token(m[1], path) < 2):
+            return False
+    return True
+
+
+def in_address(text: str, a: int, b: int) -> bool:
+    """Whether text[a:b] is part of an e-mail address, and not of a link's
+    credentials (scheme://user:run@host, user:run@host)."""
+    left = _LEFT.search(text[max(0, a - _LOOK) : a])[0]
+    if "://" in left + text[a : a + 3]:
+        return False
+    if text[b : b + 1] == "@" and _HOST_RIGHT.match(text[b : b + _LOOK]):
+        before = left[: len(left) - len(_LOCAL.search(left)[0])]
+        return "/" not in text[a:b] and (not before.endswith(":") or "mail" in before.lower())
+    return "/" not in text[a:b] and "=" not in text[a:b] and _HOST_LEFT.search(left) is not None
+
+
+def random_parts(text: str, a: int, b: int, path: str, ratio: float) -> Iterator[tuple[int, int]]:
+    """The run text[a:b] if it is random; else those of its parts between slashes
+    and equals signs that are, so that words beside a key don't hide it."""
+    if text[a - 1 : a] == ":" and text.startswith("//", a):
+        a += 2
+    whole = [(a, b)]
+    parts = [(a + m.start(), a + m.end()) for m in re.finditer(r"[^/=]{20,}", text[a:b])]
+    for spans in (whole, parts):
+        found = [(s, e) for s, e in spans if e - s >= 20 and characters_per_token(text[s:e], path) < ratio and not excluded(text[s:e], path) and not in_address(text, s, e)]
+        if found:
+            yield from found
+            return
 
 
 def find_spans(text: str, path: str, ratio: float = RATIO) -> list[tuple[int, int, int]]:
@@ -87,18 +124,12 @@ def find_spans(text: str, path: str, ratio: float = RATIO) -> list[tuple[int, in
     base = sorted(spans)
     starts = None
     for m in _RUN.finditer(text):
-        run = m[0]
-        if run.isalpha() or excluded(run):
-            continue
         a, b = m.span()
-        if text[b : b + 1] == "@" or text[max(0, a - 3) : a] == "://" or text[max(0, a - 1) : a] in ("@", "."):
-            continue
         if starts is None:
             starts = [(s, e) for s, _, e in base]
         if any(s < b and a < e for s, e in starts):
             continue
-        if characters_per_token(run, path) < ratio:
-            spans.append((a, 3, b))
+        spans += [(s, 3, e) for s, e in random_parts(text, a, b, path, ratio)]
     return sorted(spans)
 
 

@@ -202,6 +202,28 @@ def test_secrets(spark, odd, empty):
     assert secret_scan.redact(odd).columns == odd.columns
 
 
+def test_secrets_in_tokens_links_and_rare_shapes():
+    path = packing.tokenizer_path("byte_bpe_50k.tiktoken")
+    key, other = "x9Kq2LmP8vZt4RwB7nYc3Hd6", "Qw3rTz8uIop5AsD1fGh7Jk2Lyx"
+    hidden = lambda t, *keys: [t[s:e] for s, _, e in secret_scan.find_spans(t, path)] == list(keys)
+    assert hidden(f"a {key}.{other}.{key} b", key, other, key)
+    assert hidden(f"SG.{key[:22]}.{other} b", key[:22], other)
+    for link in ("https://{}@host.example.com/x", "postgres://user:{}@host.example.com/db", "user:{}@host.example.com"):
+        assert hidden(link.format(key), key), link
+    for link in ("https://www.example.com/{}", "https://hooks.example.com/services/international/messages/deliveries/notifications/{}"):
+        (start, _, end), text = secret_scan.find_spans(link.format(key), path)[0], link.format(key)
+        assert key in text[start:end]
+    for mail in (f"{key}@example.com", f"mailto:{key}@example.com", f"<first.{key}@mail.example.com>", f"name@{key}.example.com"):
+        assert hidden(mail), mail
+    for words in ("https://www.example.com/2024/01/02/my-blog-post-title-here", "example.com/and/or/he/she/they/them", "550e8400-e29b-41d4-a716-446655440000", "12345678901234567890", "2024-01-02_10-20-30-000000", "D41D8CD98F00B204E9800998ECF8427E"):
+        assert secret_scan.joined([s for s in secret_scan.find_spans(words, path) if s[1] == 3], 4) == "", words
+    rng, letters = random.Random(3), "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz"
+    for size in (20, 32):
+        for alphabet in (letters, letters + "0123456789", letters + "0123456789+/"):
+            keys = ["".join(rng.choices(alphabet, k=size)) for _ in range(500)]
+            assert sum(bool(secret_scan.find_spans(f"a {k} b", path)) for k in keys) >= 499, (size, len(alphabet))
+
+
 def test_nearest(spark):
     rng = np.random.default_rng(1)
     x = rng.normal(size=(600, 9))
