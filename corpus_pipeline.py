@@ -41,12 +41,15 @@ def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeats each document as often as the mix takes it, to the nearest whole
-    number: 0, 1 or 2 times. Documents of no words are not in any mix."""
-    taken = mixing.mix(docs).filter("taken > 0 and doc_id is not null")
+    """Repeats each row as often as the mix takes it, to the nearest whole number:
+    0, 1 or 2 times. Rows of null or repeated ids are rows like others, each with
+    its own number of times. Documents of no words are not in any mix."""
+    row = "_row"
+    # the key is written once, so that both sides of the join see the same
+    keyed = Scratch(spark, "mixing-rows").keep(docs.withColumn(row, F.monotonically_increasing_id()))
     times = F.floor(F.col("taken") / F.col("size") + 0.5).cast("int")
-    taken = taken.select("doc_id", times.alias("times")).filter("times > 0").groupBy("doc_id").agg(F.max("times").alias("times"))
-    repeated = docs.join(taken, "doc_id").withColumn("time", F.explode(F.sequence(F.lit(1), F.col("times"))))
+    taken = mixing.mix(keyed, row_col=row).filter("taken > 0").select(row, times.alias("times")).filter("times > 0")
+    repeated = keyed.join(taken, row).withColumn("time", F.explode(F.sequence(F.lit(1), F.col("times"))))
     return repeated.select(*docs.columns)
 
 

@@ -78,12 +78,14 @@ def source_targets(sizes: DataFrame) -> DataFrame:
     return sources.select("source", "pos", "source_size", "total", target.alias("target"))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK, seed: str = SEED) -> DataFrame:
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK, seed: str = SEED, row_col: str | None = None) -> DataFrame:
     """doc_id, size, source_size, target, taken of every row. size counts words
     (null text: 0); taken is the number of its words that the mix takes, repeats
     counted, at most twice its size. A null source is a source of its own, last;
     a null id is ordered like others; repeated rows count each; with no words at
-    all nothing is taken; an empty table gives no rows."""
+    all nothing is taken; an empty table gives no rows. row_col, a column that tells
+    rows of equal ids apart, comes out as it is, last."""
+    kept = [] if row_col is None else [row_col]
     spark = docs.sparkSession
     scratch = Scratch(spark, "mixing")
     shards = max(LEAST_SHARDS, -(-docs.count() // SHARD_ROWS))
@@ -95,6 +97,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
             F.coalesce(F.regexp_count(text_col, F.lit(WORD_PATTERN)), F.lit(0)).cast("long").alias("size"),
             (_digest(doc_id, seed, 1) % shards).alias("shard"),
             _digest(doc_id, seed, 17).alias("place"),
+            *kept,
         )
     )
     targets = source_targets(sizes)
@@ -106,12 +109,12 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     quota = F.least(F.col("cell_blocks") * block, 2 * F.col("cell_size"))
     cells = cells.select(F.col("source").alias("s"), F.col("shard").alias("h"), "source_size", "target", "cell_size", quota.alias("quota"))
     rows = sizes.join(cells, sizes["source"].eqNullSafe(F.col("s")) & (sizes["shard"] == F.col("h")))
-    before = F.coalesce(F.sum("size").over(W.partitionBy("s", "h").orderBy("place", "doc_id", "size").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    before = F.coalesce(F.sum("size").over(W.partitionBy("s", "h").orderBy("place", "doc_id", "size", *kept).rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
     passes = F.when(F.col("cell_size") > 0, F.floor(F.col("quota") / F.col("cell_size"))).otherwise(0)
     rows = rows.withColumns({"before": before, "passes": passes})
     left = F.col("quota") - F.col("passes") * F.col("cell_size") - F.col("before")
     taken = F.col("passes") * F.col("size") + F.greatest(F.lit(0), F.least(F.col("size"), left))
-    return rows.select("doc_id", "size", "source_size", "target", taken.cast("long").alias("taken"))
+    return rows.select("doc_id", "size", "source_size", "target", taken.cast("long").alias("taken"), *kept)
 
 
 def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

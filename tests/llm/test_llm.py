@@ -297,6 +297,25 @@ def test_memo_equals_the_tokenizer():
         assert ids[at[k] : at[k + 1]].tolist() == memo.tokenizer.encode(t or "", add_special_tokens=False).ids
 
 
+def test_pipeline_mix_takes_rows_of_null_and_repeated_ids(spark):
+    import corpus_pipeline as P
+
+    rng = random.Random(2)
+    rows = [(None if i % 3 == 0 else i % 40, f"row{i} " + "word " * rng.randint(20, 300), "en", f"s{i % 4}", i) for i in range(240)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").repartition(5)
+    want = {}
+    for r in mixing.mix(docs).collect():
+        want[r.doc_id, r.size, r.source_size] = want.get((r.doc_id, r.size, r.source_size), 0) + int(r.taken / r.size + 0.5)
+    sizes = {}
+    for r in rows:
+        sizes[r[3]] = sizes.get(r[3], 0) + len(r[1].split())
+    got = {}
+    for r in P.mix_sources(spark, docs, "").collect():
+        key = r.doc_id, len(r.text.split()), sizes[r.source]
+        got[key] = got.get(key, 0) + 1
+    assert any(k[0] is None for k in got) and got == {k: n for k, n in want.items() if n}
+
+
 def test_pipeline_stages(spark):
     import corpus_pipeline as P
 
