@@ -82,19 +82,29 @@ def prefix_candidates(queries: DataFrame, index: DataFrame, total_bits: int, lea
     return ranked if per_query is None else ranked.filter(F.col("rank") <= per_query)
 
 
-def neighbours(index: DataFrame, queries: DataFrame, total_bits: int, lead_bits: int = 4) -> DataFrame:
-    """M20, neighbour form: for each of a query's entries the last entry before it
-    and the first behind it in its tree, by as-of windows in both directions.
-    Windows are cut by the keys' leading bits, so no task holds a whole tree."""
-    asked = queries.join(index, "item_id").select("tree", "z", "item_id", "sig_no", "query_id")
-    both = index.withColumn("query_id", F.lit(None).cast("int")).unionByName(asked).withColumn("lead", F.shiftright("z", total_bits - lead_bits))
-    entry = F.when(F.col("query_id").isNull(), F.struct("item_id", "z"))
-    order = W.partitionBy("tree", "lead").orderBy("z", "item_id", "sig_no", F.col("query_id").asc_nulls_first())
-    back = F.last(entry, ignorenulls=True).over(order.rowsBetween(W.unboundedPreceding, -1))
-    ahead = F.first(entry, ignorenulls=True).over(order.rowsBetween(1, W.unboundedFollowing))
-    rows = both.withColumns({"back": back, "ahead": ahead}).filter("query_id is not null")
-    found = rows.select("query_id", F.col("item_id").alias("asked"), F.col("z").alias("qz"), F.explode(F.array("back", "ahead")).alias("e")).filter("e is not null and e.item_id <> asked")
-    return found.groupBy("query_id", F.col("e.item_id").alias("item_id")).agg(F.max(common_prefix(F.col("e.z"), F.col("qz"), total_bits)).alias("prefix_len"))
+def positions(index: DataFrame, total_bits: int, lead_bits: int) -> DataFrame:
+    """index with `pos`, an entry's number in its tree from 1 on. Windows are cut by
+    the keys' leading bits and joined by the counts before them, so no task holds
+    a whole tree."""
+    led = index.withColumn("lead", F.shiftright("z", total_bits - lead_bits))
+    earlier = W.partitionBy("tree").orderBy("lead").rowsBetween(W.unboundedPreceding, -1)
+    blocks = led.groupBy("tree", "lead").agg(F.count(F.lit(1)).alias("n")).select("tree", "lead", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("first"))
+    within = F.row_number().over(W.partitionBy("tree", "lead").orderBy("z", "item_id", "sig_no"))
+    return led.withColumn("within", within).join(F.broadcast(blocks), ["tree", "lead"]).select("tree", "z", "item_id", "sig_no", (F.col("first") + F.col("within")).alias("pos"))
+
+
+def neighbours(index: DataFrame, queries: DataFrame, total_bits: int, lead_bits: int = 4, per_sig: int = 16) -> DataFrame:
+    """M20, neighbour form: (query_id, item_id, prefix_len) of the items that own one
+    of the `per_sig` last entries before, or first behind, any of a query's entries
+    in its tree; the asked item's own entries are passed over and not counted."""
+    numbered = positions(index, total_bits, lead_bits)
+    asked = queries.select("query_id", "item_id").distinct().join(numbered, "item_id").select("query_id", F.col("item_id").alias("asked"), "tree", F.col("z").alias("qz"), "pos")
+    own = asked.groupBy("query_id", "asked", "tree").agg(F.collect_list("pos").alias("own"))
+    far = F.size("own") + per_sig
+    side = lambda sign: F.slice(F.array_except(F.sequence(F.col("pos") + sign, F.col("pos") + sign * far, F.lit(sign).cast("long")), "own"), 1, per_sig)
+    wanted = asked.join(own, ["query_id", "asked", "tree"]).select("query_id", "tree", "qz", F.explode(F.concat(side(-1), side(1))).alias("pos"))
+    met = numbered.join(wanted, ["tree", "pos"])
+    return met.groupBy("query_id", "item_id").agg(F.max(common_prefix(F.col("z"), F.col("qz"), total_bits)).alias("prefix_len"))
 
 
 def recall(found: DataFrame, truth: DataFrame) -> DataFrame:

@@ -13,6 +13,7 @@ from tandem.operators import emd as E
 from tandem.operators import evaluation as V
 from tandem.operators import histogram as H
 from tandem.operators import namehash as N
+from tandem.operators import zindex as Z
 from tandem.sources import carriers as S
 
 
@@ -138,3 +139,22 @@ def test_sql_functions(spark):
     register_all(spark)
     row = spark.sql("SELECT audience_jaccard(array('a','b'), array('b','c')) AS j, common_prefix(5, 4, 12) AS p, fused_relevance(0.2D, 0.4D, 0.7D) AS f").first()
     assert row.j == pytest.approx(1 / 3) and row.p == 11 and row.f == pytest.approx(0.34)
+
+
+@pytest.mark.parametrize("per_sig", [1, 3, 200])
+def test_z_neighbours_equal_brute_force(spark, per_sig):
+    rng, bits = random.Random(7), 8
+    rows = [(t, rng.choice([rng.randrange(256), 15, 16]), i, s) for t in range(2) for i in range(30) for s in range(1 + i % 4)]
+    queries = [(1, 3), (2, 8), (3, 29), (4, 99)]
+    want = {}
+    for q, item in queries:
+        for t in range(2):
+            tree = sorted(r[1:] for r in rows if r[0] == t)
+            for z, _, s in [r for r in tree if r[1] == item]:
+                before = [r for r in tree if r[1] != item and r < (z, item, s)][-per_sig:]
+                behind = [r for r in tree if r[1] != item and r > (z, item, s)][:per_sig]
+                for r in before + behind:
+                    want[q, r[1]] = max(want.get((q, r[1]), 0), bits - (r[0] ^ z).bit_length())
+    index = spark.createDataFrame(rows, "tree int, z long, item_id long, sig_no int")
+    found = Z.neighbours(index, spark.createDataFrame(queries, "query_id int, item_id long"), bits, per_sig=per_sig)
+    assert {(r.query_id, r.item_id): r.prefix_len for r in found.collect()} == want
