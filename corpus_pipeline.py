@@ -19,8 +19,12 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops what the identifier rejects: texts without a letter, and those that
     it calls ambiguous (two codewords about equally near). The model learns from
-    the documents it is given, held-out ids excepted."""
-    found = language.predict_rows(docs, language.learn(docs), [c for c in docs.columns])
+    the documents it is given, held-out ids excepted; if these teach it nothing
+    (no languages given), all texts with a letter stay."""
+    model = language.learn(docs)
+    if not model.languages:
+        return language.with_letters(docs)
+    found = language.predict_rows(docs, model, [c for c in docs.columns])
     return found.filter((F.col("lang_pred") != "und") & ~F.col("ambiguous")).select(*docs.columns)
 
 

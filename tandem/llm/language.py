@@ -26,8 +26,10 @@ from tandem.llm.common import held_out, table, text_slices
 DIMS = 1 << 12
 #: Rows a language is learned from, at most; the only bounded step.
 PER_LANGUAGE = 400
-#: Languages learned, at most (the commonest).
+#: Up to this many languages have PER_LANGUAGE rows each; more share SAMPLE rows
+#: evenly, at least one each. Every language is learned.
 LANGUAGES = 64
+SAMPLE = 12_800
 STEPS = 300
 #: Losses per bit closer than this are a draw.
 AMBIGUOUS = 0.05
@@ -70,6 +72,12 @@ def codewords(k: int) -> np.ndarray:
         bits = [[1 if (j >> (k - 1 - c)) & 1 else -1 for c in range(k)] for j in range(2 ** (k - 1), 2**k - 1)]
         return np.array(bits, np.int8).T
     rng = np.random.default_rng(k)
+    if k > LANGUAGES:  # too many pairs to compare; distinct rows do
+        while True:
+            code = rng.choice(np.array([-1, 1], np.int8), (k, int(np.ceil(10 * np.log2(k)))))
+            code = code[:, abs(code.sum(0, dtype=np.int64)) < k]
+            if len(np.unique(code, axis=0)) == k:
+                return code
     best, distance = None, -1
     for _ in range(64):
         code = rng.choice(np.array([-1, 1], np.int8), (k, int(np.ceil(10 * np.log2(k)))))
@@ -94,7 +102,10 @@ class Model:
         if k == 1:
             return np.zeros(n, int), np.ones(n), np.ones(n)
         s = x @ self.weights + self.bias
-        loss = np.logaddexp(0, -s[:, None, :] * self.code[None, :, :]) @ self.trust
+        if k > LANGUAGES:  # the same sums without a value per row, language and bit
+            loss = (np.logaddexp(0, -s) * self.trust) @ (self.code > 0).T + (np.logaddexp(0, s) * self.trust) @ (self.code < 0).T
+        else:
+            loss = np.logaddexp(0, -s[:, None, :] * self.code[None, :, :]) @ self.trust
         best = loss.argmin(1)
         p = np.exp(-(loss - loss.min(1, keepdims=True)) * self.code.shape[1])
         two = np.partition(loss, 1, axis=1)
@@ -135,15 +146,16 @@ def _sampled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def learn(docs: DataFrame, per_language: int = PER_LANGUAGE) -> Model:
-    """A model from at most `per_language` rows of each language, chosen by the
-    MD5 of their id. Rows held out, or with a null text, language or id, or
+    """A model of every language from at most `per_language` rows of each (SAMPLE
+    rows in all if there are more than LANGUAGES), chosen by the MD5 of their id. Rows held out, or with a null text, language or id, or
     without letters, teach nothing."""
     rows = docs.filter(~held_out(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull())
+    many = rows.select("lang").distinct().count()
+    if many > LANGUAGES:
+        per_language = max(1, min(per_language, SAMPLE // many))
     order = W.partitionBy("lang").orderBy(F.md5(F.col("doc_id").cast("string").cast("binary")), "doc_id")
-    chosen = rows.select("lang", "doc_id").withColumn("r", F.row_number().over(order)).filter(F.col("r") <= per_language)
-    common = rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(LANGUAGES)
-    # at most LANGUAGES * PER_LANGUAGE ids
-    ids = chosen.join(F.broadcast(common.select("lang")), "lang", "left_semi").select("doc_id", "lang")
+    # at most LANGUAGES * PER_LANGUAGE ids, or SAMPLE, or one a language
+    ids = rows.select("lang", "doc_id").withColumn("r", F.row_number().over(order)).filter(F.col("r") <= per_language).select("doc_id", "lang")
     sample = rows.select("lang", "text", "doc_id").join(F.broadcast(ids), ["doc_id", "lang"], "left_semi").select("lang", "text")
     found = sample.mapInArrow(_sampled, "lang string, x binary").toPandas()
     found = found.assign(digest=[hashlib.md5(v).hexdigest() for v in found["x"]]).sort_values(["lang", "digest"]) if len(found) else found
@@ -151,13 +163,25 @@ def learn(docs: DataFrame, per_language: int = PER_LANGUAGE) -> Model:
     keep = x.any(1)
     x, lang = x[keep], found["lang"].to_numpy()[keep] if len(found) else np.empty(0, object)
     languages = sorted(set(lang))
-    return fit(x, np.array([languages.index(v) for v in lang], int), languages)
+    number = {v: k for k, v in enumerate(languages)}
+    return fit(x, np.array([number[v] for v in lang], int), languages)
 
 
 def _letters(text: str | None) -> bool:
     return bool(text) and (any("a" <= c <= "z" or "A" <= c <= "Z" for c in text[:64]) or any(map(str.isalpha, text)))
 
 
+def with_letters(docs: DataFrame, text_col: str = "text") -> DataFrame:
+    """The rows whose text has a letter."""
+    place = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array([_letters(t.as_py()) for t in batch.column(place)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 _PREDICTED = "lang_pred string, score double, margin double, ambiguous boolean"
 
 

@@ -252,6 +252,25 @@ def test_language(spark, odd, empty):
         assert len({tuple(r) for r in code.tolist()}) == k and (abs(code.sum(0)) < k).all()
 
 
+def test_every_language_is_learned(spark):
+    rng = random.Random(4)
+    words = {f"l{k:02d}": ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=5)) for _ in range(6)] for k in range(70)}
+    rows = [(i * 100 + n, " ".join(rng.choices(words[k], k=30)), k) for i, k in enumerate(words) for n in range(6 if i % 10 else 9)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language.learn(docs)
+    assert model.languages == sorted(words)
+    got = {r.doc_id: r.lang_pred for r in language.predict(docs, model).collect()}
+    assert sum(got[i] == k for i, _, k in rows) >= 0.99 * len(rows)
+
+
+def test_pipeline_without_languages_keeps_letters(spark):
+    import corpus_pipeline as P
+
+    docs = spark.createDataFrame([(1, "some text", None, "a", 9), (2, "12 !", None, "a", 4), (3, None, None, "a", None), (None, "\u0436", None, None, 1)], "doc_id long, text string, lang string, source string, n_chars long")
+    got = P.keep_languages(spark, docs, "")
+    assert got.columns == docs.columns and sorted(r.text for r in got.collect()) == ["some text", "\u0436"]
+
+
 @pytest.mark.parametrize("n", [0, 1, 63, 64, 1408, 1417, 1418, 5000, 100_000])
 def test_audio_round_trip(n):
     payload = np.random.default_rng(n).integers(0, 256, n, dtype=np.uint8).tobytes()
