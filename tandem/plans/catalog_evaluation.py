@@ -13,6 +13,7 @@ from tandem.operators import emd as E
 from tandem.operators import evaluation as V
 from tandem.operators import histogram as H
 from tandem.operators import maintenance as M
+from tandem.operators import namehash
 from tandem.plans import catalog_content as X
 from tandem.plans import fusion as P
 from tandem.plans.catalog_audience import APPROX, BASE, COHORT, JACCARD, MEMBERS_SQL, PLANTED, PURCHASE, cohort_graph, cohort_members, items_of
@@ -420,22 +421,25 @@ def w6(spark, d):
 
 @register("w7")
 def w7(spark, d):
-    """Counted comparisons of the three levels of optimisation, by share of items."""
+    """Counted comparisons of the three levels of optimisation, by share of items.
+    Look-ups of the asked items' users are run and their comparisons summed."""
     items, members = cohort_members(spark, d, 60)
     scratch = Scratch(spark, "w7")
     items, members = scratch.keep(items), scratch.keep(members)
+    users = scratch.keep(S.source_items(spark, d).join(items, "item_id").select("user"))
+    compared = lambda found: int(found.agg(F.coalesce(F.sum("compared"), F.lit(0))).first()[0])
+    scanned, hashed = compared(namehash.lookup_scan(users, members)), compared(namehash.lookup(users, namehash.chains(members, X.SIZE), X.SIZE))
     parts = None
     for share in (1, 2, 3, 4):
         some = items.filter(F.col("item_id") % 4 < share)
         sizes = some.groupBy("item_id").agg(F.count(F.lit(1)).alias("n"))
         asked = S.source_items(spark, d).join(items.groupBy("item_id").agg(F.count(F.lit(1)).alias("m")), "item_id").agg(F.sum("m").alias("users"), F.count(F.lit(1)).alias("queries"))
         total = sizes.agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("items")).crossJoin(asked)
-        names = members.count()
         part = total.select(
             F.lit(share * 25).alias("percent"),
             (F.col("n") * F.col("users")).cast("long").alias("exact"),
-            (F.col("items") * F.col("queries") * 60 + F.col("users") * names / 2).cast("long").alias("histogram"),
-            (F.col("items") * F.col("queries") * 60 + F.col("users") * 2).cast("long").alias("hashed"),
+            (F.col("items") * F.col("queries") * 60 + F.lit(scanned)).cast("long").alias("histogram"),
+            (F.col("items") * F.col("queries") * 60 + F.lit(hashed)).cast("long").alias("hashed"),
         )
         parts = part if parts is None else parts.unionByName(part)
     return parts
