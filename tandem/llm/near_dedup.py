@@ -10,8 +10,9 @@ die, small nodes are compared exhaustively, larger ones are branched again.
 Only groups are asked for, so no node ever emits all its pairs: the members of
 a node are first compared with its leader, the links are confirmed on full sets,
 and a node whose members are one component by now is finished. What is left
-between different components is compared exhaustively in small nodes, and in
-blocks in nodes that stay crowded at the last level; so no candidate is capped.
+between different components is compared exhaustively, all levels at once, in
+small nodes, and in blocks in nodes that stay crowded at the last level; so no
+candidate is capped.
 A comparison of a node yields a link only where it joins two components.
 
 Recall. With 8 trees of 2 root branches a pair at exactly 0.75 misses every
@@ -25,6 +26,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -32,7 +34,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tandem.llm.common import WordHasher, mix64, shingle_sets, table, text_slices
-from tandem.operators.components import connected_components
+from tandem.operators.components import connected_components, local_stars
 from tandem.sources.scratch import Scratch
 
 COORDINATES = 128
@@ -125,53 +127,76 @@ def _branch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([one, two])), pa.array(np.concatenate([rep, rep[twice]]))], names=["node", "rep"])
 
 
-def _similar(sketch: np.ndarray, n: np.ndarray, i, j) -> np.ndarray:
-    share = (sketch[i] == sketch[j]).mean(-1)
-    estimate = (share - 1 / 256) / (1 - 1 / 256)
-    return np.where(100 * np.minimum(n[i], n[j]) >= 75 * np.maximum(n[i], n[j]), estimate, -1.0)
-
-
-def _sketch_clusters(rep: np.ndarray, comp: np.ndarray, n: np.ndarray, sketch: np.ndarray) -> np.ndarray:
-    """Cluster of each member of a node, -1 if none: members tied by sketches that
-    look similar across components. Only they can add a link."""
-    m = len(rep)
-    cluster = np.arange(m)
-    tied = np.zeros(m, bool)
-    every = np.arange(m)
-    for i in range(m - 1):
-        j = every[i + 1 :]
-        j = j[comp[j] != comp[i]]
-        if len(j):
-            j = j[_similar(sketch, n, i, j) >= SKETCH_MIN]
-            if len(j):
-                tied[i] = tied[j] = True
-                old = np.unique(np.append(cluster[j], cluster[i]))
-                if len(old) > 1:
-                    cluster[np.isin(cluster, old)] = old[0]
-    return np.where(tied, cluster, -1)
+def _estimate(equal: np.ndarray, n_i: np.ndarray, n_j: np.ndarray) -> np.ndarray:
+    """Similarity by the number of equal bytes of two sketches; -1 where the sizes
+    of the sets rule a link out."""
+    estimate = (equal / COORDINATES - 1 / 256) / (1 - 1 / 256)
+    return np.where(100 * np.minimum(n_i, n_j) >= 75 * np.maximum(n_i, n_j), estimate, -1.0)
+
+
+def _similar(sketch: np.ndarray, n: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    equal = (sketch[i] == sketch[j]).view(np.uint8).sum(1, dtype=np.uint8)
+    return _estimate(equal, n[i], n[j])
+
+
+_PAIRS = 1 << 16
+#: Nodes up to this size compare all their pairs in common passes.
+_FEW = 48
+
+
+def _tied_pairs(starts: np.ndarray, ends: np.ndarray, comp: np.ndarray, n: np.ndarray, sketch: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of members of a node whose sketches look similar, across components.
+    Only they can add a link. The members of a node stand at [start, end)."""
+    found: list[tuple[np.ndarray, np.ndarray]] = []
+
+    def look(i: np.ndarray, j: np.ndarray) -> None:
+        apart = comp[i] != comp[j]
+        i, j = i[apart], j[apart]
+        for at in range(0, len(i), _PAIRS):
+            x, y = i[at : at + _PAIRS], j[at : at + _PAIRS]
+            near = _similar(sketch, n, x, y) >= SKETCH_MIN
+            found.append((x[near], y[near]))
+
+    size = ends - starts
+    for m in np.unique(size[(size > 1) & (size <= _FEW)]).tolist():
+        i, j = np.triu_indices(m, 1)
+        some = starts[size == m]
+        step = max(1, _PAIRS * 4 // len(i))
+        for at in range(0, len(some), step):
+            first = some[at : at + step, None]
+            look((first + i).ravel(), (first + j).ravel())
+    for s, e in zip(starts[size > _FEW].tolist(), ends[size > _FEW].tolist(), strict=True):
+        names, counts = np.unique(comp[s:e], return_counts=True)
+        across = np.ascontiguousarray(sketch[s:e].T)  # by coordinate: one pass of long rows for each member
+        for i in np.flatnonzero(comp[s:e] != names[counts.argmax()]):  # the largest component's own pairs add nothing
+            equal = (across == across[:, i : i + 1]).view(np.uint8).sum(0, dtype=np.uint8)
+            near = np.flatnonzero((_estimate(equal, n[s:e], n[s + i]) >= SKETCH_MIN) & (comp[s:e] != comp[s + i])) + s
+            found.append((np.full(len(near), s + i), near))
+    if not found:
+        return np.empty(0, np.int64), np.empty(0, np.int64)
+    return np.concatenate([x for x, _ in found]), np.concatenate([y for _, y in found])
 
 
 def _clusters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (cluster, rep, comp). A cluster is named by its members, so one that
-    several nodes hold is compared once."""
+    """Rows (cluster, rep, comp): members of a node that similar pairs connect. A
+    cluster is named by its members, so one that several nodes hold is compared
+    once."""
     for batch in batches:
         lists = batch.column("members")
         ends = np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64))
         flat = lists.flatten()
         rep, comp, n = (flat.field(k).to_numpy(zero_copy_only=False) for k in ("rep", "comp", "n"))
-        sketch = _unpack(flat.field("sketch"), np.uint8, COORDINATES)
-        names, reps, comps = [], [], []
-        for s, e in zip(np.append(0, ends[:-1]), ends, strict=True):
-            found = _sketch_clusters(rep[s:e], comp[s:e], n[s:e], sketch[s:e])
-            for c in np.unique(found[found >= 0]):
-                own = np.flatnonzero(found == c) + s
-                own = own[np.argsort(rep[own])]
-                name = int.from_bytes(hashlib.blake2b(rep[own].tobytes(), digest_size=8).digest(), "little", signed=True)
-                names.append(np.full(len(own), name))
-                reps.append(rep[own])
-                comps.append(comp[own])
-        none = np.empty(0, np.int64)
-        yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([none, *x])) for x in (names, reps, comps)], names=["cluster", "rep", "comp"])
+        x, y = _tied_pairs(np.append(0, ends[:-1]), ends, comp, n, _unpack(flat.field("sketch"), np.uint8, COORDINATES))
+        place, first = local_stars(x, y)
+        roots = np.unique(first)
+        place, first = np.concatenate([roots, place]), np.concatenate([roots, first])
+        order = np.lexsort((rep[place], first))
+        place, first = place[order], first[order]
+        reps = rep[place].astype(np.int64)
+        cuts = np.flatnonzero(np.append(True, first[1:] != first[:-1])) if len(first) else np.empty(0, np.int64)
+        names = [int.from_bytes(hashlib.blake2b(r.tobytes(), digest_size=8).digest(), "little", signed=True) for r in np.split(reps, cuts[1:])] if len(cuts) else []
+        cluster = np.repeat(np.array(names, np.int64), np.diff(np.append(cuts, len(reps))))
+        yield pa.RecordBatch.from_arrays([pa.array(cluster, pa.int64()), pa.array(reps, pa.int64()), pa.array(comp[place].astype(np.int64), pa.int64())], names=["cluster", "rep", "comp"])
 
 
 _COLUMNS = 1024
@@ -248,29 +273,30 @@ def _compare_clusters(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBa
     yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in found], pa.int64()), pa.array([y for _, y in found], pa.int64())], names=["a", "b"])
 
 
-def _confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _compare_leaders(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows come sorted by leader and chunk, the leader's own text (or texts, if
+    its id has several) before those of its members; only the leader's sets are held."""
     hasher = WordHasher()
+    now, leading = None, []
     for batch in batches:
-        a, b = batch.column("a").to_pylist(), batch.column("b").to_pylist()
-        text_a, text_b = batch.column("text_a"), batch.column("text_b")
-        known: dict[int, np.ndarray] = {}
-
-        def the_set(key, text):
-            # keyed by the text's own hash: an id may (wrongly) have several texts
-            if key not in known:
-                if len(known) > 256:
-                    known.clear()
-                raw = np.frombuffer(text.encode(), np.uint8)
-                known[key] = shingle_sets(hasher, raw, np.array([0, len(raw)]))[0]
-            return known[key]
-
-        ok = []
-        for k in range(len(a)):
-            ta, tb = text_a[k].as_py() or "", text_b[k].as_py() or ""
-            x, y = the_set((a[k], hash(ta)), ta), the_set((b[k], hash(tb)), tb)
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            ok.append(both > 0 and 100 * both >= 75 * (len(x) + len(y) - both))
-        yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(ok, pa.bool_())], names=["a", "b", "ok"])
+        keys = list(zip(batch.column("leader").to_pylist(), batch.column("chunk").to_pylist(), strict=True))
+        who, member = batch.column("who").to_pylist(), batch.column("member").to_pylist()
+        a, b = [], []
+        for i, _, buf, offsets in text_slices(batch.column("text")):
+            for k, s in enumerate(shingle_sets(hasher, buf, offsets), i):
+                if keys[k] != now:
+                    now, leading = keys[k], []
+                if not member[k]:
+                    leading.append(s)
+                elif any(_linked(s, t) for t in leading):
+                    a.append(now[0])
+                    b.append(who[k])
+        yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+
+def _linked(x: np.ndarray, y: np.ndarray) -> bool:
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return both > 0 and 100 * both >= 75 * (len(x) + len(y) - both)
 
 
 _SLOTS = 1 << 23
@@ -289,6 +315,17 @@ def only_ids(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return marked.join(F.broadcast(bits), "bucket").withColumns({"octet": octet, "place": position}).filter(hit == 1).drop("slot", "bucket", "bits", "octet", "place")
 
 
+#: A key that a large part of all rows may share is dealt over this many tasks.
+SALTS = 8
+
+
+def _salted(rows: DataFrame, key: str, others: DataFrame) -> DataFrame:
+    """rows joined with others on a key that is unique in others and may be hot in
+    rows: others stand SALTS times, a row meets one of them."""
+    spread = others.withColumn("salt", F.explode(F.array([F.lit(k) for k in range(SALTS)])))
+    return rows.withColumn("salt", F.pmod(F.xxhash64("rep", F.lit(3)), F.lit(SALTS)).cast("int")).join(spread, [key, "salt"]).drop("salt")
+
+
 class _Groups:
     """Confirmed links so far and the components that they make."""
 
@@ -301,21 +338,28 @@ class _Groups:
         links = self.scratch.keep(links)
         if links.isEmpty():
             return
-        self.links = links if self.links is None else self.scratch.keep(self.links.unionByName(links))
+        self.links = links if self.links is None else self.links.unionByName(links)
         old = self.labels
         self.labels = self.scratch.keep(connected_components(self.links, scratch=self.scratch))
         if old is not None:
             self.scratch.drop(old)
 
     def follow_leaders(self, members: DataFrame) -> None:
-        """Links members with their node's leader, where sketches, then full sets agree."""
-        links = members.filter("rep <> leader").select(F.col("leader").alias("a"), F.col("rep").alias("b")).distinct()
-        left, right = (self.facts.select(F.col("rep").alias(x), F.col("n").alias(f"n_{x}"), F.col("sketch").alias(f"s_{x}")) for x in "ab")
-        links = self.scratch.keep(links.join(left, "a").join(right, "b").mapInArrow(_near_enough, "a long, b long"))
-        ends = links.select(F.col("a").alias("doc_id")).unionByName(links.select(F.col("b").alias("doc_id")))
-        texts = only_ids(self.docs, ends)
-        pairs = links.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a").join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
-        self._add(pairs.mapInArrow(_confirm, "a long, b long, ok boolean").filter("ok").select("a", "b"))
+        """Links members with their node's leader, where sketches, then full sets
+        agree. Members that are in their leader's component add nothing."""
+        pairs = members.filter("rep <> leader").select("leader", "rep").distinct()
+        if self.labels is not None:
+            leading = self.of(members.select(F.col("leader").alias("rep")).distinct()).select(F.col("rep").alias("leader"), F.col("comp").alias("led"))
+            pairs = _salted(self.of(pairs), "leader", leading).filter("comp <> led").select("leader", "rep")
+        left = self.facts.select(F.col("rep").alias("leader"), F.col("n").alias("n_a"), F.col("sketch").alias("s_a"))
+        right = self.facts.select("rep", F.col("n").alias("n_b"), F.col("sketch").alias("s_b"))
+        links = self.scratch.keep(pairs.join(right, "rep").join(left, "leader").mapInArrow(_near_enough, "leader long, rep long"))
+        chunked = links.withColumn("chunk", F.pmod(F.xxhash64("rep", F.lit(9)), F.lit(SALTS)).cast("int"))
+        leaders = chunked.select("leader", "chunk").distinct().select("leader", "chunk", F.col("leader").alias("who"), F.lit(0).alias("member"))
+        ends = leaders.unionByName(chunked.select("leader", "chunk", F.col("rep").alias("who"), F.lit(1).alias("member")))
+        texts = only_ids(self.docs, ends.select(F.col("who").alias("doc_id"))).select(F.col("doc_id").alias("who"), "text")
+        rows = ends.join(texts, "who").repartition("leader", "chunk").sortWithinPartitions("leader", "chunk", "member")
+        self._add(rows.select("leader", "chunk", "who", "member", "text").mapInArrow(_compare_leaders, "a long, b long"))
         self.scratch.drop(links)
 
     def compare(self, nodes: DataFrame) -> None:
@@ -339,7 +383,7 @@ def _near_enough(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sketch = np.concatenate([_unpack(batch.column("s_a"), np.uint8, COORDINATES), _unpack(batch.column("s_b"), np.uint8, COORDINATES)])
         rows = np.arange(batch.num_rows)
         keep = pa.array(_similar(sketch, n, rows, rows + batch.num_rows) >= SKETCH_MIN)
-        yield batch.select(["a", "b"]).filter(keep)
+        yield batch.select(["leader", "rep"]).filter(keep)
 
 
 def _shared_nodes(nodes: DataFrame) -> DataFrame:
@@ -367,25 +411,28 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     scratch = Scratch(spark, "near-dedup")
     own = scratch.keep(signatures(docs))
     reps = scratch.keep(own.filter("set_key is not null and doc_id is not null").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.first("n_shingles").alias("n"), F.first("sig").alias("sig"), F.first("sketch").alias("sketch")))
-    facts = reps.groupBy("rep").agg(F.max("n").alias("n"), F.max("sketch").alias("sketch"))
+    facts = scratch.keep(reps.groupBy("rep").agg(F.max("n").alias("n"), F.max("sketch").alias("sketch")))
     groups = _Groups(docs.filter("doc_id is not null"), facts, scratch)
 
     nodes = reps.select("rep", "sig").mapInArrow(_root_nodes, "node long, rep long")
+    small: list[DataFrame] = []
     for level in range(LEVELS):
         nodes = scratch.keep(nodes)
-        members = scratch.keep(nodes.join(_shared_nodes(nodes), "node"))
+        members = scratch.keep(_salted(nodes, "node", _shared_nodes(nodes)))
         scratch.drop(nodes)
         groups.follow_leaders(members)
         labelled = groups.of(members)
-        live = scratch.keep(labelled.join(_undecided(labelled), "node"))
+        live = scratch.keep(_salted(labelled, "node", _undecided(labelled)))
         scratch.drop(members)
-        small, crowded = live.filter(F.col("size") <= SMALL), live.filter(F.col("size") > SMALL)
+        small.append(live.filter(F.col("size") <= SMALL).select("node", "rep"))
+        crowded = live.filter(F.col("size") > SMALL)
+        if crowded.isEmpty():
+            break
         if level == LEVELS - 1:
-            small = small.unionByName(_blocks(crowded))
-        groups.compare(small)
-        if level == LEVELS - 1 or crowded.isEmpty():
+            small.append(_blocks(crowded).select("node", "rep"))
             break
         nodes = crowded.select("node", "rep").join(reps.select("rep", "sig"), "rep").mapInArrow(_branch, "node long, rep long")
+    groups.compare(groups.of(reduce(DataFrame.unionByName, small)))
     out = own.select("doc_id", "n_shingles", "set_key").join(groups.of(reps.select("set_key", "rep")).select("set_key", "comp"), "set_key", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("comp", "doc_id"))
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
@@ -393,12 +440,19 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 def _blocks(rows: DataFrame) -> DataFrame:
     """Nodes that stay crowded at the last level, dealt into pairs of bounded
-    blocks, so that their remaining comparisons spread over many tasks."""
-    count = F.ceil(F.col("size") / F.lit(SMALL // 2))
-    block = F.pmod(F.xxhash64("rep", F.lit(5)), count)
-    pairs = F.transform(F.sequence(F.lit(0).cast("long"), count - 1), lambda k: F.struct(F.least(k, "block").alias("i"), F.greatest(k, "block").alias("j")))
-    dealt = rows.withColumn("block", block).withColumn("pair", F.explode(pairs))
-    return dealt.withColumn("node", F.xxhash64("node", "pair.i", "pair.j")).drop("block", "pair")
+    blocks, so that their remaining comparisons spread over many tasks. Pairs of
+    blocks of the node's largest component alone are left out: they add nothing."""
+    held = rows.groupBy("node", "comp").agg(F.count(F.lit(1)).alias("n"))
+    half = SMALL // 2
+    sizes = held.groupBy("node").agg(F.max_by("comp", F.struct("n", "comp")).alias("main"), F.ceil(F.max("n") / half).alias("inner"), F.ceil((F.sum("n") - F.max("n")) / half).alias("outer"))
+    dealt = _salted(rows, "node", sizes)
+    seed = F.xxhash64("rep", F.lit(5))
+    block = F.when(F.col("comp") == F.col("main"), F.pmod(seed, F.col("inner"))).otherwise(F.col("inner") + F.pmod(seed, F.col("outer")))
+    least = F.when(F.col("comp") == F.col("main"), F.col("inner")).otherwise(F.lit(0))
+    others = F.sequence(least, F.col("inner") + F.col("outer") - 1)
+    pairs = F.transform(others, lambda k: F.struct(F.least(k, "block").alias("i"), F.greatest(k, "block").alias("j")))
+    dealt = dealt.withColumn("block", block).withColumn("pair", F.explode(pairs))
+    return dealt.withColumn("node", F.xxhash64("node", "pair.i", "pair.j")).select(*rows.columns)
 
 
 def op1_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
