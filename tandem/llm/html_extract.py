@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -23,7 +24,9 @@ from tandem.llm.common import table
 #: Winning paths are broadcast up to this many hosts; beyond, the join shuffles.
 BROADCAST_HOSTS = 100_000
 
-_TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:\s+[^\s"'>=]+(?:\s*=\s*(?:"[^"]*"|'[^']*'|[^\s"'>]*))?|[^>])*?)>""", re.DOTALL)
+#: A tag's attributes up to its end. No choice is ever taken back (`*+`), so a tag
+#: costs one pass, closed or not; a quote counts only behind an equals sign.
+_TAG = re.compile(r"""<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>="']|=\s*+"[^"]*+"|=\s*+'[^']*+'|[="'])*+)(>?)""")
 _ATTRIBUTE = re.compile(r"""\b(class|id|role|hidden|aria-hidden|itemprop)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.IGNORECASE)
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 _RAW = frozenset("script style noscript template textarea title iframe svg math noframes xmp".split())
@@ -44,10 +47,11 @@ _LETTERS = re.compile(r"[a-z]+")
 
 
 class Node:
-    __slots__ = ("tag", "name", "parent", "parts", "noise", "inner", "links", "score", "bonus", "suspect", "pure")
+    __slots__ = ("tag", "name", "parent", "depth", "parts", "noise", "inner", "links", "score", "bonus", "suspect", "pure")
 
     def __init__(self, tag: str, name: str, parent: "Node | None", noise: bool, bonus: float):
         self.tag, self.name, self.parent, self.noise, self.bonus = tag, name, parent, noise, bonus
+        self.depth = 0 if parent is None else parent.depth + 1
         self.parts: list = []
         self.inner = self.links = 0
         self.score = 0.0
@@ -62,6 +66,14 @@ class Node:
         return "/".join(reversed(names))
 
 
+def _in_article(node: Node | None) -> bool:
+    while node is not None:
+        if node.bonus > 1.0:
+            return True
+        node = node.parent
+    return False
+
+
 def _node(tag: str, attributes: str, parent: Node | None) -> Node:
     """Tags and hidden parts are noise at once; a noisy name is only a suspicion,
     which `_settle` drops or confirms when the whole page is known."""
@@ -70,11 +82,14 @@ def _node(tag: str, attributes: str, parent: Node | None) -> Node:
     pure = False
     if tag in ("article", "main"):
         bonus = 1.5
+    if tag == "header" and not noise and not _in_article(parent):
+        suspect.add(tag)
+        pure = True
     if attributes and "=" in attributes or "hidden" in attributes:
         for m in _ATTRIBUTE.finditer(attributes):
             key, value = m[1].lower(), (m[2] or m[3] or m[4] or "").strip().lower()
             if key == "class":
-                kinds = sorted({re.sub(r"\d+", "#", k) for k in value.split()})
+                kinds = sorted({re.sub(r"\d+", "#", k).replace("/", "|") for k in value.split()})
                 name = ".".join([tag, *kinds])
             if key in ("class", "id", "role"):
                 words = set(_LETTERS.findall(value)) | set(value.split())
@@ -104,7 +119,8 @@ def _settle(root: Node) -> None:
     A layout wrapper is named after what stands in it or is absent from it, so a
     suspect is cleared if it holds most of the page's running text and its h1, or
     most of the text of articles, or, on a page without articles and if its name
-    says more than noise, most running text. Readers' parts need the h1, or that
+    says more than noise, most running text. A header outside articles is the page's, unless it frames the
+    h1 inside a container. Readers' parts need the h1, or that
     hardly anything runs beside them. If hardly any text runs outside suspects,
     those named like the largest are cleared together."""
     order, stack = [], [root]
@@ -144,6 +160,12 @@ def _settle(root: Node) -> None:
     page, all_articles = runs[root], sum(articles.values())
 
     def cleared(node: Node) -> bool:
+        if node.tag == "header" and node.suspect <= {"header"} and node in h1:
+            up = node.parent
+            while up.tag not in _CONTAINER and up.parent is not None:
+                up = up.parent
+            if up.tag not in ("body", "#"):
+                return True  # a heading's frame beside the text; the page's own header hangs on the body
         most, readers = 2 * runs[node] > page, not node.suspect.isdisjoint(_READERS)
         alone = 10 * runs[node] >= 9 * page > 0
         if most and node in h1:
@@ -174,27 +196,48 @@ def _settle(root: Node) -> None:
 
 
 def parse(page: str) -> tuple[Node, list[Node]]:
-    """A forgiving tree of a page, and its containers in page order."""
+    """A forgiving tree of a page, and its containers in page order. Markup that
+    the page's end cuts off is dropped; the time is linear in the page's length."""
     root = Node("#", "#", None, False, 1.0)
     stack, containers, at, n = [root], [], 0, len(page)
+    opened: Counter = Counter()  # tags on the stack
     suspects = False
+
+    def leave(k: int) -> None:
+        opened.subtract(node.tag for node in stack[k:])
+        del stack[k:]
+
     while at < n:
-        m = _TOKEN.search(page, at)
-        if m is None:
+        low = page.find("<", at)
+        if low < 0:
             stack[-1].parts.append(page[at:])
             break
-        if m.start() > at:
-            stack[-1].parts.append(page[at : m.start()])
-        at = m.end()
-        if m[2] is None:
-            if page.startswith("<![CDATA[", m.start()):
-                stack[-1].parts.append(page[m.start() + 9 : m.end() - 3])
+        if low > at:
+            stack[-1].parts.append(page[at:low])
+        if page[low + 1 : low + 2] in ("!", "?"):
+            end, wide = (page.find("-->", low + 4), 3) if page.startswith("<!--", low) else (-1, 0)
+            if not wide and page.startswith("<![CDATA[", low) and (end := page.find("]]>", low)) >= 0:
+                stack[-1].parts.append(page[low + 9 : end])
+                wide = 3
+            if not wide:
+                end, wide = page.find(">", low), 1
+            if end < 0:
+                break
+            at = end + wide
+            continue
+        m = _TAG.match(page, low)
+        if m is None:
+            stack[-1].parts.append("<")
+            at = low + 1
             continue
+        if not m[4]:
+            break
+        at = m.end()
         tag = m[2].lower()
         if m[1]:
-            for k in range(len(stack) - 1, 0, -1):
+            for k in range(len(stack) - 1, 0, -1) if opened[tag] > 0 else ():
                 if stack[k].tag == tag:
-                    del stack[k:]
+                    leave(k)
                     break
                 if tag not in _BLOCK and stack[k].tag in _CONTAINER:
                     break  # a stray inline end doesn't close a container
@@ -203,17 +246,17 @@ def parse(page: str) -> tuple[Node, list[Node]]:
             end = re.compile(rf"</{tag}\s*>", re.IGNORECASE).search(page, at)
             at = end.end() if end else n
             continue
-        if tag in _BLOCK and stack[-1].tag != "#":
+        if tag in _BLOCK and opened["p"] > 0:
             for k in range(len(stack) - 1, 0, -1):  # a paragraph ends where a block begins
                 if stack[k].tag == "p":
-                    del stack[k:]
+                    leave(k)
                     break
                 if stack[k].tag in _BLOCK:
                     break
-        if tag in _CLOSES:
+        if tag in _CLOSES and any(opened[t] > 0 for t in _CLOSES[tag]):
             for k in range(len(stack) - 1, 0, -1):
                 if stack[k].tag in _CLOSES[tag]:
-                    del stack[k:]
+                    leave(k)
                     break
                 if stack[k].tag in _STOPS[tag]:
                     break
@@ -225,6 +268,7 @@ def parse(page: str) -> tuple[Node, list[Node]]:
         suspects = suspects or bool(node.suspect)
         if not m[3].endswith("/") or tag in _BLOCK:
             stack.append(node)
+            opened[tag] += 1
         if tag in _CONTAINER and not node.noise:
             containers.append(node)
     if suspects:
@@ -291,7 +335,8 @@ def _whole(root: Node, containers: list[Node], path: str | None) -> Node | None:
     no container has the path. Needs `_measure`."""
     if path == root.name:
         return root
-    found = [c for c in containers if path is not None and c.path() == path]
+    depth = -1 if path is None else path.count("/")
+    found = [c for c in containers if c.depth == depth and path.endswith(c.name) and c.path() == path]
     if len(found) > 1:
         found = [c for c in found if c.inner > c.links] or found
     return _common(root, found) if found else None
@@ -385,8 +430,10 @@ def host_paths(pages: DataFrame) -> DataFrame:
 
 def main_text(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """page_id, url, text, n_chars, path (the host's) of every row. A null or
-    empty page has empty text; pages without a host vote together; repeated rows
-    stay; other columns are ignored; an empty table gives no rows."""
+    empty page has empty text; a page of any length is read whole, and what its end
+    cuts off inside a tag or comment is no text; pages without a host, null urls
+    among them, vote together; a null id stays null; repeated rows stay, with equal
+    results; other columns are ignored; an empty table gives no rows."""
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).alias("url"), F.col(html_col).alias("html")).withColumn("host", host_of(F.col("url")))
     from tandem.sources.scratch import Scratch
 

@@ -346,3 +346,48 @@ def test_pipeline_stages(spark):
     got = rows.collect()
     assert 90 not in {r.doc_id for r in got} and not any("0123456789abcdef" in r.text for r in got)
     assert P.STAGES[-1][1](spark, rows, "").count() > 0
+
+
+def test_html_time_is_linear_in_cut_off_markup():
+    import time
+
+    began = time.time()
+    for page, text in (("<p>x</p><a " + "word " * 100_000, "x"), ("<p>x</p>" + "<a " * 100_000, "x"), ('<p>x</p>' + '<a ="' * 50_000, "x"), ("<p>x</p>" + "<![CDATA[ " * 50_000, "x"), ("<p>x</p><!-- " * 50_000, "x"), ("<div>" * 20_000 + "</section>" * 20_000 + "x", "x")):
+        assert html_extract.extract(page, html_extract.best_container(page)[0]) == text
+    assert time.time() - began < 10
+
+
+def test_html_page_header_goes_and_article_header_stays():
+    text = "Some running text of the article here."
+    for page in (f"<body><header>SITE HEADER</header><p>{text}</p></body>", f"<body><header><h1>SITE</h1></header><p>{text}</p></body>"):
+        assert html_extract.extract(page, None) == text
+    for page in (f"<body><article><header><h1>T</h1></header><p>{text}</p></article></body>", f"<body><div class=c><header><h1>T</h1></header><p>{text}</p></div></body>"):
+        assert html_extract.extract(page, None) == "T\n" + text
+
+
+def test_html_varied_pages_against_their_plan(spark):
+    """Pages put together from known blocks and known furniture; the plan is the result."""
+    rng = random.Random(11)
+    words = "stone river light paper cloud winter garden letter market silver &amp; café &#233;té na&iuml;ve".split()
+    sentence = lambda n: " ".join(rng.choices(words, k=n)) + "."
+    import html as H
+
+    rows, want = [], {}
+    for i in range(30):
+        blocks, body = [], ""
+        for _ in range(rng.randint(2, 7)):
+            kind, s = rng.choice(["p", "p", "p", "h2", "li", "blockquote", "pre"]), sentence(rng.randint(8, 40))
+            blocks.append(" ".join(H.unescape(s).split()))
+            body += {"li": f"<ul><li>{s}</li></ul>", "blockquote": f"<blockquote><p>{s}</p></blockquote>"}.get(kind, f"<{kind}>{s.replace(' ', '  ', 1)}</{kind}>") + "\n"
+        outer = ["article", 'div class="entry-content"', "main", 'section id="story"'][i % 4]
+        page = f"<!doctype html><html><head><title>x</title><style>a{{}}</style></head><body><header><a href=/>Site</a></header><nav><ul><li><a>Home</a></ul></nav><{outer}><h1>Title {i}</h1>{body}<script>var x = '<p>no</p>';</script></{outer.split()[0]}>"
+        page += rng.choice(["<aside>Aside text</aside>", '<div class="sidebar"><p>Links</p></div>', '<div class="comments"><p>I liked it</p></div>']) + '<div class="ad">Buy it</div><form><p>Mail</p><input></form><footer>&copy; 2024</footer></body></html>'
+        rows.append((i, f"https://h{i % 4}.example/{i}", page))
+        want[i] = "\n".join([f"Title {i}", *blocks])
+    rows += [(100, None, None), (101, "no url", ""), (None, "https://h0.example/x", rows[0][2]), rows[0]]
+    pages = spark.createDataFrame([(*r, "extra", 1.0) for r in rows], "page_id long, url string, html string, text string, path double")
+    got = html_extract.main_text(pages).collect()
+    assert len(got) == len(rows)
+    for r in got:
+        assert r.text == ("" if r.page_id in (100, 101) else want[r.page_id or 0]) and r.n_chars == len(r.text)
+    assert html_extract.main_text(pages.limit(0)).count() == 0
