@@ -4,9 +4,10 @@ Three plain patterns (assignments, access keys, hexadecimal runs) give the base
 spans. The token-efficiency test adds spans of its own: a run of key characters
 that a byte-pair vocabulary needs many tokens for, few characters to a token, is
 random, since such a vocabulary has long tokens for anything people write.
-Every run is tested, wherever it stands; of those that look random, only what is
-recognised as a digest of known length, a UUID, a number, an e-mail address or
-words and numbers joined by separators is left out.
+Every run of 16 characters is tested, wherever it stands, also one that a base
+span covers in part; of those that look random, only what is recognised as a
+digest of known length, a UUID, a number, an e-mail address or words, numbers and
+digests joined by separators is left out.
 """
 
 from __future__ import annotations
@@ -27,10 +28,13 @@ KINDS = ("assign", "access", "hex", "random")
 _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.ASCII | re.IGNORECASE)
 _ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
 _HEX = re.compile(r"[0-9a-f]{16,}")
-_RUN = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+_RUN = re.compile(r"[A-Za-z0-9+/_=-]{16,}")
+_PART = re.compile(r"[^/=]{16,}")
 #: Characters per token below which a run is random. Base64 keys have about
 #: 1.4, hexadecimal 1.6, words and identifiers over 3.
 RATIO = 2.2
+#: Runs under 20 characters have few tokens, so theirs must be shorter still.
+SHORT, SHORT_RATIO = 20, 1.75
 #: Lengths of usual hexadecimal digests: MD5, SHA-1, SHA-2 and their kin.
 _DIGESTS = {32, 40, 48, 56, 64, 96, 128}
 _DIGEST = re.compile(r"[0-9a-f]+|[0-9A-F]+")
@@ -81,6 +85,8 @@ def excluded(run: str, path: str) -> bool:
     if len(parts) < 2:
         return False
     for part in parts:
+        if len(part) in _DIGESTS and _DIGEST.fullmatch(part):
+            continue
         m = _NAMED.fullmatch(part)
         if m is None or (m[1] and len(m[1]) > 2 and characters_per_token(m[1], path) < 2):
             return False
@@ -105,9 +111,9 @@ def random_parts(text: str, a: int, b: int, path: str, ratio: float) -> Iterator
     if text[a - 1 : a] == ":" and text.startswith("//", a):
         a += 2
     whole = [(a, b)]
-    parts = [(a + m.start(), a + m.end()) for m in re.finditer(r"[^/=]{20,}", text[a:b])]
+    parts = [(a + m.start(), a + m.end()) for m in _PART.finditer(text[a:b])]
     for spans in (whole, parts):
-        found = [(s, e) for s, e in spans if e - s >= 20 and characters_per_token(text[s:e], path) < ratio and not excluded(text[s:e], path) and not in_address(text, s, e)]
+        found = [(s, e) for s, e in spans if e - s >= 16 and characters_per_token(text[s:e], path) < (ratio if e - s >= SHORT else min(ratio, SHORT_RATIO)) and not excluded(text[s:e], path) and not in_address(text, s, e)]
         if found:
             yield from found
             return
@@ -127,8 +133,8 @@ def find_spans(text: str, path: str, ratio: float = RATIO) -> list[tuple[int, in
         a, b = m.span()
         if starts is None:
             starts = [(s, e) for s, _, e in base]
-        if any(s < b and a < e for s, e in starts):
-            continue
+        if any(s <= a and b <= e for s, e in starts):
+            continue  # a base span has it whole
         spans += [(s, 3, e) for s, e in random_parts(text, a, b, path, ratio)]
     return sorted(spans)
 
@@ -139,8 +145,11 @@ def joined(spans: list[tuple[int, int, int]], kinds: int) -> str:
 
 def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None, ratio: float = RATIO) -> DataFrame:
     """doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_random of every
-    row. A null or empty text has no spans; repeated rows stay; other columns are
-    ignored. Spans are of code points, end exclusive."""
+    row. A null or empty text has no spans; a null id stays null; texts of any
+    length are read whole; repeated rows stay, with equal results; other columns
+    are ignored; an empty table gives no rows. Spans are of code points, end
+    exclusive; of spans that start together the kind listed first comes first, and
+    an added span may hold base ones."""
     path = tokenizer or tokenizer_path("byte_bpe_50k.tiktoken")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -162,8 +171,8 @@ MARK = "[secret]"
 
 
 def redact(docs: DataFrame, text_col: str = "text", tokenizer: str | None = None, ratio: float = RATIO) -> DataFrame:
-    """docs with every span of text_col replaced by a mark; all else, nulls
-    included, stays as it is."""
+    """docs with every span of text_col replaced by a mark, spans that overlap by
+    one; all else, nulls and repeated rows included, stays as it is."""
     path = tokenizer or tokenizer_path("byte_bpe_50k.tiktoken")
     place = docs.columns.index(text_col)
 
