@@ -26,10 +26,11 @@ from tandem.llm.common import held_out, table, text_slices
 DIMS = 1 << 12
 #: Rows a language is learned from, at most; the only bounded step.
 PER_LANGUAGE = 400
-#: Up to this many languages have PER_LANGUAGE rows each; more share SAMPLE rows
-#: evenly, at least one each. Every language is learned.
-LANGUAGES = 64
+#: Rows in all, at most, but for one of every language: languages share them
+#: evenly. It bounds the driver's matrix (16 KB a row). Every language is learned.
 SAMPLE = 12_800
+#: With more languages codewords are only drawn distinct, not compared pair by pair.
+LANGUAGES = 64
 STEPS = 300
 #: Losses per bit closer than this are a draw.
 AMBIGUOUS = 0.05
@@ -146,15 +147,15 @@ def _sampled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def learn(docs: DataFrame, per_language: int = PER_LANGUAGE) -> Model:
-    """A model of every language from at most `per_language` rows of each (SAMPLE
-    rows in all if there are more than LANGUAGES), chosen by the MD5 of their id. Rows held out, or with a null text, language or id, or
-    without letters, teach nothing."""
+    """A model of every language from at most `per_language` rows of each and SAMPLE
+    rows in all, but one of each language at least, chosen by the MD5 of their id.
+    Rows held out, or with a null text, language or id, or without letters, teach
+    nothing; an empty table gives a model without languages."""
     rows = docs.filter(~held_out(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").isNotNull() & F.col("doc_id").isNotNull())
     many = rows.select("lang").distinct().count()
-    if many > LANGUAGES:
-        per_language = max(1, min(per_language, SAMPLE // many))
+    per_language = max(1, min(per_language, SAMPLE // max(1, many)))
     order = W.partitionBy("lang").orderBy(F.md5(F.col("doc_id").cast("string").cast("binary")), "doc_id")
-    # at most LANGUAGES * PER_LANGUAGE ids, or SAMPLE, or one a language
+    # at most SAMPLE ids, or one a language
     ids = rows.select("lang", "doc_id").withColumn("r", F.row_number().over(order)).filter(F.col("r") <= per_language).select("doc_id", "lang")
     sample = rows.select("lang", "text", "doc_id").join(F.broadcast(ids), ["doc_id", "lang"], "left_semi").select("lang", "text")
     found = sample.mapInArrow(_sampled, "lang string, x binary").toPandas()
@@ -182,34 +183,47 @@ def with_letters(docs: DataFrame, text_col: str = "text") -> DataFrame:
     return docs.mapInArrow(run, docs.schema)
 
 
-_PREDICTED = "lang_pred string, score double, margin double, ambiguous boolean"
+_PREDICTED = (("lang_pred", T.StringType()), ("score", T.DoubleType()), ("margin", T.DoubleType()), ("ambiguous", T.BooleanType()))
 
 
-def _predictor(model: Model, place: int):
-    """Adds the prediction columns behind those of each batch."""
+def _predictor(model: Model, place: int, names: list[str]):
+    """Adds the prediction columns, so named, behind those of each batch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part, x in _rows(batches, place):
             known = np.array([_letters(t.as_py()) for t in part.column(place)], bool) & bool(model.languages)
-            names, score, margin = np.full(len(x), "und", object), np.zeros(len(x)), np.zeros(len(x))
+            label, score, margin = np.full(len(x), "und", object), np.zeros(len(x)), np.zeros(len(x))
             if model.languages:
                 best, p, gap = model.decode(x)
-                names[known] = np.array(model.languages, object)[best[known]]
+                label[known] = np.array(model.languages, object)[best[known]]
                 score[known], margin[known] = p[known], gap[known]
-            found = [pa.array(names, pa.string()), pa.array(score), pa.array(margin), pa.array((margin < AMBIGUOUS) & known)]
-            yield pa.RecordBatch.from_arrays([*part.columns, *found], names=[*part.schema.names, "lang_pred", "score", "margin", "ambiguous"])
+            found = [pa.array(label, pa.string()), pa.array(score), pa.array(margin), pa.array((margin < AMBIGUOUS) & known)]
+            yield pa.RecordBatch.from_arrays([*part.columns, *found], names=[*part.schema.names, *names])
 
     return run
 
 
-def predict_rows(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:
-    """Columns `keep` of docs, the text among them, with the prediction behind."""
-    clash = {"lang_pred", "score", "margin", "ambiguous"} & set(keep)
+def predict_rows(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text", prefix: str = "") -> DataFrame:
+    """Columns `keep` of docs, the text among them, with the prediction behind:
+    lang_pred, score, margin and ambiguous, each named with the prefix. A prefix
+    that leaves a name which `keep` has is an error."""
+    names = [prefix + name for name, _ in _PREDICTED]
+    clash = set(names) & set(keep)
     if clash:
         raise ValueError(f"columns of the same name: {sorted(clash)}")
     rows = docs.select(*keep)
-    schema = T.StructType([*rows.schema.fields, *T._parse_datatype_string(_PREDICTED).fields])
-    return rows.mapInArrow(_predictor(model, keep.index(text_col)), schema)
+    schema = T.StructType([*rows.schema.fields, *(T.StructField(n, kind) for n, (_, kind) in zip(names, _PREDICTED, strict=True))])
+    return rows.mapInArrow(_predictor(model, keep.index(text_col), names), schema)
+
+
+def accepted(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
+    """The rows of docs, whatever its columns are called, whose text has a language
+    that is not in doubt."""
+    prefix = "_"
+    while any(c.startswith(prefix) for c in docs.columns):
+        prefix += "_"
+    found = predict_rows(docs, model, list(docs.columns), text_col, prefix)
+    return found.filter((F.col(f"{prefix}lang_pred") != "und") & ~F.col(f"{prefix}ambiguous")).select(*docs.columns)
 
 
 def predict(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
