@@ -5,13 +5,14 @@ training documents. Its trie is intersected with the automaton of words within
 one edit; the product is made deterministic as it is walked, so a word costs a
 table look-up for each letter. Every hit has the precision of its stem in
 training, exact or misspelled; its window of words decides whether it is quoted
-(quotation marks around it, or a mention by a citing mark), which lowers it, the
-more so if other hits stand beside it. A document's score joins its different
+(paired quotation marks around it), which lowers it, the more so if other hits
+stand beside it. A document's score joins its different
 hits as independent evidence.
 """
 
 from __future__ import annotations
 
+import heapq
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -24,13 +25,13 @@ from pyspark.sql import functions as F
 from tandem.llm.common import held_out, table
 from tandem.sources.scratch import Scratch
 
-#: Training rows of each label, at most, by the MD5 of their id.
+#: Training rows of each label, at most, by the MD5 of their id. This bound on the
+#: sample is the only one: every stem that qualifies is weighed.
 PER_LABEL = 4000
 SHORTEST, LONGEST = 4, 12
 #: A stem is in at least this many toxic training rows, at this many times the rate of others.
 LEAST_ROWS = 5
 LEAST_LIFT = 20.0
-STEMS = 2000
 #: What a stem must add: this share of the toxic training rows (LEAST_ROWS at
 #: least), where a row that has k stems already counts COVERED ** k. So the words
 #: of a toxic text's copies, explained by other stems, don't enter the lexicon.
@@ -173,14 +174,18 @@ def choose_stems(found: dict[str, tuple[int, int]]) -> list[tuple[str, bool, int
     """(stem, whole word, toxic rows, clean rows): the shortest stems that
     qualify, each grown while one longer stem has nearly all its rows."""
     chosen = []
+    following: dict[str, list[str]] = {}
+    for k in found:
+        if not k.endswith("$"):
+            following.setdefault(k[:-1], []).append(k)
     for key in sorted(k for k in found if not k.endswith("$")):
         if any(key[:n] in found for n in range(SHORTEST, len(key))):
             continue
         while True:
-            longer = [k for k in found if len(k) == len(key) + 1 and k.startswith(key) and not k.endswith("$") and found[k][0] >= 0.9 * found[key][0]]
+            longer = [k for k in following.get(key, ()) if found[k][0] >= 0.9 * found[key][0]]
             if not longer:
                 break
-            key = longer[0]
+            key = min(longer)
         whole = found.get(key + "$", (0, 0))[0] >= 0.7 * found[key][0]
         chosen.append((key, whole, *found[key]))
     return chosen
@@ -215,18 +220,19 @@ def cover(rows: list[tuple[int, list[int]]], n_toxic: int, odds: float) -> list[
     weight = [1.0] * len(rows)
     least = max(LEAST_ROWS, LEAST_SHARE * n_toxic)
     chosen = []
-    gains = {s: float(len(holds[s])) for s in left}
-    while left:
+    gains = [(-float(len(holds[s])), s) for s in left]
+    heapq.heapify(gains)
+    while gains:
         # gains only fall, so an old gain bounds the new one
-        best = max(left, key=lambda s: (gains[s], -s))
-        if gains[best] < least:
+        gain, best = gains[0]
+        if -gain < least:
             break
         fresh = sum(weight[k] for k in holds[best])
-        if fresh < gains[best]:
-            gains[best] = fresh
+        if fresh < -gain:
+            heapq.heapreplace(gains, (-fresh, best))
             continue
         chosen.append(best)
-        left.discard(best)
+        heapq.heappop(gains)
         for k in holds[best]:
             weight[k] *= COVERED
     return chosen
@@ -270,8 +276,8 @@ def learn(docs: DataFrame, labels: DataFrame, per_label: int = PER_LABEL) -> Lex
     whole = {r["toxic"]: r["n"] for r in labelled(docs, labels).groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     odds = max(1.0, (whole.get(0, 0) / n_clean) / max(1e-9, whole.get(1, 0) / n_toxic))
     lift = (F.col("toxic") / n_toxic) / ((F.col("clean") + 0.5) / n_clean)
-    found = {r["key"]: (r["toxic"], r["clean"]) for r in sums.filter((F.col("key") != "") & (F.col("toxic") >= LEAST_ROWS) & (lift >= LEAST_LIFT)).orderBy(F.desc("toxic"), "key").limit(STEMS * 10).collect()}
-    chosen = sorted(choose_stems(found), key=lambda c: (-c[2], c[0]))[:STEMS]
+    found = {r["key"]: (r["toxic"], r["clean"]) for r in sums.filter((F.col("key") != "") & (F.col("toxic") >= LEAST_ROWS) & (lift >= LEAST_LIFT)).collect()}
+    chosen = sorted(choose_stems(found), key=lambda c: (-c[2], c[0]))
     if chosen:
         rows = sample.mapInArrow(_stem_rows([c[0] for c in chosen]), "toxic int, stems array<int>").filter("size(stems) > 0").collect()
         chosen = [chosen[k] for k in cover(sorted((r["toxic"], list(r["stems"])) for r in rows), n_toxic, odds)]
@@ -362,8 +368,9 @@ class Scorer:
 
 def score(docs: DataFrame, lexicon: Lexicon, threshold: float = THRESHOLD) -> DataFrame:
     """doc_id, held_out, score, predicted, hits, quoted of every row. A null or
-    empty text scores 0, as does every text if nothing was learned; repeated rows
-    stay; other columns are ignored."""
+    empty text scores 0, as does every text if nothing was learned; a null id stays
+    null and is not held out; repeated rows stay, with equal results; other columns
+    are ignored; an empty table gives no rows."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(lexicon)
