@@ -205,9 +205,12 @@ def search(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec_i
     row whose id is divisible by `every`, itself excluded; ties to the smaller id.
 
     Vectors that are null, zero, or hold null or non-finite components take no
-    part, nor do those of another length than the commonest. A row that repeats
-    counts once; of equal vectors with different ids the k + 1 smallest ids are
-    searched, which is all that can be returned. No usable vectors, no rows."""
+    part, nor do those of another length than the commonest. A row that repeats,
+    vector and all, counts once. An id with several vectors asks with the least of
+    them in array order, is found by each of them, and never finds itself. Of equal
+    vectors with different ids the k + 1 smallest ids are searched, which is all
+    that can be returned; they are cut before they are shuffled, so that a common
+    vector costs k + 1 rows a task. No usable vectors, no rows."""
     spark = vectors.sparkSession
     scratch = Scratch(spark, "ann")
     schema = "query_id long, rank int, vec_id long, score double"
@@ -216,13 +219,13 @@ def search(vectors: DataFrame, every: int = 50, k: int = 5, id_col: str = "vec_i
     if common is None:
         return spark.createDataFrame([], schema)
     dims = common["dims"]
-    rows = rows.filter(F.col("dims") == dims).select("vec_id", "v").dropDuplicates(["vec_id"])
-    sample = rows.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).select("v").toArrow()
+    rows = rows.filter(F.col("dims") == dims).select("vec_id", "v")
+    sample = rows.distinct().orderBy(F.xxhash64("vec_id"), "vec_id", "v").limit(SAMPLE).select("v").toArrow()
     book = fit(_unit(_matrix(sample.column(0).combine_chunks(), dims)))
     equal = W.partitionBy("v").orderBy("vec_id")
-    distinct = rows.withColumn("r", F.row_number().over(equal)).filter(F.col("r") <= k + 1).select("vec_id", "v")
+    distinct = rows.withColumn("r", F.dense_rank().over(equal)).filter(F.col("r") <= k + 1).select("vec_id", "v").distinct()
     index = scratch.keep(distinct.mapInArrow(_encoder(book), "vec_id long, v array<double>, code binary"))
-    asked = scratch.keep(rows.filter(F.col("vec_id") % every == 0))
+    asked = scratch.keep(rows.filter(F.col("vec_id") % every == 0).groupBy("vec_id").agg(F.min("v").alias("v")))
     count = asked.count()
     blocks = max(1, -(-count // QUERY_BLOCK))
     parts = []
