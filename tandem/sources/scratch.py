@@ -21,21 +21,32 @@ def shared_dir(spark: SparkSession) -> str:
     return context._jsc.sc().getCheckpointDir().get()
 
 
-_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
-#: Rows of an Arrow batch while a table is written: rows with whole texts are large.
+#: Rows and bytes of an Arrow batch while a table is written: rows with whole texts
+#: are large, and a batch is held by the JVM and by the Python worker.
 BATCH_ROWS = 2000
+BATCH_BYTES = 4 << 20
+_LIMITS = {"spark.sql.execution.arrow.maxRecordsPerBatch": BATCH_ROWS, "spark.sql.execution.arrow.maxBytesPerBatch": BATCH_BYTES}
 
 
 @contextlib.contextmanager
 def small_batches(spark: SparkSession):
-    """Lowers the session's rows per Arrow batch for the jobs run inside."""
-    before = spark.conf.get(_BATCH)
-    if int(before) <= 0 or int(before) > BATCH_ROWS:
-        spark.conf.set(_BATCH, str(BATCH_ROWS))
+    """Lowers the session's rows and bytes per Arrow batch for the jobs run inside."""
+    before = {name: spark.conf.get(name) for name in _LIMITS}
+    for name, most in _LIMITS.items():
+        if not 0 < _number(before[name]) <= most:
+            spark.conf.set(name, str(most))
     try:
         yield
     finally:
-        spark.conf.set(_BATCH, before)
+        for name, value in before.items():
+            spark.conf.set(name, value)
+
+
+def _number(value: str) -> int:
+    """A count, or bytes as Spark writes them (64MB, 2147483647b)."""
+    digits = value.rstrip("bBkKmMgG")
+    unit = value[len(digits) :].lower().rstrip("b")
+    return int(digits) << {"": 0, "k": 10, "m": 20, "g": 30}[unit]
 
 
 class Scratch:
