@@ -21,7 +21,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tandem.llm.common import held_out, table, text_slices
+from tandem.llm.common import held_out, released, table, text_slices
 
 DIMS = 1 << 12
 #: Rows a language is learned from, at most; the only bounded step.
@@ -213,7 +213,7 @@ def predict_rows(docs: DataFrame, model: Model, keep: list[str], text_col: str =
         raise ValueError(f"columns of the same name: {sorted(clash)}")
     rows = docs.select(*keep)
     schema = T.StructType([*rows.schema.fields, *(T.StructField(n, kind) for n, (_, kind) in zip(names, _PREDICTED, strict=True))])
-    return rows.mapInArrow(_predictor(model, keep.index(text_col), names), schema)
+    return rows.mapInArrow(released(_predictor(model, keep.index(text_col), names)), schema)
 
 
 def accepted(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tandem.llm.common import WordHasher, mix64, shingle_sets, table, text_slices
+from tandem.llm.common import WordHasher, mix64, released, shingle_sets, table, text_slices
 from tandem.operators.components import connected_components, local_stars
 from tandem.sources.scratch import Scratch
 
@@ -89,7 +89,7 @@ def _signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def signatures(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, set_key, sig, sketch) of (doc_id long, text)."""
-    return docs.mapInArrow(_signatures, "doc_id long, n_shingles long, set_key binary, sig binary, sketch binary")
+    return docs.mapInArrow(released(_signatures), "doc_id long, n_shingles long, set_key binary, sig binary, sketch binary")
 
 
 def _unpack(column: pa.Array, dtype, width: int) -> np.ndarray:
@@ -353,22 +353,22 @@ class _Groups:
             pairs = _salted(self.of(pairs), "leader", leading).filter("comp <> led").select("leader", "rep")
         left = self.facts.select(F.col("rep").alias("leader"), F.col("n").alias("n_a"), F.col("sketch").alias("s_a"))
         right = self.facts.select("rep", F.col("n").alias("n_b"), F.col("sketch").alias("s_b"))
-        links = self.scratch.keep(pairs.join(right, "rep").join(left, "leader").mapInArrow(_near_enough, "leader long, rep long"))
+        links = self.scratch.keep(pairs.join(right, "rep").join(left, "leader").mapInArrow(released(_near_enough), "leader long, rep long"))
         chunked = links.withColumn("chunk", F.pmod(F.xxhash64("rep", F.lit(9)), F.lit(SALTS)).cast("int"))
         leaders = chunked.select("leader", "chunk").distinct().select("leader", "chunk", F.col("leader").alias("who"), F.lit(0).alias("member"))
         ends = leaders.unionByName(chunked.select("leader", "chunk", F.col("rep").alias("who"), F.lit(1).alias("member")))
         texts = only_ids(self.docs, ends.select(F.col("who").alias("doc_id"))).select(F.col("doc_id").alias("who"), "text")
         rows = ends.join(texts, "who").repartition("leader", "chunk").sortWithinPartitions("leader", "chunk", "member")
-        self._add(rows.select("leader", "chunk", "who", "member", "text").mapInArrow(_compare_leaders, "a long, b long"))
+        self._add(rows.select("leader", "chunk", "who", "member", "text").mapInArrow(released(_compare_leaders), "a long, b long"))
         self.scratch.drop(links)
 
     def compare(self, nodes: DataFrame) -> None:
         """Compares the members of nodes of bounded size exhaustively."""
         lists = nodes.join(self.facts, "rep").groupBy("node").agg(F.collect_list(F.struct("rep", "comp", "n", "sketch")).alias("members"))
-        clusters = self.scratch.keep(lists.mapInArrow(_clusters, "cluster long, rep long, comp long").distinct())
+        clusters = self.scratch.keep(lists.mapInArrow(released(_clusters), "cluster long, rep long, comp long").distinct())
         texts = only_ids(self.docs, clusters.select(F.col("rep").alias("doc_id"))).select(F.col("doc_id").alias("rep"), "text")
         rows = clusters.join(texts, "rep").repartition(F.col("cluster")).sortWithinPartitions("cluster")
-        self._add(rows.select("cluster", "rep", "comp", "text").mapInArrow(_compare_clusters, "a long, b long"))
+        self._add(rows.select("cluster", "rep", "comp", "text").mapInArrow(released(_compare_clusters), "a long, b long"))
         self.scratch.drop(clusters)
 
     def of(self, rows: DataFrame) -> DataFrame:
@@ -414,7 +414,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     facts = scratch.keep(reps.groupBy("rep").agg(F.max("n").alias("n"), F.max("sketch").alias("sketch")))
     groups = _Groups(docs.filter("doc_id is not null"), facts, scratch)
 
-    nodes = reps.select("rep", "sig").mapInArrow(_root_nodes, "node long, rep long")
+    nodes = reps.select("rep", "sig").mapInArrow(released(_root_nodes), "node long, rep long")
     small: list[DataFrame] = []
     for level in range(LEVELS):
         nodes = scratch.keep(nodes)
@@ -431,7 +431,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         if level == LEVELS - 1:
             small.append(_blocks(crowded).select("node", "rep"))
             break
-        nodes = crowded.select("node", "rep").join(reps.select("rep", "sig"), "rep").mapInArrow(_branch, "node long, rep long")
+        nodes = crowded.select("node", "rep").join(reps.select("rep", "sig"), "rep").mapInArrow(released(_branch), "node long, rep long")
     groups.compare(groups.of(reduce(DataFrame.unionByName, small)))
     out = own.select("doc_id", "n_shingles", "set_key").join(groups.of(reps.select("set_key", "rep")).select("set_key", "comp"), "set_key", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("comp", "doc_id"))

@@ -24,7 +24,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tandem.llm.common import table, text_slices
+from tandem.llm.common import released, table, text_slices
+from tandem.sources.scratch import Scratch
 
 WINDOW = 2048
 #: Items differenced together. Bounds a task's memory and time.
@@ -34,8 +35,8 @@ GROUP = 1024
 PART = 512
 END_ID = 1
 #: Words that a worker remembers, at most, but for those of one chunk of texts.
-MEMO = 700_000
-CHUNK_BYTES = 1 << 22
+MEMO = 400_000
+CHUNK_BYTES = 1 << 21
 
 
 def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
@@ -285,7 +286,9 @@ def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokeni
             packer.flush(group)
         yield packer.take()
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, SCHEMA)
+    pieces = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(released(run), SCHEMA)
+    # written here, in batches of bounded bytes: the session's own may hold 10,000 whole texts
+    return Scratch(docs.sparkSession, "packing").keep(pieces)
 
 
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

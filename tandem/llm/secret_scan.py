@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tandem.llm.common import table
+from tandem.llm.common import released, table
 from tandem.llm.packing import tokenizer_path
 
 KINDS = ("assign", "access", "hex", "random")
@@ -193,8 +193,9 @@ def redact(docs: DataFrame, text_col: str = "text", tokenizer: str | None = None
             columns = list(batch.columns)
             columns[place] = texts
             yield pa.RecordBatch.from_arrays(columns, schema=batch.schema)
+        _memo.clear()
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(released(run), docs.schema)
 
 
 def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

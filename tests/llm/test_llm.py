@@ -391,3 +391,239 @@ def test_html_varied_pages_against_their_plan(spark):
     for r in got:
         assert r.text == ("" if r.page_id in (100, 101) else want[r.page_id or 0]) and r.n_chars == len(r.text)
     assert html_extract.main_text(pages.limit(0)).count() == 0
+
+
+def test_secrets_short_runs_and_runs_around_base_spans():
+    path = packing.tokenizer_path("byte_bpe_50k.tiktoken")
+    spans = lambda t: secret_scan.joined(secret_scan.find_spans(t, path), 4)
+    assert spans("a Zq9xLmP8vTw4RkB7n b") == "random:2:19"
+    assert spans("a Zq9xdeadbeefdeadbeef77LmP8vTw4 b") == "random:2:32,hex:6:24"
+    assert spans("a sha1-da39a3ee5e6b4b0d3255bfef95601890afd80709 b") == "hex:7:47"
+    assert spans("") == "" and spans("x" * 15) == ""
+
+
+def brute_base(text):
+    """The three base patterns by hand, character by character."""
+    import string
+
+    out = []
+    value, low = set(string.ascii_letters + string.digits + "+/_.=-"), text.lower()
+    names = ("password", "passwd", "secret", "token", "api_key", "apikey")
+    at = 0
+    while at < len(text):
+        name = next((n for n in names if low.startswith(n, at)), None)
+        end = None
+        if name:
+            k = at + len(name)
+            k += text[k : k + 1] in ('"', "'") and k < len(text)
+            while text[k : k + 1] == " ":
+                k += 1
+            if text[k : k + 1] in (":", "=") and k < len(text):
+                k += 1
+                while text[k : k + 1] == " ":
+                    k += 1
+                k += text[k : k + 1] in ('"', "'") and k < len(text)
+                b = k
+                while k < len(text) and text[k] in value:
+                    k += 1
+                if k > b:
+                    end = k
+                    if k - b >= 12:
+                        out.append((at, 0, k))
+        at = end or at + 1
+    for kind, start, alphabet, least in ((1, "AKIA", string.ascii_uppercase + string.digits, 18), (2, "", "0123456789abcdef", 16)):
+        at = 0
+        while at < len(text):
+            k = at
+            if text.startswith(start, at):
+                k = at + len(start)
+                while k < len(text) and text[k] in alphabet:
+                    k += 1
+                if k - at >= least:
+                    out.append((at, kind, k))
+            at = max(k if k > at + len(start) else at + 1, at + 1)
+    return sorted(out)
+
+
+def test_base_spans_against_brute_force(spark):
+    import hashlib
+
+    rng = random.Random(8)
+    bits = ["password", "Token", "api_key", "APIKEY", "secret", ":", "=", " ", '"', "'", "AKIA", "AKIAABCDEFGHIJ0123", "deadbeef", "0123456789abcdef", "abcdefghijkl", "x.y-z=", "é", "\n", "ABCDEF", "word"]
+    texts = ["".join(rng.choices(bits, k=rng.randint(0, 30))) for _ in range(400)] + ["", None, "token=" + "a1" * 50_000]
+    docs = spark.createDataFrame([(i, t, "random") for i, t in enumerate(texts)], "doc_id long, text string, spans string").repartition(3)
+    rows = {r.doc_id: r for r in secret_scan.scan_secrets(docs).collect()}
+    assert len(rows) == len(texts)
+    for i, t in enumerate(texts):
+        base = brute_base(t or "")
+        assert rows[i].base_sha256 == hashlib.sha256(secret_scan.joined(base, 3).encode()).hexdigest(), t
+        assert [rows[i].n_assign, rows[i].n_access, rows[i].n_hex] == [sum(b[1] == k for b in base) for k in range(3)]
+        assert set(secret_scan.joined(base, 3).split(",")) - {""} <= set(rows[i].spans.split(","))
+
+
+def test_repeated_vector_ids(spark):
+    rows = [(50, [1.0, 0.0]), (50, [1.0, 0.0]), (50, [0.0, 1.0]), (1, [1.0, 0.1]), (1, [0.1, 1.0]), (2, [0.0, 1.0]), (3, None)]
+    for seed in range(2):
+        got = ann.search(spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3 + seed)).orderBy("rank").collect()
+        assert [(r.query_id, r.vec_id) for r in got] == [(50, 2), (50, 1), (50, 1)] and got[0].score == 1.0  # asks with the least vector
+
+
+def test_language_matches_brute_force_decoding(spark):
+    rng = random.Random(9)
+    words = {k: ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=5)) for _ in range(8)] for k in ("aa", "bb", "cc", "dd")}
+    rows = [(i, " ".join(rng.choices(words[k], k=12)), k, 1, 2, 3, 4) for i, k in enumerate(sorted(words) * 30)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, lang_pred int, score int, margin int, ambiguous int")
+    model = language.learn(docs)
+    got = {r.doc_id: r for r in language.predict(docs, model).collect()}
+    held = [i for i, *_ in rows if got[i].held_out]
+    assert held and all(got[i].lang_pred == rows[i][2] for i in held)
+    for i, text, *_ in rows:  # every codeword's weighted loss, bit by bit
+        raw = np.frombuffer(text.encode(), np.uint8)
+        s = (language.features(raw, np.array([0, len(raw)])) @ model.weights + model.bias)[0]
+        losses = [sum(t * np.log1p(np.exp(-b * v)) for t, b, v in zip(model.trust, word, s)) for word in model.code.astype(float)]
+        assert got[i].lang_pred == model.languages[int(np.argmin(losses))]
+    kept = language.accepted(docs, model)
+    assert kept.columns == docs.columns and kept.count() >= 0.9 * len(rows)
+
+
+def test_toxicity_score_against_brute_force():
+    """Scores from every stem tried on every word by edit distance."""
+    lexicon = toxicity.Lexicon(["vermin", "gruntle"], [False, True], [0.9, 0.8], [0.7, 0.6])
+    scorer = toxicity.Scorer(lexicon)
+
+    def distance(a, b):
+        d = list(range(len(b) + 1))
+        for i, x in enumerate(a):
+            e = [i + 1]
+            for j, y in enumerate(b):
+                e.append(min(e[-1] + 1, d[j + 1] + 1, d[j] + (x != y)))
+            d = e
+        return d[-1]
+
+    def brute(text):
+        best = {}
+        for token in text.lower().split():
+            word = toxicity.tidy(token)
+            found = [(distance(word[:n], s), k) for k, s in enumerate(lexicon.stems) for n in range(1, len(word) + 1) if not lexicon.whole[k] or len(word) - n <= 2]
+            found = [f for f in found if f[0] <= 1]
+            if found:
+                e, k = min(found)
+                best[word] = (lexicon.fuzzy if e else lexicon.exact)[k]
+        innocent = 1.0
+        for p in best.values():
+            innocent *= 1 - p
+        return 1 - innocent
+
+    rng = random.Random(6)
+    vocabulary = ["vermin", "vermn", "vremin", "verminous", "gruntle", "gruntled", "gruntlement", "grunt1e", "house", "tree", "veer", "ermine", "grunts", "vxrmin", "Vermin!"]
+    for _ in range(300):
+        text = " ".join(rng.choices(vocabulary, k=rng.randint(0, 12)))
+        assert scorer(text)[0] == pytest.approx(brute(text)), text
+
+
+def test_toxicity_learns_held_out_labels(spark):
+    rng = random.Random(12)
+    plain = [f"plain{k}" for k in range(200)]
+    rows, labels = [], []
+    for i in range(600):
+        toxic = i % 3 == 0
+        words = rng.choices(plain, k=30) + (rng.choices(["scumbag", "vermin", "gruntle"], k=3) if toxic else [])
+        rng.shuffle(words)
+        rows.append((i, " ".join(words), 1.0))
+        labels.append((i, int(toxic)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string, score double")
+    known = spark.createDataFrame(labels + [(None, 1), (1, None)], "doc_id long, toxic int")
+    got = toxicity.score(docs, toxicity.learn(docs, known)).collect()
+    held = [r for r in got if r.held_out]
+    assert len(held) > 100 and all(r.predicted == int(r.doc_id % 3 == 0) for r in held)
+    assert toxicity.score(docs.limit(0), toxicity.Lexicon([], [], [], [])).count() == 0
+
+
+def test_packing_pieces_against_the_tokenizer(spark):
+    import zlib
+
+    from tokenizers import Tokenizer
+
+    rng = random.Random(21)
+    vocabulary = ["river", "Stone", "naïve", "x-1", "3.14", "Straße", "…", "你好", "AKIA99", "don't"]
+    texts = [" ".join(rng.choices(vocabulary, k=rng.choice([0, 1, 5, 60, 900]))) for _ in range(60)] + [None, "", " \n", "word " * 9000, "a" * 20_000]
+    rows = [(i, t, 1.0) for i, t in enumerate(texts)] + [(None, "no id", 1.0), (3, texts[3], 1.0)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, length double").repartition(2)
+    tokenizer = Tokenizer.from_file(packing.tokenizer_path())
+    want = {}
+    for i, t, _ in rows:
+        want[i] = tokenizer.encode(t or "", add_special_tokens=False).ids + [1]
+    got = packing.pack(docs).collect()
+    per, windows = {}, {}
+    for r in got:
+        per.setdefault(r.doc_id, []).append(r)
+        windows.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    assert set(per) == set(want)
+    for i, pieces in per.items():
+        times = 2 if i == 3 else 1
+        assert sum(p.length for p in pieces) == times * len(want[i]) and {p.doc_tokens for p in pieces} == {len(want[i])}
+        at = 0
+        for p in sorted(pieces, key=lambda p: p.start)[::times]:
+            assert p.start == at and p.ids_crc32 == zlib.crc32(np.array(want[i][at : at + p.length], "<u4").tobytes())
+            at += p.length
+        assert at == len(want[i])
+    for pieces in windows.values():
+        at = 0
+        for offset, length in sorted(pieces):
+            assert offset == at
+            at += length
+        assert 0 < at <= 2048
+
+
+def test_audio_query_against_plain_bytes(spark, odd, empty, tmp_path):
+    import hashlib
+    import zlib
+
+    docs = odd.unionByName(spark.createDataFrame([(50, "é" * 70_000, "x", "y", 1, "x")], SCHEMA))
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    rows = audio.op9_audio(spark, str(tmp_path)).collect()
+    texts = {r.doc_id: r.text or "" for r in docs.collect()}
+    assert len(rows) == docs.count()
+    for r in rows:
+        raw = texts[r.doc_id].encode()
+        raw_padded = raw + bytes(-len(raw) % 64 if raw else 64)
+        assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(raw), len(raw_padded), hashlib.sha256(raw_padded).hexdigest(), zlib.crc32(raw_padded[-64:]))
+    same = [tuple(r)[1:] for r in rows if r.doc_id in (5,)]
+    assert same[0] == same[1]
+    empty.write.parquet(str(tmp_path / "none" / "documents.parquet"))
+    assert audio.op9_audio(spark, str(tmp_path / "none")).count() == 0
+
+
+def test_near_duplicates_of_a_common_text(spark):
+    """One group of near copies with a hot leader, repeated ids, clashing names."""
+    rng = random.Random(31)
+    base = [f"w{k}" for k in range(200)]
+    texts = {}
+    for i in range(150):
+        w = list(base)
+        w[rng.randrange(200)] = f"x{i}"
+        texts[i] = " ".join(w if i % 5 else rng.sample(base, 200))
+    rows = [(i, t, 9, b"x") for i, t in texts.items()] + [(7, texts[7], 1, None), (9, None, 1, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, rep long, sketch binary").repartition(5)
+    got = {}
+    for r in near_dedup.near_duplicates(docs).collect():
+        got.setdefault(r.doc_id, set()).add(r.component_id)
+    want = brute_components(texts)
+    assert got.pop(9) == {want[9], 9}  # its row without a text links with nothing
+    assert all(v == {want[i]} for i, v in got.items())
+
+
+def test_pipeline_with_odd_rows_and_columns(spark):
+    import corpus_pipeline as P
+
+    rows = [(i, (f"the cat {i} and the dog ran over a hill number {i * 7} today. " if i % 2 else f"der hund {i} und die katze sind heute {i * 3} mal im haus. ") * 4, "en" if i % 2 else "de", f"s{i % 3}", 5, 1, 2, "z") for i in range(40)]
+    rows += [(None, "the dog and the cat without a name " * 3, None, None, None, None, None, None), (4, rows[4][1], "de", "s1", 1, 1, 1, "z"), (4, "another text of the same name and the dog", "en", "s1", 1, 1, 1, "z"), (99, None, "en", "s0", 1, 1, 1, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, score long, _row long, lang_pred string")
+    for given in (docs, docs.limit(0)):
+        now = given
+        for name, stage in P.STAGES[:-1]:
+            now = stage(spark, now, "")
+            assert now.columns == docs.columns, name
+        assert (P.STAGES[-1][1](spark, now, "").count() > 0) == (given is docs)
+    single = P.drop_near_duplicates(spark, docs, "").collect()
+    assert sum(r.doc_id == 4 for r in single) == 1 and sum(r.doc_id is None for r in single) == 1
