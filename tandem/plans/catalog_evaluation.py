@@ -153,9 +153,11 @@ def truth(spark, d, queries=None):
 def shingle_pairs(spark, d, queries):
     """Jaccard of 5-word shingles between query documents and all others, by an
     equi-join on the shingle's hash; the query side is ten documents."""
+    scratch = Scratch(spark, "shingles")
     docs = S.table(spark, d, "documents").filter("doc_id is not null and text is not null").select(F.col("doc_id").alias("item_id"), F.filter(F.split(F.lower("text"), r"\s+"), lambda w: w != "").alias("w"))
+    docs = scratch.keep(docs.filter(F.size("w") > 0))  # written, or the words would be split again for every shingle
     grams = F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - 4, F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice("w", i, F.lit(5)), " ")))
-    sets = docs.filter(F.size("w") > 0).select("item_id", F.array_distinct(grams).alias("s"))
+    sets = scratch.keep(docs.select("item_id", F.array_distinct(grams).alias("s")))
     asked = queries.join(sets, "item_id").select("query_id", F.col("item_id").alias("asked"), F.size("s").alias("n"), F.explode("s").alias("x"))
     every = sets.select("item_id", F.size("s").alias("m"), F.explode("s").alias("x"))
     inter = every.join(F.broadcast(asked), "x").filter("item_id <> asked").groupBy("query_id", "item_id", "n", "m").agg(F.count(F.lit(1)).alias("i"))
