@@ -8,6 +8,7 @@ from tandem.operators import audience as A
 from tandem.operators import communities as C
 from tandem.operators import histogram as H
 from tandem.operators import namehash as N
+from tandem.plans import community_sql as Q
 from tandem.registry import register
 from tandem.sources import carriers as S
 from tandem.sources.scratch import Scratch
@@ -106,9 +107,16 @@ def m25(spark, d):
     return C.components(nodes, edges, local_limit=0)
 
 
-MEMBERS_SQL = f"WITH {COHORT}, {PLANTED} SELECT usr AS \"user\", community FROM members"
+def members_sql(k: int) -> str:
+    return f"{Q.cohort_members(k)} SELECT usr AS \"user\", community FROM members"
+
+
+MEMBERS_SQL = members_sql(K)
 for method in ("forest", "boruvka", "delete"):
     register(f"m26_{method}", MEMBERS_SQL)(lambda spark, d, m=method: cohort_members(spark, d, K, m)[1])
+for k in (20, 60):  # where the planted groups are cut further, and single users come off
+    register(f"m26_k{k}", members_sql(k))(lambda spark, d, k=k: cohort_members(spark, d, k)[1])
+    register(f"m26_k{k}_boruvka", members_sql(k))(lambda spark, d, k=k: cohort_members(spark, d, k, "boruvka")[1])
 register("m28", MEMBERS_SQL)(lambda spark, d: cohort_members(spark, d)[1])
 
 
@@ -136,7 +144,7 @@ def m26b(spark, d):
     return C.communities_at_weight(nodes, edges, 12)
 
 
-@register("m26c")
+@register("m26c", f"{Q.COHORT} SELECT lo, hi, weight, cut_rank FROM tree")
 def m26c(spark, d):
     """The whole hierarchy: forest edges in the order of deletion."""
     _, nodes, edges = cohort_graph(spark, d)
@@ -145,9 +153,7 @@ def m26c(spark, d):
 
 @register(
     "m27",
-    f"""WITH {COHORT}, {S.SQL_EDGES}, across AS (
-  SELECT weight, lo, hi FROM edges WHERE CAST(split_part(lo, '-', 1) AS INT) % 5 <> CAST(split_part(hi, '-', 1) AS INT) % 5 ORDER BY weight DESC, lo DESC, hi DESC LIMIT 1)
-SELECT min(e.weight) AS w, count(*) AS edges FROM edges e, across c WHERE (e.weight, e.lo, e.hi) > (c.weight, c.lo, c.hi)""",
+    f"{Q.cohort_members(K)} SELECT min(weight) AS w, count(*) AS edges FROM ranked, cut{K} c WHERE ranked.r > c.r",
 )
 def m27(spark, d):
     _, nodes, edges = cohort_graph(spark, d)

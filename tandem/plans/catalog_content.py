@@ -82,21 +82,32 @@ def m1(spark, d):
     return T.detect_cuts(S.grid(spark, d), "fixed", threshold=0.139)
 
 
-@register("m1_adaptive")
+def segments_sql(alpha: float) -> str:
+    """seg: frames with the number of their segment, by the adaptive threshold."""
+    return f"""{_CHANGE}, around AS (SELECT *, avg(change) OVER w AS m, stddev_pop(change) OVER w AS s FROM moved WINDOW w AS (PARTITION BY item_id ORDER BY frame_no ROWS BETWEEN 5 PRECEDING AND 5 FOLLOWING)),
+seg AS (SELECT item_id, frame_no, CAST(sum(CASE WHEN change > m + {alpha}::DOUBLE * s THEN 1 ELSE 0 END) OVER (PARTITION BY item_id ORDER BY frame_no) AS INT) AS seg_no FROM around),
+placed AS (SELECT item_id, seg_no, frame_no, x, row_number() OVER k - 1 AS place, count(*) OVER (PARTITION BY item_id, seg_no) AS size, lead(x) OVER k AS following
+  FROM seg JOIN frames USING (item_id, frame_no) WINDOW k AS (PARTITION BY item_id, seg_no ORDER BY frame_no))"""
+
+
+@register("m1_adaptive", f"WITH {segments_sql(1.0)} SELECT item_id, seg_no, min(frame_no) AS first_frame, max(frame_no) AS last_frame FROM seg GROUP BY 1, 2")
 def m1_adaptive(spark, d):
     return T.detect_cuts(S.grid(spark, d), alpha=1.0)
 
 
-@register("m2")
+@register("m2", f'WITH {segments_sql(1.0)} SELECT item_id, seg_no, frame_no, 8::INT AS "rows", 8::INT AS cols FROM placed WHERE place = (size - 1) // 2')
 def m2(spark, d):
     frames = S.grid(spark, d)
     return T.select_keyframes(frames, T.detect_cuts(frames, alpha=1.0), "middle").drop("intensity")
 
 
-@register("m3")
+@register("m3", f"WITH {segments_sql(1.0)} SELECT item_id, seg_no, CAST(place AS INT) AS gram_no, frame_no AS first_frame, 2::INT AS frames, round(list_sum(x) + list_sum(coalesce(following, x)), 6) AS total FROM placed WHERE place <= size - 2 OR (place = 0 AND size < 2)")
 def m3(spark, d):
+    """Pairs of consecutive keyframes; their number and their summed intensities."""
     frames = S.grid(spark, d)
-    return T.qgrams(T.select_keyframes(frames, T.detect_cuts(frames, alpha=1.0)), 2).withColumn("frames", F.size("frames"))
+    total = F.aggregate(F.flatten("frames"), F.lit(0.0), lambda s, x: s + x)
+    grams = T.qgrams(T.select_keyframes(frames, T.detect_cuts(frames, alpha=1.0)), 2)
+    return grams.select("item_id", "seg_no", "gram_no", "first_frame", F.size("frames").alias("frames"), F.round(total, 6).alias("total"))
 
 
 @register("m4", """SELECT vec_id // 5 AS item_id, CAST(vec_id % 5 AS INT) AS frame_no, CAST(((pos_ - 1) // 8) // 2 AS INT) AS block_row, CAST(((pos_ - 1) % 8) // 2 AS INT) AS block_col, round(avg(x), 6) AS mean
@@ -126,8 +137,26 @@ def m7(spark, d):
 
 
 register("m8", f"WITH {S.SQL_SHIPMENTS} SELECT item_id, sig_no, v, mu_num FROM cuboids")(lambda spark, d: S.shipments(spark, d))
-for kind in ("ordinal", "colour", "cuts", "shift", "histogram"):
-    register({"ordinal": "m8a", "colour": "m8b", "cuts": "m8c", "shift": "m8d", "histogram": "m8e"}[kind])(lambda spark, d, k=kind: T.describe(S.grid(spark, d), k))
+_BIN = f"least(greatest(CAST(floor((a + 1.0::DOUBLE) / {2.0 / T.BINS}::DOUBLE) AS INT), 0), {T.BINS - 1})"
+_HIST = f"hist_ AS (SELECT item_id, frame_no, list_transform(range({T.BINS}), lambda b: len(list_filter(x, lambda a: {_BIN} = b))) AS h FROM frames)"
+_SHIFT = ", ".join(f"({f} - coalesce(lag({f}) OVER w, {f})) * 64" for f in ("(b // 8)", "(b % 8)", "(c // 8)", "(c % 8)"))
+#: Descriptors in 64ths, the share of one block, which are whole numbers.
+_DESCRIBED = {
+    "ordinal": f"WITH {_CHANGE} SELECT item_id, frame_no AS seg_no, array_to_string(list_transform(x, lambda a: len(list_filter(x, lambda b: b < a)) * 64), ',') AS descriptor FROM frames",
+    "colour": f"WITH {_CHANGE}, {_HIST} SELECT item_id, frame_no AS seg_no, array_to_string(list_transform(list_zip(h, coalesce(lag(h) OVER (PARTITION BY item_id ORDER BY frame_no), h)), lambda p: p[1] - p[2]), ',') AS descriptor FROM hist_",
+    "cuts": f"WITH {segments_sql(3.0)} SELECT item_id, 0::INT AS seg_no, string_agg(CAST(n * 64 AS VARCHAR), ',' ORDER BY seg_no) AS descriptor FROM (SELECT item_id, seg_no, count(*) AS n FROM seg GROUP BY 1, 2) GROUP BY 1",
+    "shift": f"WITH {_CHANGE}, ends_ AS (SELECT item_id, frame_no, list_position(x, list_max(x)) - 1 AS b, list_position(x, list_min(x)) - 1 AS c FROM frames) SELECT item_id, frame_no AS seg_no, concat_ws(',', {_SHIFT}) AS descriptor FROM ends_ WINDOW w AS (PARTITION BY item_id ORDER BY frame_no)",
+    "histogram": f"WITH {_CHANGE}, {_HIST} SELECT item_id, frame_no AS seg_no, array_to_string(h, ',') AS descriptor FROM hist_",
+}
+
+
+def described(spark, d, kind):
+    rows = T.describe(S.grid(spark, d), kind)
+    return rows.select("item_id", "seg_no", F.concat_ws(",", F.transform("descriptor", lambda x: F.round(x * 64).cast("long").cast("string"))).alias("descriptor"))
+
+
+for kind, name in (("ordinal", "m8a"), ("colour", "m8b"), ("cuts", "m8c"), ("shift", "m8d"), ("histogram", "m8e")):
+    register(name, _DESCRIBED[kind])(lambda spark, d, k=kind: described(spark, d, k))
 
 
 # M9-M14 ------------------------------------------------------------------------

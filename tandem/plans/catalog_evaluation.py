@@ -15,6 +15,7 @@ from tandem.operators import histogram as H
 from tandem.operators import maintenance as M
 from tandem.operators import namehash
 from tandem.plans import catalog_content as X
+from tandem.plans import community_sql as Q
 from tandem.plans import fusion as P
 from tandem.plans.catalog_audience import APPROX, BASE, COHORT, JACCARD, MEMBERS_SQL, PLANTED, PURCHASE, cohort_graph, cohort_members, items_of
 from tandem.registry import register
@@ -81,7 +82,7 @@ def _stats(spark, out):
     return _rows(spark, [(o["month"], *[int(o[c]) for c in _STATS]) for o in out], "month int, " + ", ".join(f"{c} long" for c in _STATS))
 
 
-@register("m39")
+@register("m39", f"{Q.MONTH} SELECT old_id, new_id FROM ids")
 def m39(spark, d):
     """Old and new id of every community after the first month's merge."""
     rows = S.dated(spark, d)
@@ -90,7 +91,7 @@ def m39(spark, d):
     return _rows(spark, sorted(M.merge(links, state.membership, state.w).items()), "old_id int, new_id int")
 
 
-@register("m40")
+@register("m40", f"{Q.MONTH} SELECT community, reason, 'flagged' AS rule FROM flagged UNION ALL SELECT c, 'faded', 'faded' FROM inside, limit_ WHERE m < w")
 def m40(spark, d):
     rows = S.dated(spark, d)
     state = M.start_state(rows, S.SOURCE_START, S.SOURCE_END, 20)
@@ -100,20 +101,20 @@ def m40(spark, d):
     return _rows(spark, found, "community int, reason string, rule string")
 
 
-@register("m41")
+@register("m41", f"{Q.SPLIT} SELECT usr AS \"user\", community FROM members")
 def m41(spark, d):
     """Membership after one month: merged, then split until 20 are left."""
     return maintained(spark, d, 20, 1, "none")[1].membership
 
 
-@register("m42")
+@register("m42", f"{Q.SPLIT} SELECT item_id, coalesce(community, 0) AS community, count(*) AS cnt FROM audience LEFT JOIN members USING (usr) GROUP BY 1, 2")
 def m42(spark, d):
     return maintained(spark, d, 20, 1, "none")[1].histogram
 
 
 register("m43")(lambda spark, d: _stats(spark, maintained(spark, d, 20, 4, "none")[2]))
 register("m43_faded")(lambda spark, d: _stats(spark, maintained(spark, d, 20, 2, "none", "faded")[2]))
-register("m44")(lambda spark, d: M.rebuild(S.dated(spark, d), MONTHS[0], 20))
+register("m44", f"{Q.REBUILT} SELECT usr AS \"user\", community FROM members")(lambda spark, d: M.rebuild(S.dated(spark, d), MONTHS[0], 20))
 
 
 @register("m45")
@@ -123,10 +124,16 @@ def m45(spark, d):
     return _rows(spark, [(o["month"], float(M.update_cost(o))) for o in out], "month int, cost double")
 
 
-@register("m47", "SELECT 1.0::DOUBLE AS rand, 1.0::DOUBLE AS adjusted_rand")
+@register(
+    "m47",
+    f"""{Q.cohort_members(20)}, both_ AS (SELECT community AS x, CAST(split_part(usr, '-', 1) AS INT) % 5 AS y, count(*) AS n FROM members GROUP BY 1, 2),
+sums AS (SELECT sum(n * (n - 1) / 2.0::DOUBLE) AS s, sum(n)::DOUBLE * (sum(n)::DOUBLE - 1) / 2 AS pairs,
+  (SELECT sum(c * (c - 1) / 2.0::DOUBLE) FROM (SELECT sum(n) AS c FROM both_ GROUP BY x)) AS a, (SELECT sum(c * (c - 1) / 2.0::DOUBLE) FROM (SELECT sum(n) AS c FROM both_ GROUP BY y)) AS b FROM both_)
+SELECT round((pairs + 2 * s - a - b) / pairs, 6) AS rand, round((s - a * b / pairs) / ((a + b) / 2 - a * b / pairs), 6) AS adjusted_rand FROM sums""",
+)
 def m47(spark, d):
-    """Extraction against the planted groups of the cohort carrier."""
-    members = cohort_members(spark, d)[1]
+    """Extraction at k = 20 against the five planted groups of the cohort carrier."""
+    members = cohort_members(spark, d, 20)[1]
     planted = members.select("user", (F.split("user", "-")[0].cast("int") % 5).alias("community"))
     return M.agreement(members, planted)
 
