@@ -8,7 +8,6 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -234,14 +233,36 @@ def line_emd(left: list[tuple[float, float]], right: list[tuple[float, float]])
     return total
 
 
+def cost_matrix(left: list[tuple[np.ndarray, np.ndarray]], right: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+    """M9 of every signature of one series and every one of another, each (values,
+    masses): the area between step functions on the grid of all their values."""
+    grid = np.unique(np.concatenate([v for v, _ in [*left, *right]]))
+    gaps = np.diff(grid)
+
+    def steps(series) -> np.ndarray:
+        row = np.repeat(np.arange(len(series)), [len(v) for v, _ in series])
+        mass = np.zeros((len(series), len(grid)))
+        np.add.at(mass, (row, np.searchsorted(grid, np.concatenate([v for v, _ in series]))), np.concatenate([m for _, m in series]))
+        return np.cumsum(mass, 1)[:, :-1]
+
+    a, b = steps(left), steps(right)
+    return np.array([np.abs(b - row) @ gaps for row in a])
+
+
+def _diagonals(n: int, m: int):
+    """Places (i, j) of a table by anti-diagonals, from 1 on; each needs only the two before."""
+    for d in range(2, n + m + 1):
+        i = np.arange(max(1, d - m), min(n, d - 1) + 1)
+        yield i, d - i
+
+
 def dtw(cost: np.ndarray) -> float:
     """Least sum along an order-preserving alignment."""
     n, m = cost.shape
     table = np.full((n + 1, m + 1), np.inf)
     table[0, 0] = 0
-    for i in range(1, n + 1):
-        for j in range(1, m + 1):
-            table[i, j] = cost[i - 1, j - 1] + min(table[i - 1, j], table[i, j - 1], table[i - 1, j - 1])
+    for i, j in _diagonals(n, m):
+        table[i, j] = cost[i - 1, j - 1] + np.minimum(np.minimum(table[i - 1, j], table[i, j - 1]), table[i - 1, j - 1])
     return float(table[n, m])
 
 
@@ -251,9 +272,8 @@ def erp(cost: np.ndarray, gap_left: np.ndarray, gap_right: np.ndarray) -> float:
     table = np.zeros((n + 1, m + 1))
     table[1:, 0] = np.cumsum(gap_left)
     table[0, 1:] = np.cumsum(gap_right)
-    for i in range(1, n + 1):
-        for j in range(1, m + 1):
-            table[i, j] = min(table[i - 1, j - 1] + cost[i - 1, j - 1], table[i - 1, j] + gap_left[i - 1], table[i, j - 1] + gap_right[j - 1])
+    for i, j in _diagonals(n, m):
+        table[i, j] = np.minimum(np.minimum(table[i - 1, j] + gap_left[i - 1], table[i, j - 1] + gap_right[j - 1]), table[i - 1, j - 1] + cost[i - 1, j - 1])
     return float(table[n, m])
 
 
@@ -272,8 +292,8 @@ def aligned(queries: DataFrame, listed: DataFrame, measure: str) -> DataFrame:
     pairs = listed.join(F.broadcast(asked), F.col("item_id") != F.col("asked"))
 
     def unpack(series) -> tuple[np.ndarray, list]:
-        bags = [[(c["v"], c["mu"]) for c in s["cuboids"]] for s in series]
-        return np.array([line_emd(b, [(0.0, 1.0)]) for b in bags]), bags
+        bags = [(np.array([c["v"] for c in s["cuboids"]]), np.array([c["mu"] for c in s["cuboids"]])) for s in series]
+        return np.array([np.abs(v) @ m for v, m in bags]), bags  # the gap element is one cuboid at 0
 
     @F.pandas_udf("double")
     def score(q: pd.Series, s: pd.Series) -> pd.Series:
@@ -285,7 +305,7 @@ def aligned(queries: DataFrame, listed: DataFrame, measure: str) -> DataFrame:
                 known[key] = unpack(a)
             gaps_a, bags_a = known[key]
             gaps_b, bags_b = unpack(b)
-            cost = np.array([[line_emd(x, y) for y in bags_b] for x in bags_a])
+            cost = cost_matrix(bags_a, bags_b)
             d = dtw(cost) if measure == "dtw" else erp(cost, gaps_a, gaps_b)
             out.append(1 / (1 + d / max(cost.shape)))
         return pd.Series(out)
@@ -293,46 +313,28 @@ def aligned(queries: DataFrame, listed: DataFrame, measure: str) -> DataFrame:
     return pairs.select("query_id", "item_id", score("q", "series").alias("content"))
 
 
-# Long series: quantile vectors ---------------------------------------------------
-
-QUANTILES = 16
-QUERY_LINES = 20_000
+# Many series: signatures that can be near --------------------------------------
 
 
-def quantiles(cuboids: DataFrame) -> DataFrame:
-    """(item_id, sig_no, q): 16 quantiles of a signature. The mean difference of two
-    such vectors approaches the distance of the signatures."""
-    at = ", ".join(f"{(i + 0.5) / QUANTILES}D" for i in range(QUANTILES))
-    return cuboids.groupBy("item_id", "sig_no").agg(F.expr(f"percentile(v, array({at}), mu_num)").alias("q"))
+def line_signatures(cuboids: DataFrame) -> DataFrame:
+    """(item_id, sig_no, cuboids, mean, spread): a signature as an array of (v, mu),
+    which integer values bound, with its mean and its mean distance from 0."""
+    rows = cuboids.groupBy("item_id", "sig_no").agg(F.array_sort(F.collect_list(F.struct("v", "mu_num"))).alias("c"), F.sum("mu_num").alias("mass"), F.sum(F.col("v") * F.col("mu_num")).alias("moment"), F.sum(F.abs("v") * F.col("mu_num")).alias("away"))
+    shares = F.transform("c", lambda e: F.struct(e["v"].cast("double").alias("v"), (e["mu_num"] / F.col("mass")).alias("mu")))
+    return rows.select("item_id", "sig_no", shares.alias("cuboids"), (F.col("moment") / F.col("mass")).alias("mean"), (F.col("away") / F.col("mass")).alias("spread"))
 
 
 def near_lines(queries: DataFrame, lines: DataFrame, theta: float) -> DataFrame:
     """Pairs of a query's and an item's signatures of at least theta: (query_id,
-    asked, item_id, left_sig, right_sig, simc). The queries' signatures come to the
-    driver, if they are as few as they should be, and go to every task."""
-    asked = queries.join(lines, "item_id").limit(QUERY_LINES + 1).collect()
-    if len(asked) > QUERY_LINES:
-        raise ValueError(f"over {QUERY_LINES} query signatures; ask in blocks")
-    q = np.array([r["q"] for r in asked], float).reshape(len(asked), QUANTILES)
-    ids = [np.array([r[c] for r in asked], np.int64) for c in ("query_id", "item_id", "sig_no")]
-    schema = "query_id int, asked long, item_id long, left_sig int, right_sig int, simc double"
-
-    def run(batches):
-        for batch in batches:
-            v = batch.column(2).flatten().to_numpy(zero_copy_only=False).reshape(-1, QUANTILES)
-            item, sig = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            rows, columns, scores = [], [], []
-            for at in range(0, len(v) if len(q) else 0, 512):
-                d = np.zeros((len(v[at : at + 512]), len(q)))
-                for k in range(QUANTILES):
-                    d += np.abs(v[at : at + 512, k, None] - q[None, :, k])
-                s = 1 / (1 + d / QUANTILES)
-                r, c = np.nonzero((s >= theta) & (item[at : at + 512, None] != ids[1][None, :]))
-                rows.append(r + at)
-                columns.append(c)
-                scores.append(s[r, c])
-            r, c = (np.concatenate([np.empty(0, int), *x]) for x in (rows, columns))
-            s = np.concatenate([np.empty(0), *scores])
-            yield pa.RecordBatch.from_arrays([pa.array(ids[0][c], pa.int32()), pa.array(ids[1][c]), pa.array(item[r]), pa.array(ids[2][c], pa.int32()), pa.array(sig[r], pa.int32()), pa.array(s)], names=["query_id", "asked", "item_id", "left_sig", "right_sig", "simc"])
-
-    return lines.select("item_id", F.col("sig_no").cast("int").alias("sig_no"), "q").mapInArrow(run, schema)
+    asked, item_id, left_sig, right_sig, simc), on exact distances.
+
+    M13 makes it a band join: neither the means nor the mean distances from 0 (a
+    mean of a function that no step exceeds) can differ by more than the distance,
+    so signatures meet in buckets of the mean as wide as the largest distance that
+    theta allows, the query side in three of them."""
+    reach = 1 / theta - 1 + 1e-9
+    bucket = F.floor(F.col("mean") / reach)
+    asked = queries.join(lines, "item_id").select("query_id", F.col("item_id").alias("asked"), F.col("sig_no").alias("left_sig"), F.col("cuboids").alias("l"), F.col("mean").alias("lm"), F.col("spread").alias("ls"), F.explode(F.array(bucket - 1, bucket, bucket + 1)).alias("bucket"))
+    met = lines.withColumn("bucket", bucket).join(asked, "bucket").filter((F.col("item_id") != F.col("asked")) & (F.abs(F.col("mean") - F.col("lm")) <= reach) & (F.abs(F.col("spread") - F.col("ls")) <= reach))
+    rows = met.select("query_id", "asked", "item_id", "left_sig", F.col("sig_no").alias("right_sig"), similarity(emd_arrays(F.col("l"), F.col("cuboids"))).alias("simc"))
+    return rows.filter(F.col("simc") >= theta)

@@ -34,14 +34,15 @@ def relevant(cutoff: float, strict: bool) -> Column:
 
 
 def average_rating(run: DataFrame, ratings: DataFrame, n: int) -> DataFrame:
-    """Per scheme, the mean over queries of the mean rating of the top n."""
-    each = rated(run, ratings, n).groupBy("scheme", "query_id").agg(F.avg("r").alias("x"))
+    """Per scheme, the mean over queries of the ratings of the top n, over n: a
+    rank that has no item adds nothing."""
+    each = rated(run, ratings, n).groupBy("scheme", "query_id").agg((F.sum("r") / n).alias("x"))
     return each.groupBy("scheme").agg(F.avg("x").alias("value"))
 
 
 def accuracy(run: DataFrame, ratings: DataFrame, n: int, cutoff: float = CUTOFF, strict: bool = True) -> DataFrame:
     """The share of the top n that is rated above the cutoff."""
-    each = rated(run, ratings, n).groupBy("scheme", "query_id").agg(F.avg(relevant(cutoff, strict).cast("double")).alias("x"))
+    each = rated(run, ratings, n).groupBy("scheme", "query_id").agg((F.sum(relevant(cutoff, strict).cast("double")) / n).alias("x"))
     return each.groupBy("scheme").agg(F.avg("x").alias("value"))
 
 
@@ -69,14 +70,15 @@ def mean_average_precision(run: DataFrame, ratings: DataFrame, n: int, queries:
 
 def report(run: DataFrame, ratings: DataFrame, queries: DataFrame, cutoffs=(5, 10, 20), digits: int = 6) -> DataFrame:
     """(scheme, n, measure, value) of all three measures at every cut-off, in one
-    pass: AR and AC over the queries answered, MAP over all queries."""
+    pass, over n and over all queries: a rank or query without an answer adds
+    nothing."""
     top = rated(run, ratings, max(cutoffs)).withColumn("rel", relevant(CUTOFF, True).cast("int"))
     seen = F.sum("rel").over(W.partitionBy("scheme", "query_id").orderBy("rank").rowsBetween(W.unboundedPreceding, 0))
     rows = top.withColumn("p", F.col("rel") * seen / F.col("rank")).withColumn("n", F.explode(F.array(*[F.lit(c) for c in cutoffs]))).filter("rank <= n")
-    each = rows.groupBy("scheme", "n", "query_id").agg(F.avg("r").alias("ar"), F.avg("rel").alias("ac"), F.sum("p").alias("ap"))
+    each = rows.groupBy("scheme", "n", "query_id").agg((F.sum("r") / F.col("n")).alias("ar"), (F.sum("rel") / F.col("n")).alias("ac"), F.sum("p").alias("ap"))
     total = queries.select("query_id").distinct().agg(F.count(F.lit(1)).alias("queries"))
-    sums = each.groupBy("scheme", "n").agg(F.avg("ar").alias("ar"), F.avg("ac").alias("ac"), F.sum("ap").alias("ap")).crossJoin(F.broadcast(total))  # one row
-    wide = sums.select("scheme", "n", "ar", "ac", (F.col("ap") / F.col("queries")).alias("map"))
+    sums = each.groupBy("scheme", "n").agg(*[F.sum(m).alias(m) for m in ("ar", "ac", "ap")]).crossJoin(F.broadcast(total))  # one row
+    wide = sums.select("scheme", "n", *[(F.col(m) / F.col("queries")).alias(name) for m, name in (("ar", "ar"), ("ac", "ac"), ("ap", "map"))])
     return wide.unpivot(["scheme", "n"], ["ar", "ac", "map"], "measure", "value").withColumn("value", F.round("value", digits))
 
 
@@ -92,9 +94,15 @@ def approximation_error(exact: DataFrame, approx: DataFrame) -> DataFrame:
     return rows.select(gap.alias("gap")).agg(F.count(F.lit(1)).alias("pairs"), F.round(F.avg("gap"), 6).alias("mean"), F.round(F.max("gap"), 6).alias("largest"), F.round(F.min("gap"), 6).alias("least"), F.round(F.percentile("gap", F.lit(0.5)), 6).alias("median"))
 
 
+def sampled_items(items: DataFrame, n: int = 2000) -> DataFrame:
+    """The rows of n items, chosen by the hash of their id; all, if there are no more."""
+    chosen = items.select("item_id").distinct().orderBy(F.xxhash64("item_id"), "item_id").limit(n)
+    return items.join(F.broadcast(chosen), "item_id", "left_semi")  # n rows
+
+
 def user_distances(items: DataFrame) -> DataFrame:
-    """(a, b, d) of all ordered pairs of users, 1 - Jaccard of their item sets; for
-    a sampled number of users, since it is quadratic."""
+    """(a, b, d) of all ordered pairs of users, 1 - Jaccard of their item sets. It is
+    quadratic in the users: give it those of sampled items."""
     sizes = items.groupBy("user").agg(F.count(F.lit(1)).alias("n"))
     both = items.select("item_id", F.col("user").alias("a")).join(items.select("item_id", F.col("user").alias("b")), "item_id").filter("a <> b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("inter"))
     pairs = sizes.select(F.col("user").alias("a"), F.col("n").alias("na")).join(sizes.select(F.col("user").alias("b"), F.col("n").alias("nb")), F.col("a") != F.col("b"))

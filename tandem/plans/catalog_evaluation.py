@@ -206,12 +206,12 @@ def cohort_run(spark, d):
     return P.as_run(scores, "jaccard", "audience_only", X.TOP)
 
 
-@register("e1", f"{_RUN} SELECT 'audience_only' AS scheme, round(avg(x), 6) AS value FROM (SELECT avg(r) AS x FROM rated GROUP BY query_id)")
+@register("e1", f"{_RUN} SELECT 'audience_only' AS scheme, round(avg(x), 6) AS value FROM (SELECT sum(r) / {N}::DOUBLE AS x FROM rated GROUP BY query_id)")
 def e1(spark, d):
     return V.average_rating(cohort_run(spark, d), group_ratings(spark, d), N).withColumn("value", F.round("value", 6))
 
 
-@register("e2", f"{_RUN} SELECT 'audience_only' AS scheme, round(avg(x), 6) AS value FROM (SELECT avg(rel) AS x FROM rated GROUP BY query_id)")
+@register("e2", f"{_RUN} SELECT 'audience_only' AS scheme, round(avg(x), 6) AS value FROM (SELECT sum(rel) / {N}::DOUBLE AS x FROM rated GROUP BY query_id)")
 def e2(spark, d):
     return V.accuracy(cohort_run(spark, d), group_ratings(spark, d), N, cutoff=CUT).withColumn("value", F.round("value", 6))
 
@@ -249,7 +249,7 @@ sil AS (SELECT a, max(v) FILTER (WHERE ca = cb) AS x, min(v) FILTER (WHERE ca <>
 @register("e5", f"WITH {COHORT}, {PLANTED}, {_SIL} SELECT (SELECT count(*) FROM members) AS users, round(avg(CASE WHEN x IS NULL OR y IS NULL THEN 0 ELSE (y - x) / greatest(x, y) END), 6) AS silhouette FROM sil")
 def e5(spark, d):
     items, members = cohort_members(spark, d)
-    return V.silhouette(members, V.user_distances(items))
+    return V.silhouette(members, V.user_distances(V.sampled_items(items)))
 
 
 @register("e9", f"WITH {COHORT}, {S.SQL_SOURCES}, sizes AS (SELECT item_id, count(*) AS n FROM audience GROUP BY 1) SELECT query_id, sum(x.n * y.n)::BIGINT AS user_comparisons, (count(*) * 5)::BIGINT AS bucket_comparisons FROM sources s JOIN sizes x USING (item_id) JOIN sizes y ON y.item_id <> s.item_id GROUP BY 1")
@@ -312,21 +312,45 @@ register("w1", f"WITH {S.SQL_SOURCES} SELECT query_id, item_id FROM sources")(S.
 
 @register("w2")
 def w2(spark, d):
-    """Three content measures on lines of text whose near copies are known."""
+    """Three content measures on the same exact distances. Queries are edited copies
+    (lines of text, or turns of talk, in another order); the original is the best
+    answer, then its near copies. Runs are filled up to the same length."""
     scratch = Scratch(spark, "w2")
-    queries = scratch.keep(copied_documents(spark, d))
-    cuboids = scratch.keep(S.doc_lines(spark, d))
-    ratings = scratch.keep(V.simulate_ratings(near_truth(spark, d, queries)))
-    listed = scratch.keep(E.as_series(cuboids))
-    runs = P.as_run(text_content(cuboids, queries), "content", "jaccard", 20)
-    for m in ("dtw", "erp"):
-        runs = runs.unionByName(P.as_run(E.aligned(queries, listed, m), "content", m, 20))
-    return V.report(scratch.keep(runs), ratings, queries)
+    runs = None
+    docs = S.table(spark, d, "documents").filter("doc_id is not null").select(F.col("doc_id").alias("item_id"))
+    talks = S.table(spark, d, "conversations").filter("conv_id is not null").groupBy(F.col("conv_id").alias("item_id")).agg(F.count(F.lit(1)).alias("turns"))
+    long_talks = talks.orderBy(F.desc("turns"), "item_id").limit(10).select(F.row_number().over(_by("item_id")).alias("query_id"), "item_id")
+    reports = None
+    for name, rows, universe, asked in (("lines", S.doc_lines(spark, d), docs, copied_documents(spark, d)), ("dialog", S.dialog(spark, d), talks, long_talks)):
+        asked, cuboids = scratch.keep(asked), scratch.keep(rows)
+        queries = scratch.keep(asked.select("query_id", (-F.col("item_id") - 1).alias("item_id")))  # edited copies: negative ids
+        both = scratch.keep(cuboids.unionByName(_reordered(cuboids.join(asked.select("item_id"), "item_id", "left_semi"))))
+        base = asked.select("query_id", "item_id", F.lit(5).alias("base"))
+        near = base.unionByName(near_truth(spark, d, asked)) if name == "lines" else base
+        ratings = scratch.keep(V.simulate_ratings(near))
+        listed = scratch.keep(E.as_series(both))
+        originals = lambda df: df.filter("item_id >= 0")
+        runs = P.as_run(originals(text_content(both, queries)), "content", f"{name}: jaccard", 20)
+        for m in ("dtw", "erp"):
+            runs = runs.unionByName(P.as_run(originals(E.aligned(queries, listed, m)), "content", f"{name}: {m}", 20))
+        part = V.report(scratch.keep(P.filled(scratch.keep(runs), universe, queries, 20)), ratings, queries)
+        reports = part if reports is None else reports.unionByName(part)
+    return reports
+
+
+def _reordered(cuboids):
+    """Copies of items, under negative ids, whose segments stand in another order."""
+    from pyspark.sql import Window as W
+
+    order = W.partitionBy("item_id").orderBy(F.xxhash64("sig_no"), "sig_no")
+    moved = cuboids.select("item_id", "sig_no").distinct().withColumn("place", F.row_number().over(order).cast("int"))
+    return cuboids.join(moved, ["item_id", "sig_no"]).select((-F.col("item_id") - 1).alias("item_id"), F.col("place").alias("sig_no"), "v", "mu_num")
 
 
 def copied_documents(spark, d):
-    """Ten documents with the closest near copies that aren't equal, short ones first."""
-    docs = S.table(spark, d, "documents").filter("n_chars between 200 and 2500").select(F.col("doc_id").alias("item_id"), "text")
+    """Ten documents with the closest near copies that aren't equal, by their first
+    line; as for all source items, short documents only."""
+    docs = S.table(spark, d, "documents").filter("n_chars <= 20000").select(F.col("doc_id").alias("item_id"), "text")
     first = docs.withColumn("head", F.substring_index("text", "\n", 1)).groupBy("head").agg(F.min("item_id").alias("item_id"), F.countDistinct("text").alias("n")).filter("n > 1")
     return first.orderBy("n", "item_id").limit(10).select(F.row_number().over(_by("item_id")).alias("query_id"), "item_id")
 
@@ -343,15 +367,19 @@ def near_truth(spark, d, queries):
 
 
 def text_content(cuboids, queries, theta=0.2):
-    """Mutual matching of lines by the changes of the words' levels. A line is 16
-    quantiles of its changes, and two lines lie apart by the mean difference of
-    their quantiles; a match has at least theta. The query side is ten short
-    documents, compared with blocks of lines in Arrow batches."""
-    lines = E.quantiles(cuboids)
+    """Mutual matching of lines by the changes of the words' levels, on exact
+    distances; a match has at least theta."""
+    lines = Scratch(cuboids.sparkSession, "lines").keep(E.line_signatures(cuboids))
     counts = lines.groupBy("item_id").agg(F.count(F.lit(1)).alias("n"))
     return E.series(E.near_lines(queries, lines, theta), counts)
 
 
+def _full(spark, d, scratch, runs, queries):
+    """Runs of 20 parts a query, those without a score behind."""
+    parts = S.table(spark, d, "part").select(F.col("p_partkey").alias("item_id"))
+    return scratch.keep(P.filled(scratch.keep(runs), parts, queries, 20))
+
+
 @register("w3")
 def w3(spark, d):
     """Weight of the audience score from 0 to 1: both scores are made once."""
@@ -369,8 +397,8 @@ def sweep(spark, d, omegas):
     from pyspark.sql import Window as W
 
     rank = F.row_number().over(W.partitionBy("omega", "query_id").orderBy(F.desc("score"), "item_id"))
-    run = scratch.keep(scored.withColumn("rank", rank).filter("rank <= 20").select(F.format_string("%.1f", "omega").alias("scheme"), "query_id", "rank", "item_id", "score"))
-    return V.report(run, ratings, queries)
+    run = scored.withColumn("rank", rank).filter("rank <= 20").select(F.format_string("%.1f", "omega").alias("scheme"), "query_id", "rank", "item_id", "score")
+    return V.report(_full(spark, d, scratch, run, queries), ratings, queries)
 
 
 def doc_content(spark, d, queries):
@@ -391,7 +419,7 @@ def w4(spark, d):
         approx = H.similarity(queries, H.histograms(items, C.at_k(nodes, ranked, k))).withColumnRenamed("approx", "audience")
         run = P.as_run(P.fuse(content, approx), "fused", f"k={k}", 20)
         runs = run if runs is None else runs.unionByName(run)
-    return V.report(scratch.keep(runs), ratings, queries)
+    return V.report(_full(spark, d, scratch, runs, queries), ratings, queries)
 
 
 @register("w5")
@@ -406,7 +434,7 @@ def w5(spark, d):
     _, parts = X.modalities(spark, d)
     clicks = ratings.groupBy("query_id", "item_id").agg(F.avg("rating").alias("r")).filter("r > 4").select("query_id", "item_id")
     runs = runs.unionByName(P.multimodal(parts, clicks, 20))
-    return V.report(scratch.keep(runs), ratings, queries)
+    return V.report(_full(spark, d, scratch, runs, queries), ratings, queries)
 
 
 @register("w6")
@@ -416,16 +444,17 @@ def w6(spark, d):
     queries = S.source_items(spark, d)
     content = scratch.keep(doc_content(spark, d, queries))
     ratings = scratch.keep(V.simulate_ratings(truth(spark, d, queries)))
-    rows = scratch.keep(S.dated(spark, d, "drift"))
-    state = M.start_state(rows, S.SOURCE_START, S.SOURCE_END, 20)
     runs = None
-    for m in range(4):
-        start = S.SOURCE_END if m == 0 else MONTHS[m - 1]
-        state, _ = M.maintain(state, M.new_connections(rows, start, MONTHS[m]))
-        approx = H.similarity(queries, state.histogram).withColumnRenamed("approx", "audience")
-        run = P.as_run(P.fuse(content, approx), "fused", f"months={m + 1}", 20)
-        runs = run if runs is None else runs.unionByName(run)
-    return V.report(scratch.keep(runs), ratings, queries)
+    for carrier in ("none", "drift"):
+        rows = scratch.keep(S.dated(spark, d, carrier))
+        state = M.start_state(rows, S.SOURCE_START, S.SOURCE_END, 20)
+        for m in range(4):
+            start = S.SOURCE_END if m == 0 else MONTHS[m - 1]
+            state, _ = M.maintain(state, M.new_connections(rows, start, MONTHS[m]))
+            approx = H.similarity(queries, state.histogram).withColumnRenamed("approx", "audience")
+            run = P.as_run(P.fuse(content, approx), "fused", f"{carrier}: months={m + 1}", 20)
+            runs = run if runs is None else runs.unionByName(run)
+    return V.report(_full(spark, d, scratch, runs, queries), ratings, queries)
 
 
 @register("w7")
@@ -479,7 +508,7 @@ def w10(spark, d):
     """Silhouette of extraction and of spectral clustering, for several k."""
     items, nodes, edges = cohort_graph(spark, d)
     scratch = Scratch(spark, "w10")
-    distances = scratch.keep(V.user_distances(items))
+    distances = scratch.keep(V.user_distances(V.sampled_items(items)))
     ranked = scratch.keep(C.hierarchy(nodes, edges))
     parts = None
     for k in (5, 20, 60):
@@ -501,7 +530,7 @@ def w11(spark, d):
     for rule in ("weighted", "average", "max"):
         run = P.as_run(P.fuse(content, audience, rule=rule), "fused", rule, 20)
         runs = run if runs is None else runs.unionByName(run)
-    return V.report(scratch.keep(runs), ratings, queries)
+    return V.report(_full(spark, d, scratch, runs, queries), ratings, queries)
 
 
 @register("w12")
@@ -538,11 +567,35 @@ def w12(spark, d):
 
 @register("w13", "SELECT item_id AS query_id, doc_id AS item_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)")
 def w13(spark, d):
-    """Documents that hold a passage word for word. Candidates meet by the
-    passage's first five words, which are looked for at every word of a text."""
-    passages = S.table(spark, d, "benchmark").filter("text is not null and text <> ''")
-    docs = S.table(spark, d, "documents").filter("text is not null")
-    return docs.join(F.broadcast(passages.select(F.col("item_id").alias("query_id"), F.col("text").alias("passage"))), F.contains("text", "passage")).select("query_id", F.col("doc_id").alias("item_id"))
+    """Documents that hold a passage word for word. They meet by the passage's second
+    to fourth word, which stand whole in any text that holds it; passages of fewer
+    than five words are looked for in every text."""
+    passages = S.table(spark, d, "benchmark").filter("text is not null and text <> ''").select(F.col("item_id").alias("query_id"), F.col("text").alias("passage"), F.split("text", r"\s+").alias("p"))
+    docs = S.table(spark, d, "documents").filter("text is not null").select(F.col("doc_id").alias("item_id"), "text", F.split("text", r"\s+").alias("w"))
+    docs = Scratch(spark, "w13").keep(docs)  # written, or the words would be split again for every key
+    gram = lambda words, at: F.xxhash64(F.array_join(F.slice(words, at, F.lit(3)), " "))
+    keyed = passages.filter(F.size("p") >= 5).select("query_id", "passage", gram("p", F.lit(2)).alias("key"))
+    grams = docs.filter(F.size("w") >= 3).select("item_id", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - 2), lambda i: gram("w", i)))).alias("key"))
+    met = grams.join(keyed, "key").select("query_id", "item_id", "passage").join(docs.select("item_id", "text"), "item_id")
+    short = docs.join(passages.filter(F.size("p") < 5), F.contains("text", "passage"))
+    return met.filter(F.contains("text", "passage")).select("query_id", "item_id").unionByName(short.select("query_id", "item_id"))
+
+
+@register("w13_recall")
+def w13_recall(spark, d):
+    """Share of the documents that hold a passage which a search by shared runs of
+    five words ranks among its first K."""
+    scratch = Scratch(spark, "w13")
+    words = lambda c: F.filter(F.split(F.lower(c), r"\s+"), lambda w: w != "")
+    grams = F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - 4, F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice("w", i, F.lit(5)), " "))))
+    runs = lambda rows: scratch.keep(rows).filter(F.size("w") > 0).select("item_id", F.explode(grams).alias("x"))
+    passages = runs(S.table(spark, d, "benchmark").filter("text is not null").select("item_id", words("text").alias("w"))).withColumnRenamed("item_id", "query_id")
+    docs = runs(S.table(spark, d, "documents").filter("text is not null").select(F.col("doc_id").alias("item_id"), words("text").alias("w")))
+    scores = docs.join(passages, "x").groupBy("query_id", "item_id").agg(F.count(F.lit(1)).cast("double").alias("shared"))
+    run = scratch.keep(P.as_run(scores, "shared", "runs", 20))
+    wanted = scratch.keep(w13(spark, d).distinct())
+    hits = wanted.join(run, ["query_id", "item_id"], "left").withColumn("k", F.explode(F.array(F.lit(1), F.lit(5), F.lit(20))))
+    return hits.groupBy("k").agg(F.count(F.lit(1)).alias("wanted"), F.count_if(F.col("rank") <= F.col("k")).alias("found"))
 
 
 @register("w14")

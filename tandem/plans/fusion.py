@@ -29,6 +29,19 @@ def as_run(scores: DataFrame, score: str, scheme: str, k: int) -> DataFrame:
     return rows.select(F.lit(scheme).alias("scheme"), "query_id", "rank", "item_id", "score")
 
 
+def filled(run: DataFrame, universe: DataFrame, queries: DataFrame, k: int) -> DataFrame:
+    """A run brought to k items a scheme and query by items that it gives no score,
+    in order of their id, so that runs of all schemes are judged at the same length."""
+    first = universe.select("item_id").distinct().orderBy("item_id").limit(2 * k + 1)  # at most k of them are in the run already
+    asked = queries.select("query_id", F.col("item_id").alias("asked"))
+    spare = run.select("scheme").distinct().crossJoin(F.broadcast(asked)).crossJoin(F.broadcast(first)).filter("item_id <> asked")  # schemes by queries by 2 k + 1
+    spare = spare.join(run, ["scheme", "query_id", "item_id"], "left_anti")
+    have = run.groupBy("scheme", "query_id").agg(F.count(F.lit(1)).alias("have"))
+    place = F.row_number().over(W.partitionBy("scheme", "query_id").orderBy("item_id"))
+    more = spare.withColumn("place", place).join(have, ["scheme", "query_id"], "left").withColumn("rank", (F.col("place") + F.coalesce("have", F.lit(0))).cast("int")).filter(F.col("rank") <= k)
+    return run.unionByName(more.select("scheme", "query_id", "rank", "item_id", F.lit(0.0).alias("score")))
+
+
 def exhaustive(queries: DataFrame, content: DataFrame, items: DataFrame, k: int, omega: float = OMEGA, rule: str = "weighted", scheme: str = "fused") -> DataFrame:
     """Top k of all items by the fused score, in one plan."""
     audience = jaccard(queries, items).withColumnRenamed("jaccard", "audience")
@@ -118,25 +131,18 @@ def jaccard_of(pairs: DataFrame, items: DataFrame) -> DataFrame:
 def text_scores(queries: DataFrame, docs: DataFrame, features: int = 1 << 14) -> DataFrame:
     """Cosine of TF-IDF vectors, by a join on the term: (query_id, item_id, s)."""
     from pyspark.ml.feature import IDF, HashingTF, RegexTokenizer
+    from pyspark.ml.functions import vector_to_array
 
     words = RegexTokenizer(inputCol="text", outputCol="words", pattern=r"\s+").transform(docs.filter("text is not null"))
     tf = HashingTF(inputCol="words", outputCol="tf", numFeatures=features).transform(words)
     vectors = IDF(inputCol="tf", outputCol="v").fit(tf).transform(tf)
-    entries = vectors.select(F.col("doc_id").alias("item_id"), F.explode(_entries("v")).alias("e")).select("item_id", "e.term", "e.x").filter("x > 0")
+    entries = vectors.select(F.col("doc_id").alias("item_id"), F.posexplode(vector_to_array("v")).alias("term", "x")).filter("x > 0")
     norm = entries.groupBy("item_id").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("norm"))
     unit = entries.join(norm, "item_id").select("item_id", "term", (F.col("x") / F.col("norm")).alias("x"))
     asked = queries.join(unit, "item_id").select("query_id", F.col("item_id").alias("asked"), "term", F.col("x").alias("y"))
     return unit.join(F.broadcast(asked), "term").filter("item_id <> asked").groupBy("query_id", "item_id").agg(F.sum(F.col("x") * F.col("y")).alias("s"))
 
 
-def _entries(column: str):
-    @F.udf("array<struct<term:int,x:double>>")
-    def entries(v):
-        return list(zip(map(int, v.indices), map(float, v.values), strict=True))
-
-    return entries(column)
-
-
 def overlap_scores(queries: DataFrame, bins: DataFrame) -> DataFrame:
     """Histogram intersection of normalised (item_id, bin, share)."""
     asked = queries.join(bins, "item_id").select("query_id", F.col("item_id").alias("asked"), "bin", F.col("share").alias("y"))
