@@ -78,6 +78,26 @@ def signature_pairs(queries: DataFrame, wide: DataFrame, n: int, theta: float |
     return rows if theta is None else rows.filter(F.col("simc") >= theta)
 
 
+def pair_signatures(pairs: DataFrame, queries: DataFrame, wide: DataFrame, n: int) -> DataFrame:
+    """signature_pairs of given (query_id, item_id) only."""
+    value = [f"c{t}" for t in range(n)] + ["mass", "moment"]
+    left = queries.join(wide, "item_id").select("query_id", F.col("item_id").alias("asked"), F.col("sig_no").alias("left_sig"), *[F.col(c).alias(f"l_{c}") for c in value])
+    right = pairs.select("query_id", "item_id").join(wide, "item_id").select("query_id", "item_id", F.col("sig_no").alias("right_sig"), *[F.col(c).alias(f"r_{c}") for c in value])
+    return right.join(left, "query_id").select("query_id", "asked", "item_id", "left_sig", "right_sig", similarity(emd_exact(n)).alias("simc"))
+
+
+def series_bound(queries: DataFrame, wide: DataFrame) -> DataFrame:
+    """(query_id, item_id, upper): no one-to-one series score is above this.
+    Each query signature adds at most what the nearest mean allows, and the
+    denominator is at least the longer series; no distance is worked out."""
+    mean = (F.col("moment") / F.col("mass")).alias("mean")
+    counted = wide.select("item_id", "sig_no", mean, F.count(F.lit(1)).over(W.partitionBy("item_id")).alias("n"))
+    left = queries.join(counted, "item_id").select("query_id", F.col("item_id").alias("asked"), F.col("sig_no").alias("left_sig"), F.col("mean").alias("lm"), F.col("n").alias("m"))
+    met = counted.join(F.broadcast(left), F.col("item_id") != F.col("asked"))  # a signature a year of ten items
+    best = met.groupBy("query_id", "item_id", "left_sig", "n", "m").agg(F.max(similarity(F.abs(F.col("mean") - F.col("lm")))).alias("s"))
+    return best.groupBy("query_id", "item_id", "n", "m").agg(F.sum("s").alias("s")).select("query_id", "item_id", (F.col("s") / F.greatest("n", "m") + 1e-9).alias("upper"))
+
+
 def series(pairs: DataFrame, counts: DataFrame, matching: str = "mutual") -> DataFrame:
     """(query_id, item_id, content, matches) from signature pairs of at least
     theta. counts: (item_id, n).

@@ -7,6 +7,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from tandem.sources.scratch import Scratch
+
 TREES, HASHES, BITS = 4, 8, 7
 
 
@@ -44,12 +46,23 @@ def z_order(hashes: list[Column], bits: int = BITS) -> Column:
     bits interleaved, highest first; hashes * bits is at most 63."""
     if len(hashes) * bits > 63:
         raise ValueError("the key has 63 bits at most")
-    half, top = 1 << (bits - 1), (1 << bits) - 1
+    half, top, apart = 1 << (bits - 1), (1 << bits) - 1, len(hashes)
     moved = [F.least(F.greatest(h + half, F.lit(0)), F.lit(top)).cast("long") for h in hashes]
-    key = F.lit(0).cast("long")
-    for bit in range(bits - 1, -1, -1):
+    if bits <= apart - 1:
+        # one product copies a value at every multiple of apart - 1; bit j of copy j stands at
+        # apart * j and no two bits share a place, so a mask leaves the bits spread
+        copies, mask = sum(1 << (apart - 1) * j for j in range(bits)), sum(1 << apart * j for j in range(bits))
+        spread = [(h * F.lit(copies)).bitwiseAND(F.lit(mask)) for h in moved]
+    else:
+        spread = []
         for h in moved:
-            key = F.shiftleft(key, 1).bitwiseOR(F.shiftright(h, bit).bitwiseAND(F.lit(1)))
+            wide = F.lit(0).cast("long")
+            for j in range(bits):
+                wide = wide.bitwiseOR(F.shiftleft(F.shiftright(h, j).bitwiseAND(F.lit(1)), apart * j))
+            spread.append(wide)
+    key = F.lit(0).cast("long")
+    for i, s in enumerate(spread):
+        key = key.bitwiseOR(F.shiftleft(s, apart - 1 - i))
     return key
 
 
@@ -57,10 +70,12 @@ def build(embedded: DataFrame, width: float, trees: int = TREES, hashes: int = H
     """(tree, z, item_id, sig_no), range-partitioned and sorted by tree and
     key, so that the files' least and greatest keys stand for a tree's inner nodes."""
     a, b = coefficients(trees, hashes, dims, width, seed)
-    # hashes first, keys behind the explode: each hash is then computed once, not once a bit
-    hashed = F.array(*[F.struct(F.lit(t).alias("tree"), *[h.alias(f"h{i}") for i, h in enumerate(l1_hash(F.col("vec"), a[t], b[t], width))]) for t in range(trees)])
-    rows = embedded.select("item_id", "sig_no", F.explode(hashed).alias("k")).select("item_id", "sig_no", "k.*")
-    rows = rows.select("tree", z_order([F.col(f"h{i}") for i in range(hashes)], bits).alias("z"), "item_id", "sig_no")
+    # the coefficients as one literal: unrolled sums of all trees exceed what a generated method may hold
+    literal = F.array(*[F.array(*[F.struct(F.array(*[F.lit(float(c)) for c in a[t, h]]).alias("a"), F.lit(float(b[t, h])).alias("b")) for h in range(hashes)]) for t in range(trees)])
+    rows = embedded.select("item_id", "sig_no", "vec", F.posexplode(literal).alias("tree", "rows"))
+    value = F.transform("rows", lambda r: F.floor(F.aggregate(F.zip_with(r["a"], "vec", lambda c, x: c * x), r["b"], lambda s, x: s + x) / width).cast("long"))
+    rows = rows.select("tree", "item_id", "sig_no", value.alias("h"))
+    rows = rows.select("tree", z_order([F.col("h")[i] for i in range(hashes)], bits).alias("z"), "item_id", "sig_no")
     return rows.repartitionByRange("tree", "z").sortWithinPartitions("tree", "z", "item_id", "sig_no")
 
 
@@ -70,16 +85,35 @@ def common_prefix(a: Column, b: Column, total_bits: int) -> Column:
     return F.when(x == 0, total_bits).otherwise(total_bits - F.length(F.bin(x))).cast("int")
 
 
-def prefix_candidates(queries: DataFrame, index: DataFrame, total_bits: int, least_prefix: int = 8, step: int = 8, per_query: int | None = None) -> DataFrame:
-    """(query_id, item_id, prefix_len, rank): items by the longest prefix
-    that any of their entries shares with any of the query's, all signatures of a
-    query at once. Entries meet by equal leading bits, at least `least_prefix`."""
-    asked = queries.join(index, "item_id").select("query_id", F.col("item_id").alias("asked"), "tree", F.col("z").alias("qz"))
-    lead = lambda c: F.shiftright(c, total_bits - least_prefix)
-    met = index.withColumn("lead", lead("z")).join(asked.withColumn("lead", lead("qz")), ["tree", "lead"]).filter("item_id <> asked")
-    best = met.groupBy("query_id", "item_id").agg(F.max(common_prefix(F.col("z"), F.col("qz"), total_bits)).alias("prefix_len"))
-    ranked = best.withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy(F.desc("prefix_len"), "item_id")))
-    return ranked if per_query is None else ranked.filter(F.col("rank") <= per_query)
+#: Lengths of prefix by which entries meet, longest first.
+STEP, WANTED = 8, 200
+
+
+def prefix_candidates(queries: DataFrame, index: DataFrame, total_bits: int, wanted: int = WANTED, step: int = STEP, scratch: Scratch | None = None) -> DataFrame:
+    """(query_id, item_id, prefix_len, rank): items by next-longest prefix,
+    for all signatures of all queries at once.
+
+    Entries meet a query's by equal leading bits of their tree's key, all bits first
+    and `step` fewer each round, until every query has `wanted` items or no bit is
+    left. prefix_len is the longest prefix that an item shares; the rank goes by the
+    prefixes that its entries share with each query signature in each tree, summed
+    over the signatures of both."""
+    scratch = scratch or Scratch(index.sparkSession, "prefix")
+    sizes = index.filter("tree = 0").groupBy("item_id").agg(F.count(F.lit(1)).alias("n"))
+    asked = scratch.keep(queries.join(index, "item_id").select("query_id", F.col("item_id").alias("asked"), F.col("sig_no").alias("left_sig"), "tree", F.col("z").alias("qz")))
+    many = queries.join(asked.select("query_id").distinct(), "query_id", "left_semi").count()
+    for bits in range(total_bits, -1, -step):
+        lead = lambda c: F.shiftright(c, total_bits - bits)  # noqa: B023, E731
+        met = index.withColumn("lead", lead("z")).join(asked.withColumn("lead", lead("qz")), ["tree", "lead"]).filter("item_id <> asked")
+        best = met.groupBy("query_id", "asked", "item_id", "left_sig", "tree").agg(F.max(common_prefix(F.col("z"), F.col("qz"), total_bits)).alias("p"))
+        found = scratch.keep(best.groupBy("query_id", "asked", "item_id").agg(F.max("p").alias("prefix_len"), F.sum("p").alias("shared")))
+        enough = found.groupBy("query_id").agg(F.count(F.lit(1)).alias("items")).filter(F.col("items") >= wanted).count()
+        if enough >= many or bits < step:
+            break
+        scratch.drop(found)
+    both = found.join(sizes, "item_id").join(sizes.select(F.col("item_id").alias("asked"), F.col("n").alias("m")), "asked")
+    order = W.partitionBy("query_id").orderBy(F.desc(F.col("shared") / (F.col("n") + F.col("m"))), "item_id")
+    return both.select("query_id", "item_id", "prefix_len", F.row_number().over(order).alias("rank"))
 
 
 def positions(index: DataFrame, total_bits: int, lead_bits: int) -> DataFrame:

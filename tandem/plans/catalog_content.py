@@ -305,11 +305,17 @@ def m19(spark, d):
     return rows.withColumn("prefix_len", Z.common_prefix(F.col("a"), F.col("b"), 12))
 
 
-_PREFIX = f"""met AS (
-  SELECT query_id, e.item_id, xor(e.z, q.z) AS x FROM sources s JOIN zindex q ON q.item_id = s.item_id
-  JOIN zindex e ON e.tree = q.tree AND e.item_id <> s.item_id AND (e.z >> {TOTAL_BITS - 8}) = (q.z >> {TOTAL_BITS - 8})),
-best AS (SELECT query_id, item_id, CAST(max(CASE WHEN x = 0 THEN {TOTAL_BITS} ELSE {TOTAL_BITS} - length(bin(x)) END) AS INT) AS prefix_len FROM met GROUP BY 1, 2),
-candidates AS (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY prefix_len DESC, item_id) AS INT) AS rank FROM best)"""
+_PREFIX = f"""met AS MATERIALIZED (
+  SELECT query_id, s.item_id AS asked, e.item_id, q.sig_no AS left_sig, e.tree, max(CASE WHEN e.z = q.z THEN {TOTAL_BITS} ELSE {TOTAL_BITS} - length(bin(xor(e.z, q.z))) END) AS p
+  FROM sources s JOIN zindex q ON q.item_id = s.item_id JOIN zindex e ON e.tree = q.tree AND e.item_id <> s.item_id GROUP BY ALL),
+best AS (SELECT query_id, item_id, max(p) AS p FROM met GROUP BY 1, 2),
+rounds AS (SELECT bits, min(n) AS least FROM (SELECT bits, query_id, count(*) FILTER (WHERE p >= bits) AS n FROM best, (SELECT unnest(generate_series({TOTAL_BITS % Z.STEP}, {TOTAL_BITS}, {Z.STEP})) AS bits) GROUP BY 1, 2) GROUP BY 1),
+stop_ AS (SELECT coalesce(max(bits) FILTER (WHERE least >= {Z.WANTED}), min(bits)) AS bits FROM rounds),
+sig_counts AS (SELECT item_id, count(*) AS n FROM zindex WHERE tree = 0 GROUP BY 1),
+candidates AS (
+  SELECT query_id, b.item_id, prefix_len, CAST(row_number() OVER (PARTITION BY query_id ORDER BY shared::DOUBLE / (x.n + y.n)::DOUBLE DESC, b.item_id) AS INT) AS rank
+  FROM (SELECT query_id, asked, item_id, CAST(max(p) AS INT) AS prefix_len, sum(p) AS shared FROM met, stop_ WHERE p >= bits GROUP BY 1, 2, 3) b
+  JOIN sig_counts x ON x.item_id = b.item_id JOIN sig_counts y ON y.item_id = asked)"""
 
 
 @register("m20", f"{Z_HEAD}, {S.SQL_SOURCES}, {_PREFIX} SELECT query_id, item_id, prefix_len, rank FROM candidates")
@@ -323,10 +329,24 @@ def m20_neighbours(spark, d):
     return Z.neighbours(Scratch(spark, "zindex").keep(index(spark, d)), S.source_items(spark, d), TOTAL_BITS)
 
 
-@register("m21")
+_TOP_CONTENT = f"{PAIRS}, {content_sql()}, top_ AS (SELECT query_id, item_id FROM ({ranked_sql('content', 'content', 'content_only')}))"
+
+
+@register(
+    "m21",
+    f"""{Z_HEAD}, {S.SQL_SOURCES}, {_PREFIX}, wide AS (SELECT item_id, sig_no, sum(mu_num) AS mass, sum(v * mu_num) AS moment, {_C} FROM cuboids GROUP BY 1, 2),
+counts AS (SELECT item_id, count(*) AS n FROM wide GROUP BY 1), {_TOP_CONTENT}, seen AS (SELECT query_id, count(*) AS candidates FROM candidates GROUP BY 1)
+SELECT t.query_id, count(*) AS wanted, count(c.item_id) AS found, any_value(s.candidates) AS candidates, (SELECT count(*) FROM sig_counts) - 1 AS items
+FROM top_ t LEFT JOIN candidates c USING (query_id, item_id) JOIN seen s USING (query_id) GROUP BY 1""",
+)
 def m21(spark, d):
-    """Recall of the index: share of the ten best items by content among its candidates."""
-    return Z.recall(m20(spark, d), b1(spark, d))
+    """Recall of the index: how many of the ten best items by content are among its
+    candidates, and how many candidates of how many items there are."""
+    scratch = Scratch(spark, "m21")
+    found = scratch.keep(m20(spark, d))
+    seen = found.groupBy("query_id").agg(F.count(F.lit(1)).alias("candidates"))
+    items = wide(spark, d).select("item_id").distinct().agg((F.count(F.lit(1)) - 1).alias("items"))
+    return Z.recall(found, b1(spark, d)).join(seen, "query_id").crossJoin(F.broadcast(items)).select("query_id", "wanted", "found", "candidates", "items")  # one row
 
 
 # M48-M54, B2-B6 ------------------------------------------------------------------
@@ -363,18 +383,17 @@ COHORT_FULL = f"WITH {COHORT}, {SHIP}, {S.SQL_SOURCES}, {PAIRS}, {content_sql()}
 
 
 def searched(spark, d, stop):
-    items, members = cohort_members(spark, d)
-    queries = S.source_items(spark, d)
+    """Contents are scored for the candidates of a round only; items that the index
+    has not met come in the order of their histogram score."""
+    items, members = cohort_members(spark, d, 60)
     scratch = Scratch(spark, "m52")
-    scores = scratch.keep(content(spark, d))
+    queries, rows = scratch.keep(S.source_items(spark, d)), scratch.keep(wide(spark, d))
+    numbers = scratch.keep(counts(rows))
+    score = lambda pairs: E.series(E.pair_signatures(pairs, queries, rows, N_POINTS), numbers)
     candidates = scratch.keep(m20(spark, d))
-    upper = scores.select("query_id", "item_id", F.lit(1.0).alias("upper"))
+    upper = scratch.keep(E.series_bound(queries, rows))
     postings = scratch.keep(H.histograms(items, members))
-    pairs_scores = lambda pairs: scores.join(pairs, ["query_id", "item_id"], "left_semi")
-    every = upper.join(candidates.select("query_id", "item_id", "rank"), ["query_id", "item_id"], "left")
-    # items that share no prefix come last, in order of their number
-    last = every.select("query_id", "item_id", F.row_number().over(W.partitionBy("query_id").orderBy(F.col("rank").asc_nulls_last(), "item_id")).alias("rank"))
-    return P.search(queries, pairs_scores, last if stop == "bound" else candidates, items, postings, TOP, stop=stop)
+    return P.search(queries, score, candidates, items, postings, TOP, stop=stop, content_bound=upper)
 
 
 @register("m52", f"{COHORT_FULL} {ranked_sql('fused', _RULES['weighted'], 'search')}".replace("SELECT query_id, item_id, round(", "SELECT query_id, item_id, round("))
@@ -382,6 +401,14 @@ def m52(spark, d):
     return searched(spark, d, "bound")[0]
 
 
+@register("m52_work")
+def m52_work(spark, d):
+    """Pairs that the search scores, of those that the exhaustive form scores."""
+    _, stats = searched(spark, d, "bound")
+    every = wide(spark, d).select("item_id").distinct().count() - 1
+    return spark.createDataFrame([(stats["rounds"], stats["scored"], every * 10)], "rounds int, scored long, exhaustive long")
+
+
 register("m52_rounds")(lambda spark, d: searched(spark, d, "rounds")[0])
 FUSED_RUN = f"{FULL} {ranked_sql('fused', _RULES['weighted'], 'fused')}"
 

@@ -72,14 +72,21 @@ def search(queries: DataFrame, content_scores, content_candidates: DataFrame, it
     scratch = Scratch(spark, "search")
     bounds = scratch.keep(audience_candidates(queries, postings).select("query_id", "item_id", "approx", F.col("rank").alias("arank")))
     found = scratch.keep(content_candidates.select("query_id", "item_id", F.col("rank").alias("crank")))
-    every = bounds.select("query_id", "item_id").unionByName(found.select("query_id", "item_id")).distinct()
+    every = bounds.select("query_id", "item_id").unionByName(found.select("query_id", "item_id"))
+    if content_bound is not None:  # items that neither generator has met can still have a content score
+        every = every.unionByName(content_bound.select("query_id", "item_id"))
+    every = every.distinct()
     upper = F.lit(1.0) if content_bound is None else F.coalesce("upper", F.lit(0.0))
     plan = every.join(bounds, ["query_id", "item_id"], "left").join(found, ["query_id", "item_id"], "left")
     if content_bound is not None:
         plan = plan.join(content_bound, ["query_id", "item_id"], "left")
     reach = (1 - omega) * upper + omega * F.coalesce("approx", F.lit(0.0))
-    turn = F.least(F.coalesce("arank", F.lit(1 << 40)), F.coalesce("crank", F.lit(1 << 40)))
-    plan = scratch.keep(plan.select("query_id", "item_id", reach.alias("reach"), turn.alias("turn")))
+    early = F.least(F.coalesce("arank", F.lit(1 << 40)), F.coalesce("crank", F.lit(1 << 40)))
+    # the safe rule may take candidates by their bound, which interleaves both kinds best
+    order = [F.desc("reach")] if stop == "bound" and content_bound is not None else []
+    plan = plan.select("query_id", "item_id", reach.alias("reach"), early.alias("early"))
+    turn = F.row_number().over(W.partitionBy("query_id").orderBy(*order, "early", "item_id"))
+    plan = scratch.keep(plan.select("query_id", "item_id", "reach", turn.alias("turn")))
     open_queries = scratch.keep(queries.select("query_id", "item_id"))
     best, scored, low, size, rounds = None, 0, 0, first, 0
     while rounds < max_rounds:
