@@ -16,7 +16,8 @@ from pyspark.sql import functions as F
 
 from tandem.operators.audience import interest_graph
 from tandem.operators.communities import _Sets, components, dictionary, forest
-from tandem.operators.histogram import histograms
+from tandem.operators.histogram import histograms, postings
+from tandem.operators.namehash import chains, name_hash, table_size
 from tandem.sources.scratch import Scratch
 
 
@@ -26,6 +27,9 @@ class State:
     edges: DataFrame  # surviving graph
     audience: DataFrame  # (item_id, user)
     histogram: DataFrame  # sparse
+    chains: DataFrame  # (bucket, chain) of the look-up table of `size` buckets
+    postings: DataFrame  # (community, item_id, cnt)
+    size: int
     w: int
     k: int
 
@@ -112,15 +116,29 @@ def split_until(membership: DataFrame, edges: DataFrame, candidates: list[int],
     return rest.select("user", "community").unionByName(moved), cuts
 
 
-def apply_changes(state: State, membership: DataFrame, scratch: Scratch) -> tuple[DataFrame, int, int]:
-    """Histograms of the items that touched users are interested in; all
-    others stay as they are. Returns it with the numbers of touched users, items."""
+@dataclass
+class Applied:
+    histogram: DataFrame
+    chains: DataFrame
+    postings: DataFrame
+    users: int
+    items: int
+
+
+def apply_changes(state: State, membership: DataFrame, scratch: Scratch) -> Applied:
+    """What depends on touched users is made anew, all else stays as it is:
+    histograms and postings of the items that they are interested in, and the
+    chains of their buckets."""
     after = membership.select("user", F.col("community").alias("now"))
     touched = scratch.keep(after.join(state.membership, "user", "left").filter(~F.col("now").eqNullSafe(F.col("community"))).select("user"))
     items = scratch.keep(state.audience.join(touched, "user", "left_semi").select("item_id").distinct())
-    fresh = histograms(state.audience.join(items, "item_id", "left_semi"), membership)
-    same = state.histogram.join(items, "item_id", "left_anti")
-    return same.unionByName(fresh.select("item_id", "community", "cnt")), touched.count(), items.count()
+    fresh = scratch.keep(histograms(state.audience.join(items, "item_id", "left_semi"), membership))
+    buckets = scratch.keep(touched.select(name_hash(F.col("user"), state.size).alias("bucket")).distinct())
+    moved = membership.withColumn("bucket", name_hash(F.col("user"), state.size)).join(buckets, "bucket", "left_semi").select("user", "community")
+    chain_rows = state.chains.join(buckets, "bucket", "left_anti").unionByName(chains(moved, state.size))
+    histogram = state.histogram.join(items, "item_id", "left_anti").unionByName(fresh)
+    lists = state.postings.join(items, "item_id", "left_anti").select("community", "item_id", "cnt").unionByName(fresh.select("community", "item_id", "cnt"))
+    return Applied(scratch.keep(histogram), scratch.keep(chain_rows), scratch.keep(lists), touched.count(), items.count())
 
 
 def maintain(state: State, new: DataFrame, rule: str = "flagged", scratch: Scratch | None = None) -> tuple[State, dict]:
@@ -137,8 +155,7 @@ def maintain(state: State, new: DataFrame, rule: str = "flagged", scratch: Scrat
     graph = scratch.keep(add_edges(state.edges, new))
     membership, cuts = split_until(merged, graph, list(candidates), state.k, scratch)
     membership = scratch.keep(membership)
-    histogram, users, items = apply_changes(state, membership, scratch)
-    histogram = scratch.keep(histogram)
+    applied = apply_changes(state, membership, scratch)
     sizes = {r[0]: r[1] for r in merged.groupBy("community").count().collect()}
     unions = sorted({n for o, n in ids.items() if o != n})
     per = {r[0]: r[1] for r in state.audience.join(merged, "user").groupBy("community").agg(F.countDistinct("item_id")).collect()}
@@ -153,10 +170,10 @@ def maintain(state: State, new: DataFrame, rule: str = "flagged", scratch: Scrat
         "cuts": cuts,
         "split_users": sum(sizes.get(c, 0) for c in candidates) if cuts else 0,
         "split_items": sum(per.get(c, 0) for c in candidates) if cuts else 0,
-        "touched_users": users,
-        "touched_items": items,
+        "touched_users": applied.users,
+        "touched_items": applied.items,
     }
-    return State(membership, graph, state.audience, histogram, state.w, state.k), stats
+    return State(membership, graph, state.audience, applied.histogram, applied.chains, applied.postings, state.size, state.w, state.k), stats
 
 
 def update_cost(stats: dict, look_up: float = 1.0, index: float = 1.0, vector: float = 1.0, check: float = 1.0) -> float:
@@ -219,7 +236,10 @@ def start_state(interactions: DataFrame, start: str, end: str, k: int) -> State:
     ranked = scratch.keep(hierarchy(nodes, edges))
     membership = scratch.keep(at_k(nodes, ranked, k))
     cut = last_cut(ranked, nodes, k)
-    return State(membership, scratch.keep(surviving(edges, cut)), items, scratch.keep(histograms(items, membership)), lightest_surviving(edges, cut) or 0, k)
+    histogram = scratch.keep(histograms(items, membership))
+    size = table_size(nodes.count())
+    table = scratch.keep(chains(membership, size))
+    return State(membership, scratch.keep(surviving(edges, cut)), items, histogram, table, scratch.keep(postings(histogram)), size, lightest_surviving(edges, cut) or 0, k)
 
 
 __all__ = ["State", "agreement", "calibrate", "dictionary", "maintain", "rebuild", "start_state", "update_cost"]

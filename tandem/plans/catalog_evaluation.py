@@ -112,6 +112,19 @@ def m42(spark, d):
     return maintained(spark, d, 20, 1, "none")[1].histogram
 
 
+@register("m42_postings", f"{Q.SPLIT} SELECT coalesce(community, 0) AS community, item_id, count(*) AS cnt FROM audience LEFT JOIN members USING (usr) GROUP BY 1, 2")
+def m42_postings(spark, d):
+    """The inverted lists after one month, touched items anew and others kept."""
+    return maintained(spark, d, 20, 1, "none")[1].postings
+
+
+@register("m42_chains", f"{Q.SPLIT} SELECT usr AS \"user\", community FROM members")
+def m42_chains(spark, d):
+    """What the look-up table says of every user after one month."""
+    state = maintained(spark, d, 20, 1, "none")[1]
+    return namehash.lookup(state.membership.select("user"), state.chains, state.size).select("user", "community")
+
+
 register("m43")(lambda spark, d: _stats(spark, maintained(spark, d, 20, 4, "none")[2]))
 register("m43_faded")(lambda spark, d: _stats(spark, maintained(spark, d, 20, 2, "none", "faded")[2]))
 register("m44", f"{Q.REBUILT} SELECT usr AS \"user\", community FROM members")(lambda spark, d: M.rebuild(S.dated(spark, d), MONTHS[0], 20))
@@ -457,38 +470,66 @@ def w6(spark, d):
     return V.report(_full(spark, d, scratch, runs, queries), ratings, queries)
 
 
-@register("w7")
-def w7(spark, d):
-    """Counted comparisons of the three levels of optimisation, by share of items.
-    Look-ups of the asked items' users are run and their comparisons summed."""
-    items, members = cohort_members(spark, d, 60)
-    scratch = Scratch(spark, "w7")
+def levels(spark, d, k=60):
+    """For 25 to 100 % of the items: what is built before anyone asks, written once
+    (audiences, histograms, chains, content scores), and the three levels as
+    functions of it that answer all source items."""
+    scratch = Scratch(spark, "levels")
+    items, members = cohort_members(spark, d, k)
     items, members = scratch.keep(items), scratch.keep(members)
-    users = scratch.keep(S.source_items(spark, d).join(items, "item_id").select("user"))
-    compared = lambda found: int(found.agg(F.coalesce(F.sum("compared"), F.lit(0))).first()[0])
-    scanned, hashed = compared(namehash.lookup_scan(users, members)), compared(namehash.lookup(users, namehash.chains(members, X.SIZE), X.SIZE))
-    parts = None
+    queries = scratch.keep(S.source_items(spark, d))
+    histograms, size = scratch.keep(H.histograms(items, members)), namehash.table_size(members.count())
+    table, wide = scratch.keep(namehash.chains(members, size)), scratch.keep(X.wide(spark, d))
+    asked = scratch.keep(queries.join(items, "item_id").select("item_id", "user"))
+
     for share in (1, 2, 3, 4):
-        some = items.filter(F.col("item_id") % 4 < share)
-        sizes = some.groupBy("item_id").agg(F.count(F.lit(1)).alias("n"))
-        asked = S.source_items(spark, d).join(items.groupBy("item_id").agg(F.count(F.lit(1)).alias("m")), "item_id").agg(F.sum("m").alias("users"), F.count(F.lit(1)).alias("queries"))
-        total = sizes.agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("items")).crossJoin(asked)
-        part = total.select(
-            F.lit(share * 25).alias("percent"),
-            (F.col("n") * F.col("users")).cast("long").alias("exact"),
-            (F.col("items") * F.col("queries") * 60 + F.lit(scanned)).cast("long").alias("histogram"),
-            (F.col("items") * F.col("queries") * 60 + F.lit(hashed)).cast("long").alias("hashed"),
-        )
-        parts = part if parts is None else parts.unionByName(part)
-    return parts
+        part = lambda df, s=share: df.filter(F.col("item_id") % 4 < s).unionByName(df.filter(F.col("item_id") % 4 >= s).join(F.broadcast(queries.select("item_id")), "item_id", "left_semi"))
+        some, rows, sparse = scratch.keep(part(items)), scratch.keep(part(wide)), scratch.keep(part(histograms))
+        content = lambda r=rows: E.series(E.signature_pairs(queries, r, X.N_POINTS), X.counts(r))
+
+        def vectors(look_up, sparse=sparse):
+            found = look_up(asked.select("user").distinct())
+            own = H.histograms(asked, found.select("user", "community"))
+            return H.similarity(queries, sparse.join(F.broadcast(queries.select("item_id")), "item_id", "left_anti").unionByName(own)).withColumnRenamed("approx", "audience")
+
+        yield share * 25, {
+            "content": content,
+            "exact": lambda s=some: A.jaccard(queries, s).withColumnRenamed("jaccard", "audience"),
+            "histogram": lambda v=vectors: v(lambda users: namehash.lookup_scan(users, members)),
+            "hashed": lambda v=vectors: v(lambda users: namehash.lookup(users, table, size)),
+        }, (some, queries, asked, members, table, size)
+
+
+@register("w7")
+def w7(spark, d):
+    """The three levels of optimisation by share of items: seconds a recommendation
+    (its audience part; the content part is the same for all), and the comparisons
+    of users or names, those of look-ups counted while they run."""
+    rows = []
+    for percent, score, (some, queries, asked, members, table, size) in levels(spark, d):
+        for level in ("exact", "histogram", "hashed"):
+            _timed(score[level]())  # warm
+        seconds = {level: min(_timed(score[level]()) for _ in range(2)) / 10 for level in ("exact", "histogram", "hashed")}
+        n = {r["item_id"]: r["n"] for r in queries.join(some, "item_id").groupBy("item_id").agg(F.count(F.lit(1)).alias("n")).collect()}  # ten items
+        total, count = some.count(), some.select("item_id").distinct().count()
+        compared = lambda found: int(found.agg(F.coalesce(F.sum("compared"), F.lit(0))).first()[0])
+        work = {"exact": sum(n.values()) * total, "histogram": count * 10 * 60 + compared(namehash.lookup_scan(asked.select("user"), members)), "hashed": count * 10 * 60 + compared(namehash.lookup(asked.select("user"), table, size))}
+        rows += [(percent, level, float(seconds[level]), int(work[level])) for level in work]
+    return _rows(spark, rows, "percent int, level string, seconds double, comparisons long")
 
 
 @register("w8")
 def w8(spark, d):
-    """Seconds of the hashed fused scheme and of content alone."""
-    from tandem.registry import QUERIES
-
-    return _rows(spark, [(s, _timed(QUERIES[s](spark, d))) for s in ("b1", "b3b")], "scheme string, seconds double")
+    """Seconds a recommendation of the hashed fused scheme and of content alone, by
+    share of items, on what is built before."""
+    rows = []
+    for percent, score, _ in levels(spark, d):
+        alone = lambda c=score["content"]: P.as_run(c(), "content", "content_only", 10)
+        fused = lambda c=score["content"], a=score["hashed"]: P.as_run(P.fuse(c(), a()), "fused", "fused_hashed", 10)
+        for scheme, run in (("content_only", alone), ("fused_hashed", fused)):
+            _timed(run())
+            rows.append((percent, scheme, float(min(_timed(run()) for _ in range(2)) / 10)))
+    return _rows(spark, rows, "percent int, scheme string, seconds double")
 
 
 @register("w9")

@@ -96,3 +96,28 @@ def test_replay_refreshes_and_returns():
     seen = {}
     assert K.replay(seen, [(0, 1), (1, 2), (2, 1), (11, 3)], 10) == [(1, 2, 1, 1), (1, 2, -1, 11), (1, 3, 1, 11)]
     assert seen == {1: 2, 3: 11} and K.expire(seen, 12, 10) == [(1, 3, -1, 12)] and seen == {3: 11}
+
+
+def test_maintained_stream_goes_on_after_a_restart(spark, tmp_path):
+    from tandem.operators import maintenance as M
+
+    rows = [(i, f"u{(i * 7 + j * j) % 12}", "2024-01-0" + str(1 + i % 9)) for i in range(40) for j in range(4)]
+    base = spark.createDataFrame(rows, "item_id long, user string, day string").select("item_id", "user", F.col("day").cast("timestamp").alias("ts"))
+    state = M.start_state(base, "2024-01-01", "2024-01-06", 4)
+    periods = [base.filter(f"day(ts) = {day}").select("item_id", "user") for day in (6, 7, 8)]
+
+    def run(root, parts, start):
+        for n, p in enumerate(parts):
+            p.coalesce(1).write.mode("append").parquet(f"{root}/periods")
+        return T.maintain_stream(spark, f"{root}/periods", "item_id long, user string", start, f"{root}/state")[0]
+
+    whole = run(tmp_path / "a", periods, state)
+    run(tmp_path / "b", periods[:1], state)
+    again = run(tmp_path / "b", periods[1:], None)  # a new driver has no state in memory
+    for name in ("membership", "edges", "histogram", "chains", "postings"):
+        one, two = getattr(whole, name), getattr(again, name)
+        assert sorted(map(str, one.collect())) == sorted(map(str, two.select(one.columns).collect())), name
+    fresh = M.postings(M.histograms(again.audience, again.membership))
+    assert sorted(map(tuple, fresh.collect())) == sorted(map(tuple, again.postings.select(fresh.columns).collect()))
+    table = M.chains(again.membership, again.size)
+    assert sorted(map(str, table.collect())) == sorted(map(str, again.chains.select(table.columns).collect()))
