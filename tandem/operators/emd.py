@@ -27,9 +27,10 @@ def emd_pairs(pairs: DataFrame, signatures: DataFrame) -> DataFrame:
 
 
 def emd_arrays(left: Column, right: Column) -> Column:
-    """M9 on arrays of (v, mu), masses 1."""
-    points = F.array_sort(F.concat(F.transform(left, lambda e: F.struct(e["v"].alias("v"), e["mu"].alias("m"))), F.transform(right, lambda e: F.struct(e["v"].alias("v"), (-e["mu"]).alias("m")))))
-    start = F.struct(F.lit(0.0).alias("total"), F.lit(0.0).alias("height"), points[0]["v"].cast("double").alias("at"))
+    """M9 on arrays of (v, mu), masses 1. Nothing lies before the first point, so the
+    walk may start anywhere."""
+    points = F.sort_array(F.concat(F.transform(left, lambda e: F.struct(e["v"].alias("v"), e["mu"].alias("m"))), F.transform(right, lambda e: F.struct(e["v"].alias("v"), (-e["mu"]).alias("m")))))
+    start = F.struct(F.lit(0.0).alias("total"), F.lit(0.0).alias("height"), F.lit(0.0).alias("at"))
     return F.aggregate(
         points,
         start,
@@ -351,10 +352,12 @@ def near_lines(queries: DataFrame, lines: DataFrame, theta: float) -> DataFrame:
     M13 makes it a band join: neither the means nor the mean distances from 0 (a
     mean of a function that no step exceeds) can differ by more than the distance,
     so signatures meet in buckets of the mean as wide as the largest distance that
-    theta allows, the query side in three of them."""
+    theta allows, the query side in three of them. That side is broadcast: the
+    lines of ten items of at most 20,000 characters or of ten talks. The similarity
+    is filtered inside an array, so that it is worked out once a pair."""
     reach = 1 / theta - 1 + 1e-9
     bucket = F.floor(F.col("mean") / reach)
     asked = queries.join(lines, "item_id").select("query_id", F.col("item_id").alias("asked"), F.col("sig_no").alias("left_sig"), F.col("cuboids").alias("l"), F.col("mean").alias("lm"), F.col("spread").alias("ls"), F.explode(F.array(bucket - 1, bucket, bucket + 1)).alias("bucket"))
-    met = lines.withColumn("bucket", bucket).join(asked, "bucket").filter((F.col("item_id") != F.col("asked")) & (F.abs(F.col("mean") - F.col("lm")) <= reach) & (F.abs(F.col("spread") - F.col("ls")) <= reach))
-    rows = met.select("query_id", "asked", "item_id", "left_sig", F.col("sig_no").alias("right_sig"), similarity(emd_arrays(F.col("l"), F.col("cuboids"))).alias("simc"))
-    return rows.filter(F.col("simc") >= theta)
+    met = lines.withColumn("bucket", bucket).join(F.broadcast(asked), "bucket").filter((F.col("item_id") != F.col("asked")) & (F.abs(F.col("mean") - F.col("lm")) <= reach) & (F.abs(F.col("spread") - F.col("ls")) <= reach))
+    simc = F.filter(F.array(similarity(emd_arrays(F.col("l"), F.col("cuboids")))), lambda s: s >= theta)
+    return met.select("query_id", "asked", "item_id", "left_sig", F.col("sig_no").alias("right_sig"), F.explode(simc).alias("simc"))

@@ -91,20 +91,35 @@ def shipments(spark: SparkSession, d: str) -> DataFrame:
     return rows.groupBy(F.col("l_partkey").alias("item_id"), "sig_no", "v").agg(F.sum("mass").alias("mu_num"))
 
 
+def _levels(words):
+    """Sum of each word's code points modulo 256, as a column of its own: an explode
+    of one element keeps the planner from working it out wherever it is used."""
+    level = lambda w: F.aggregate(F.transform(F.split(w, ""), lambda c: F.ascii(c)), F.lit(0), lambda s, c: s + c) % 256
+    return F.explode(F.array(F.transform(words, level))).alias("levels")
+
+
+def _doc_levels(spark: SparkSession, d: str) -> DataFrame:
+    """(item_id, sig_no, levels) of lines of at least four words."""
+    lines = table(spark, d, "documents").filter("doc_id is not null and text is not null").select(F.col("doc_id").alias("item_id"), F.posexplode(F.split("text", "\n")).alias("sig_no", "line"))
+    words = lines.select("item_id", "sig_no", F.explode(F.array(F.filter(F.split("line", " "), lambda w: w != ""))).alias("words"))
+    return words.filter(F.size("words") >= 4).select("item_id", "sig_no", _levels("words"))
+
+
+def _changes(rows: DataFrame) -> DataFrame:
+    """Signatures of the words' changes in level, uniform mass."""
+    n = F.size("levels") - 1
+    steps = F.zip_with(F.slice("levels", F.lit(2), n), F.slice("levels", F.lit(1), n), lambda b, a: (b - a).cast("long"))
+    return rows.select("item_id", "sig_no", F.explode(steps).alias("v")).groupBy("item_id", "sig_no", "v").agg(F.count(F.lit(1)).alias("mu_num"))
+
+
 def doc_words(spark: SparkSession, d: str) -> DataFrame:
     """(item_id, sig_no, word_no, level): words of lines of at least four words; a
     word's level is the sum of its code points modulo 256."""
-    lines = table(spark, d, "documents").filter("doc_id is not null and text is not null").select(F.col("doc_id").alias("item_id"), F.posexplode(F.split("text", "\n")).alias("sig_no", "line"))
-    words = lines.withColumn("words", F.filter(F.split("line", " "), lambda w: w != "")).filter(F.size("words") >= 4)
-    level = lambda w: F.aggregate(F.transform(F.split(w, ""), lambda c: F.ascii(c)), F.lit(0), lambda s, c: s + c) % 256
-    return words.select("item_id", "sig_no", F.posexplode(F.transform("words", level)).alias("word_no", "level"))
+    return _doc_levels(spark, d).select("item_id", "sig_no", F.posexplode("levels").alias("word_no", "level"))
 
 
 def doc_lines(spark: SparkSession, d: str) -> DataFrame:
-    """Signatures of the words' changes in level, uniform mass."""
-    order = W.partitionBy("item_id", "sig_no").orderBy("word_no")
-    rows = doc_words(spark, d).withColumn("v", (F.col("level") - F.lag("level").over(order)).cast("long")).filter("v is not null")
-    return rows.groupBy("item_id", "sig_no", "v").agg(F.count(F.lit(1)).alias("mu_num"))
+    return _changes(_doc_levels(spark, d))
 
 
 def grid(spark: SparkSession, d: str) -> DataFrame:
@@ -116,11 +131,8 @@ def grid(spark: SparkSession, d: str) -> DataFrame:
 def dialog(spark: SparkSession, d: str) -> DataFrame:
     """Conversations as items, turns as segments, words as in doc_words."""
     turns = table(spark, d, "conversations").filter("conv_id is not null and text is not null")
-    words = turns.withColumn("words", F.filter(F.split("text", r"\s+"), lambda w: w != "")).filter(F.size("words") >= 4)
-    level = lambda w: F.aggregate(F.transform(F.split(w, ""), lambda c: F.ascii(c)), F.lit(0), lambda s, c: s + c) % 256
-    rows = words.select(F.col("conv_id").alias("item_id"), F.col("turn").cast("int").alias("sig_no"), F.posexplode(F.transform("words", level)).alias("word_no", "level"))
-    order = W.partitionBy("item_id", "sig_no").orderBy("word_no")
-    return rows.withColumn("v", (F.col("level") - F.lag("level").over(order)).cast("long")).filter("v is not null").groupBy("item_id", "sig_no", "v").agg(F.count(F.lit(1)).alias("mu_num"))
+    words = turns.select(F.col("conv_id").alias("item_id"), F.col("turn").cast("int").alias("sig_no"), F.explode(F.array(F.filter(F.split("text", r"\s+"), lambda w: w != ""))).alias("words"))
+    return _changes(words.filter(F.size("words") >= 4).select("item_id", "sig_no", _levels("words")))
 
 
 def web(spark: SparkSession, d: str) -> DataFrame:
