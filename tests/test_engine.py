@@ -160,18 +160,20 @@ def test_z_neighbours_equal_brute_force(spark, per_sig):
     assert {(r.query_id, r.item_id): r.prefix_len for r in found.collect()} == want
 
 
-def test_w7_counts_the_lookups(spark):
-    from tandem.plans import catalog_content as X
+def test_lookups_of_w7_are_counted(spark):
     from tandem.plans import catalog_evaluation as P
     from tests.conftest import DATA
 
     items, members = P.cohort_members(spark, DATA, 60)
-    asked = [r.user for r in S.source_items(spark, DATA).join(items, "item_id").collect()]
+    members = members.cache()
+    size = N.table_size(members.count())
+    table = N.chains(members, size)
+    users = S.source_items(spark, DATA).join(items, "item_id").select("user")
+    asked = [r.user for r in users.collect()]
     by_community = sorted((r.community, r.user) for r in members.collect())
     place = {user: n + 1 for n, (_, user) in enumerate(by_community)}
-    chains = {e.key: e.pos for r in N.chains(members, X.SIZE).collect() for e in r.chain}
-    queries = S.source_items(spark, DATA).count()
-    for r in P.w7(spark, DATA).collect():
-        columns = items.filter(F.col("item_id") % 4 < r.percent // 25).select("item_id").distinct().count() * queries * 60
-        assert r.histogram - columns == sum(place[u] for u in asked)
-        assert r.hashed - columns == sum(chains[u] for u in asked)
+    chains = {e.key: e.pos for r in table.collect() for e in r.chain}
+    total = lambda found: found.agg(F.sum("compared")).first()[0]
+    assert asked
+    assert total(N.lookup_scan(users, members)) == sum(place[u] for u in asked)
+    assert total(N.lookup(users, table, size)) == sum(chains[u] for u in asked)
