@@ -5,6 +5,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from tandem.operators import audience as A
@@ -177,3 +178,33 @@ def test_lookups_of_w7_are_counted(spark):
     assert asked
     assert total(N.lookup_scan(users, members)) == sum(place[u] for u in asked)
     assert total(N.lookup(users, table, size)) == sum(chains[u] for u in asked)
+
+
+def test_near_lines_against_all_pairs(spark):
+    rng = random.Random(9)
+    rows = [(i, s, v, rng.randint(1, 3)) for i in range(12) for s in range(3) for v in sorted(rng.sample(range(-9, 10), 4))]
+    cuboids = spark.createDataFrame(rows, "item_id long, sig_no int, v long, mu_num long")
+    queries = spark.createDataFrame([(1, 0), (2, 5)], "query_id int, item_id long")
+    bags = {}
+    for i, s, v, m in rows:
+        bags.setdefault((i, s), []).append((v, m))
+    bags = {k: [(v, m / sum(x for _, x in bag)) for v, m in bag] for k, bag in bags.items()}
+    want = {}
+    for q, asked in ((1, 0), (2, 5)):
+        for a, b in itertools.product(bags, bags):
+            simc = 1 / (1 + E.line_emd(bags[a], bags[b]))
+            if a[0] == asked and b[0] != asked and simc >= 0.3:
+                want[q, b[0], a[1], b[1]] = simc
+    found = {(r.query_id, r.item_id, r.left_sig, r.right_sig): r.simc for r in E.near_lines(queries, E.line_signatures(cuboids), 0.3).collect()}
+    assert found.keys() == want.keys() and len(want) > 10
+    assert all(found[k] == pytest.approx(want[k]) for k in want)
+
+
+def test_changes_of_level_follow_the_words(spark):
+    from tests.conftest import DATA
+
+    order = W.partitionBy("item_id", "sig_no").orderBy("word_no")
+    words = S.doc_words(spark, DATA).withColumn("v", (F.col("level") - F.lag("level").over(order)).cast("long")).filter("v is not null")
+    want = words.groupBy("item_id", "sig_no", "v").agg(F.count(F.lit(1)).alias("mu_num"))
+    found = S.doc_lines(spark, DATA)
+    assert found.count() > 0 and found.exceptAll(want).isEmpty() and want.exceptAll(found).isEmpty()
