@@ -7,6 +7,7 @@ import time
 from pyspark.sql import functions as F
 
 from tandem.functions.python import average_precision_udaf
+from tandem.operators import alignment as L
 from tandem.operators import audience as A
 from tandem.operators import communities as C
 from tandem.operators import emd as E
@@ -172,16 +173,10 @@ def truth(spark, d, queries=None):
 
 def shingle_pairs(spark, d, queries):
     """Jaccard of 5-word shingles between query documents and all others, by an
-    equi-join on the shingle's hash; the query side is ten documents."""
-    scratch = Scratch(spark, "shingles")
-    docs = S.table(spark, d, "documents").filter("doc_id is not null and text is not null").select(F.col("doc_id").alias("item_id"), F.filter(F.split(F.lower("text"), r"\s+"), lambda w: w != "").alias("w"))
-    docs = scratch.keep(docs.filter(F.size("w") > 0))  # written, or the words would be split again for every shingle
-    grams = F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - 4, F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice("w", i, F.lit(5)), " ")))
-    sets = scratch.keep(docs.select("item_id", F.array_distinct(grams).alias("s")))
-    asked = queries.join(sets, "item_id").select("query_id", F.col("item_id").alias("asked"), F.size("s").alias("n"), F.explode("s").alias("x"))
-    every = sets.select("item_id", F.size("s").alias("m"), F.explode("s").alias("x"))
-    inter = every.join(F.broadcast(asked), "x").filter("item_id <> asked").groupBy("query_id", "item_id", "n", "m").agg(F.count(F.lit(1)).alias("i"))
-    return inter.select("query_id", "item_id", (F.col("i") / (F.col("n") + F.col("m") - F.col("i"))).alias("j"))
+    their hashes; the query side is ten documents."""
+    docs = S.table(spark, d, "documents").filter("doc_id is not null and text is not null").select(F.col("doc_id").alias("item_id"), F.lower("text").alias("text"))
+    asked = Scratch(spark, "shingles").keep(docs.join(F.broadcast(queries), "item_id").select("query_id", "item_id", "text"))
+    return L.shared_shingles(asked, docs).select("query_id", "item_id", (F.col("i") / (F.col("n") + F.col("m") - F.col("i"))).alias("j"))
 
 
 _TRUTH = """truth AS (
@@ -334,18 +329,20 @@ def w2(spark, d):
     talks = S.table(spark, d, "conversations").filter("conv_id is not null").groupBy(F.col("conv_id").alias("item_id")).agg(F.count(F.lit(1)).alias("turns"))
     long_talks = talks.orderBy(F.desc("turns"), "item_id").limit(10).select(F.row_number().over(_by("item_id")).alias("query_id"), "item_id")
     reports = None
-    for name, rows, universe, asked in (("lines", S.doc_lines(spark, d), docs, copied_documents(spark, d)), ("dialog", S.dialog(spark, d), talks, long_talks)):
-        asked, cuboids = scratch.keep(asked), scratch.keep(rows)
+    for name, listed, universe, asked in (("lines", L.doc_series(S.table(spark, d, "documents")), docs, copied_documents(spark, d)), ("dialog", L.talk_series(S.table(spark, d, "conversations")), talks, long_talks)):
+        asked = scratch.keep(asked)
         queries = scratch.keep(asked.select("query_id", (-F.col("item_id") - 1).alias("item_id")))  # edited copies: negative ids
-        both = scratch.keep(cuboids.unionByName(_reordered(cuboids.join(asked.select("item_id"), "item_id", "left_semi"))))
+        table, key = ("documents", "doc_id") if name == "lines" else ("conversations", "conv_id")
+        own = S.table(spark, d, table).join(F.broadcast(asked.select(F.col("item_id").alias(key))), key, "left_semi")  # ten items
+        copies = L.flat_series(_reordered(L.cuboids_of(L.doc_series(own) if name == "lines" else L.talk_series(own))))
         base = asked.select("query_id", "item_id", F.lit(5).alias("base"))
         near = base.unionByName(near_truth(spark, d, asked)) if name == "lines" else base
         ratings = scratch.keep(V.simulate_ratings(near))
-        listed = scratch.keep(E.as_series(both))
-        originals = lambda df: df.filter("item_id >= 0")
-        runs = P.as_run(originals(text_content(both, queries)), "content", f"{name}: jaccard", 20)
-        for m in ("dtw", "erp"):
-            runs = runs.unionByName(P.as_run(originals(E.aligned(queries, listed, m)), "content", f"{name}: {m}", 20))
+        scored = scratch.keep(L.scores(queries, listed, theta=0.2, asked=copies))
+        runs = None
+        for measure, label in (("mutual", "jaccard"), ("dtw", "dtw"), ("erp", "erp")):
+            run = P.as_run(scored.filter(F.col(measure).isNotNull()), measure, f"{name}: {label}", 20)
+            runs = run if runs is None else runs.unionByName(run)
         part = V.report(scratch.keep(P.filled(scratch.keep(runs), universe, queries, 20)), ratings, queries)
         reports = part if reports is None else reports.unionByName(part)
     return reports
