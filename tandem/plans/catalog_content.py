@@ -8,6 +8,7 @@ import pandas as pd
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from tandem.operators import alignment as L
 from tandem.operators import audience as A
 from tandem.operators import content as T
 from tandem.operators import emd as E
@@ -462,6 +463,12 @@ def b4(spark, d):
     return P.multimodal(parts, clicks, TOP)
 
 
-for measure in ("dtw", "erp"):
-    register({"dtw": "b5", "erp": "b6"}[measure])(lambda spark, d, m=measure: P.as_run(E.aligned(S.source_items(spark, d), E.as_series(S.shipments(spark, d)), m), "content", m, TOP))
+def by_alignment(spark, d, measure):
+    queries = Scratch(spark, measure).keep(S.source_items(spark, d))
+    found = L.scores(queries, L.flat_series(S.shipments(spark, d)), (measure,), asked=L.flat_series(S.shipments(spark, d, queries)))
+    return P.as_run(found, measure, measure, TOP)
+
+
+register("b5")(lambda spark, d: by_alignment(spark, d, "dtw"))
+register("b6")(lambda spark, d: by_alignment(spark, d, "erp"))
 del HASH

@@ -5,6 +5,9 @@ from pyspark.sql import functions as F
 
 from tandem.operators import alignment as L
 from tandem.operators import emd as E
+from tandem.sources import carriers as S
+
+DATA = "/root/testdata/sf0.001"
 
 
 def _random(seed, span, most, rows=300, items=20):
@@ -54,3 +57,9 @@ def test_shared_shingles(spark):
     docs = spark.createDataFrame([(1, "a b c d e f"), (2, "b c d e f g"), (3, "a b"), (4, "b a")], "item_id long, text string")
     asked = docs.filter("item_id in (1, 3)").withColumn("query_id", F.col("item_id").cast("int"))
     assert [tuple(r) for r in L.shared_shingles(asked.select("query_id", "item_id", "text"), docs).collect()] == [(1, 2, 2, 2, 1)]
+
+
+def test_alignment_reads_the_lines_in_one_exchange(spark):
+    """b6: the window, the sums and the gathering of an item's series share one exchange, and an item meets no query before Python."""
+    plan = L.scores(S.source_items(spark, DATA), L.flat_series(S.shipments(spark, DATA)), ("erp",))._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[0]
+    assert plan.count("Exchange hashpartitioning") == 1 and "Join" not in plan
