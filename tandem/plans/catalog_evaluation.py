@@ -476,13 +476,13 @@ def levels(spark, d, k=60):
     items, members = scratch.keep(items), scratch.keep(members)
     queries = scratch.keep(S.source_items(spark, d))
     histograms, size = scratch.keep(H.histograms(items, members)), namehash.table_size(members.count())
-    table, wide = scratch.keep(namehash.chains(members, size)), scratch.keep(X.wide(spark, d))
+    table, listed = scratch.keep(namehash.chains(members, size)), scratch.keep(L.flat_series(S.shipments(spark, d)))
     asked = scratch.keep(queries.join(items, "item_id").select("item_id", "user"))
 
     for share in (1, 2, 3, 4):
         part = lambda df, s=share: df.filter(F.col("item_id") % 4 < s).unionByName(df.filter(F.col("item_id") % 4 >= s).join(F.broadcast(queries.select("item_id")), "item_id", "left_semi"))
-        some, rows, sparse = scratch.keep(part(items)), scratch.keep(part(wide)), scratch.keep(part(histograms))
-        content = lambda r=rows: E.series(E.signature_pairs(queries, r, X.N_POINTS), X.counts(r))
+        some, rows, sparse = scratch.keep(part(items)), scratch.keep(part(listed)), scratch.keep(part(histograms))
+        content = lambda r=rows: L.scores(queries, r, ("mutual",)).filter("mutual is not null").withColumnRenamed("mutual", "content")
 
         def vectors(look_up, sparse=sparse):
             found = look_up(asked.select("user").distinct())
